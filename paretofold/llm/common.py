@@ -6,6 +6,7 @@ import tempfile
 from collections.abc import Iterator
 
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 
 #: Bytes of text that one in-memory slice of an Arrow batch may hold.
@@ -43,7 +44,7 @@ def slices(batches: Iterator[pa.RecordBatch], text: str = "text", most: int = SL
                 yield batch
             continue
         start = size = 0
-        lengths = pa.compute.binary_length(column).fill_null(0).to_numpy(zero_copy_only=False)
+        lengths = pc.binary_length(column).fill_null(0).to_numpy(zero_copy_only=False)
         for i, n in enumerate(lengths):
             if size and size + n > most:
                 yield batch.slice(start, i - start)
