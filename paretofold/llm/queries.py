@@ -5,25 +5,56 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import bestfit, decontam, packing
-from .common import table
+from . import bestfit, chat, decontam, langid, lm_score, packing, pii, quality_clf, quality_rules
+from .common import held_out, table
+
+
+def op2_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.detect_personal_data(table(spark, sf_dir, "documents"))
+
+
+def op3_preference_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    chosen = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
+    return chat.format_preferences(chosen, chat.swapped_replies(chosen), key="conv_id")
 
 
 def op4_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontam.contamination_report(decontam.find_contamination(table(spark, sf_dir, "documents").select("doc_id", "text"), table(spark, sf_dir, "benchmark")))
 
 
+def op5_adaptive_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang", "source")
+    return quality_rules.apply_rules(docs).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
+
+
+def op6_cross_entropy_difference(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return lm_score.score_documents(docs, lm_score.mark_target(docs, table(spark, sf_dir, "labels")))
+
+
 def op7_best_fit_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bestfit.pack_best_fit(table(spark, sf_dir, "documents"))
 
 
+def op8_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    model = langid.train(langid.training_rows(docs))
+    return langid.identify(docs.select("doc_id", "text"), model).select("doc_id", held_out(F.col("doc_id"), 4, 2).alias("held_out"), "lang_pred", "score")
+
+
 def op9_binary_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_binary(table(spark, sf_dir, "documents"))
 
 
+def op10_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality_clf.classify_quality(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op4_decontaminate, op7_best_fit_pack, op9_binary_pack)}
+    found = (op2_personal_data, op3_preference_format, op4_decontaminate, op5_adaptive_rules, op6_cross_entropy_difference, op7_best_fit_pack, op8_language_id, op9_binary_pack, op10_quality_classifier)
+    return {f.__name__: f for f in found}
 
 
 #: Words as the decontamination contract has them.
@@ -45,4 +76,4 @@ FROM d LEFT JOIN cov USING (doc_id) LEFT JOIN its USING (doc_id)
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op4_decontaminate": OP4_SQL}
+    return {"op3_preference_format": chat.ORACLE_SQL, "op4_decontaminate": OP4_SQL, "op5_adaptive_rules": quality_rules.ORACLE_SQL}
