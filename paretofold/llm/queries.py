@@ -7,10 +7,14 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bestfit, chat, decontam, langid, lm_score, packing, pii, quality_clf, quality_rules
+from . import bestfit, chat, decontam, langid, lm_score, minhash_join, packing, pii, quality_clf, quality_rules
 from .common import held_out, table
 
 
+def op1_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minhash_join.jaccard_join(table(spark, sf_dir, "documents"))
+
+
 def op2_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.detect_personal_data(table(spark, sf_dir, "documents"))
 
@@ -53,7 +57,7 @@ def op10_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = (op2_personal_data, op3_preference_format, op4_decontaminate, op5_adaptive_rules, op6_cross_entropy_difference, op7_best_fit_pack, op8_language_id, op9_binary_pack, op10_quality_classifier)
+    found = (op1_jaccard_join, op2_personal_data, op3_preference_format, op4_decontaminate, op5_adaptive_rules, op6_cross_entropy_difference, op7_best_fit_pack, op8_language_id, op9_binary_pack, op10_quality_classifier)
     return {f.__name__: f for f in found}
 
 
