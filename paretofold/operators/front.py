@@ -87,11 +87,23 @@ def front(bound: DataFrame, space: Space, dims: Sequence[str], *, scaling: Scali
     return within.join(whole.select(*columns), columns, "left_semi").select(*bound.columns)
 
 
+def _two_per_group(rows: DataFrame, a: str, b: str, by: Sequence[str]) -> DataFrame:
+    """Rows whose (b, a) is the least of all (b, a) up to their a, within each group."""
+    so_far = F.min(F.struct(b, a)).over(Window.partitionBy(*by).orderBy(a))  # up to a and its equals
+    return rows.withColumn("__low", so_far).where((F.col(f"__low.{b}") == F.col(b)) & (F.col(f"__low.{a}") == F.col(a))).drop("__low")
+
+
 def front_per_group(bound: DataFrame, space: Space, dims: Sequence[str], by: Sequence[str], *, scaling: Scaling | None = None) -> DataFrame:
-    """A front for each group; groups are first reduced in their partitions' salted parts."""
+    """A front for each group; a group is first reduced in salted parts, so that a large one is no single task's.
+
+    Two dimensions need windows only, more go through the scan.
+    """
+    own, by = [d.column for d in space.subspace(dims)], list(by)
+    salted = bound.withColumn("__salt", F.pmod(F.xxhash64(*[d.column for d in space.dims]), F.lit(FAN)))
+    if len(own) == 2:
+        return _two_per_group(_two_per_group(salted, *own, [*by, "__salt"]).drop("__salt"), *own, by)
     scaling = scaling or Scaling.bounds(bound, space)
-    rows = space.keyed(bound, scaling).withColumn("__salt", F.pmod(F.xxhash64(*[d.column for d in space.dims]), F.lit(FAN)))
-    partial = scan_groups(rows, space, scaling, dims, (*by, "__salt"), order="sum").drop("__salt")
+    partial = scan_groups(space.keyed(salted, scaling), space, scaling, dims, (*by, "__salt"), order="sum").drop("__salt")
     return scan_groups(partial, space, scaling, dims, tuple(by), order="sum").drop(KEY)
 
 

@@ -2,10 +2,395 @@
 
 from __future__ import annotations
 
+import tempfile
+import uuid
+from collections.abc import Callable, Sequence
 
-def queries() -> dict:
-    return {}
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from . import experiments, sqlsurface
+from .functions.relation import array_dominates
+from .functions.space import KEY, Dim, Scaling, Space, subspaces
+from .offers import LINE, ORDERS, PART, embedding_points, embedding_space, line_offers, region_links, table, wide_offers, wide_space
+from .operators import core as cores_
+from .operators import relatives
+from .operators.front import collapse, front, front_per_group
+from .operators.grouped import scan_groups
+from .operators.merge import cross_filter, merge_central
+from .plans import baselines, cutoff, planner
+from .plans.engine import subspace_front
+from .plans.lineage import cut
+from .plans.overlay import spanning_tree, tree_frame
+from .streaming import StreamingCores, front_by_session, front_by_window
+
+U = ("price", "disc", "tax")
+OUT = ("l_orderkey", "l_suppkey", "l_quantity", "l_extendedprice", "l_discount", "l_tax")
+
+Query = Callable[[SparkSession, str], DataFrame]
+
+
+def line_cores(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, Scaling]:
+    rows = line_offers(spark, sf_dir)
+    scaling = Scaling.bounds(rows, LINE)
+    return cut(cores_.site_core(cores_.shard_core(rows, LINE, scaling), LINE, scaling)), scaling
+
+
+def _mode(name: str) -> Query:
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        cores, scaling = line_cores(spark, sf_dir)
+        links, origin = region_links(spark, sf_dir)
+        return subspace_front(cores, LINE, scaling, U, mode=name, links=links, origin=origin).rows.select(*OUT)
+
+    return query
+
+
+def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Cutoff of the origin, relayed merge."""
+    return _mode("FTPM")(spark, sf_dir)
+
+
+def _line_front(*dims: str) -> Query:
+    return lambda spark, sf: front(line_offers(spark, sf), LINE, dims).select(*OUT)
+
+
+def _part(spark: SparkSession, sf: str) -> DataFrame:
+    return PART.bind(table(spark, sf, "part"))
+
+
+PART_OUT = ("p_partkey", "p_size", "p_retailprice")
+
+
+def front_max_dir(spark, sf):
+    """Rich customers of low nation numbers: a dimension where more is better, with negative values."""
+    space = Space(Dim("acctbal", "c_acctbal", "max"), Dim("nation", "c_nationkey"))
+    return front(space.bind(table(spark, sf, "customer")), space, space.names).select("c_custkey", "c_acctbal", "c_nationkey")
+
+
+def front_mixed_docs(spark, sf):
+    space = Space(Dim("chars", "n_chars"), Dim("quality", direction="max"), Dim("toxic"))
+    docs = table(spark, sf, "documents").select("doc_id", "n_chars").join(table(spark, sf, "labels"), "doc_id")
+    return front(space.bind(docs), space, space.names).select("doc_id", "n_chars", "quality", "toxic")
+
+
+def front_embeddings_6(spark, sf):
+    space = embedding_space(6)
+    return front(space.bind(table(spark, sf, "embeddings")), space, space.names).select("vec_id")
+
+
+def array_dominance_embeddings(spark, sf):
+    """How many vectors each of the first ten dominates on its first three components."""
+    v = table(spark, sf, "embeddings").select("vec_id", F.slice("embedding", 1, 3).alias("e"))
+    pairs = F.broadcast(v.where("vec_id < 10").alias("a")).join(v.alias("b"), array_dominates(F.col("a.e"), F.col("b.e")))  # ten rows
+    return pairs.groupBy(F.col("a.vec_id").alias("vec_id")).agg(F.count("*").alias("n_dominated"))
+
+
+def core_lineitem_4d(spark, sf):
+    rows = line_offers(spark, sf)
+    return cores_.core(rows, LINE, Scaling.bounds(rows, LINE)).select(*OUT)
+
+
+def core_part(spark, sf):
+    rows = _part(spark, sf)
+    return cores_.core(rows, PART, Scaling.bounds(rows, PART)).select(*PART_OUT)
+
+
+def shard_core_by_supplier(spark, sf):
+    rows = line_offers(spark, sf)
+    return cores_.shard_core(rows, LINE, Scaling.bounds(rows, LINE)).select(*OUT)
+
+
+def site_core_by_nation(spark, sf):
+    return line_cores(spark, sf)[0].select("site_id", *OUT)
+
+
+def _sizes(spark, sf):
+    rows = line_offers(spark, sf)
+    scaling = Scaling.bounds(rows, LINE)
+    shards = cut(cores_.shard_core(rows, LINE, scaling))
+    return rows, shards, cores_.site_core(shards, LINE, scaling)
+
+
+def selectivity_counts(spark, sf):
+    """What a selectivity is a ratio of: all rows, rows sites receive, rows sites keep."""
+    rows, shards, sites = _sizes(spark, sf)
+    counted = lambda df, name: df.agg(F.count("*").alias(name))
+    return counted(rows, "n_rows").join(counted(shards, "n_shard_core")).join(counted(sites, "n_site_core"))  # one row each
+
+
+def rollup_selectivity(spark, sf):
+    _, shards, _ = _sizes(spark, sf)
+    return shards.withColumn("shard_id", F.col("shard_id").cast("long")).rollup("site_id", "shard_id").agg(F.count("*").alias("n_core"))
+
+
+def value_match_superset_part(spark, sf):
+    return baselines.value_match_superset(_part(spark, sf), PART).select(*PART_OUT)
+
+
+def union_of_fronts_part(spark, sf):
+    return baselines.union_of_fronts(_part(spark, sf), PART).select(*PART_OUT)
+
+
+def full_space_missing_part(spark, sf):
+    return baselines.full_space_missing(_part(spark, sf), PART, ["size"]).select(*PART_OUT)
+
+
+def anti_join_part(spark, sf):
+    return front(_part(spark, sf), PART, PART.names, algorithm="anti_join").select(*PART_OUT)
+
+
+def ship_all_part(spark, sf):
+    rows = _part(spark, sf)
+    return baselines.ship_all(rows, PART, Scaling.bounds(rows, PART), PART.names).select(*PART_OUT)
+
+
+def all_subspaces_sizes(spark, sf):
+    """The size of the front of each of the 15 subspaces."""
+    rows = line_offers(spark, sf)
+    out = None
+    for dims in subspaces(LINE.names):
+        one = front(rows, LINE, dims).agg(F.count("*").alias("n_rows")).select(F.lit(",".join(dims)).alias("dims"), "n_rows")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def _survivors(rows: DataFrame, condition) -> DataFrame:
+    return rows.agg(F.count("*").alias("n_rows"), F.count_if(condition).alias("n_left"))
+
+
+def origin_cutoff_survivors(spark, sf):
+    rows = line_offers(spark, sf)
+    scaling = Scaling.bounds(rows, LINE)
+    origin = rows.agg(F.min("site_id")).first()[0]
+    t = cutoff.origin_cutoff(rows, LINE, scaling, U, origin)
+    return _survivors(LINE.keyed(rows, scaling), LINE.survives(U, scaling, t, "space"))
+
+
+def global_cutoff_survivors(spark, sf):
+    rows = line_offers(spark, sf)
+    scaling = Scaling.bounds(rows, LINE)
+    return _survivors(LINE.keyed(rows, scaling), LINE.survives(U, scaling, cutoff.global_cutoff(rows, LINE, scaling, U), "space"))
+
+
+def query_key_survivors(spark, sf):
+    rows = line_offers(spark, sf)
+    scaling = Scaling.bounds(rows, LINE)
+    return _survivors(LINE.keyed(rows, scaling), LINE.survives(U, scaling, cutoff.global_cutoff(rows, LINE, scaling, U), "query"))
+
+
+def relayed_cutoff_per_site(spark, sf):
+    """Rows that each site's refined cutoff leaves it."""
+    rows = line_offers(spark, sf)
+    scaling = Scaling.bounds(rows, LINE)
+    links, origin = region_links(spark, sf)
+    cuts = cutoff.relayed_cutoffs(rows, LINE, scaling, U, tree_frame(spark, spanning_tree(links, origin)))
+    return LINE.keyed(rows, scaling).join(F.broadcast(cuts), "site_id").groupBy("site_id").agg(F.count_if(F.col(KEY) <= F.col("cutoff")).alias("n_left"))  # one row a site
+
+
+def _site_fronts(spark, sf) -> tuple[DataFrame, Scaling]:
+    rows = line_offers(spark, sf)
+    scaling = Scaling.bounds(rows, LINE)
+    return scan_groups(LINE.keyed(rows, scaling), LINE, scaling, U, ("site_id",)), scaling
+
+
+def site_front_sizes(spark, sf):
+    return _site_fronts(spark, sf)[0].groupBy("site_id").agg(F.count("*").alias("n_front"))
+
+
+def volume_rows_central(spark, sf):
+    """Rows over links when every list goes all the way to the origin."""
+    links, origin = region_links(spark, sf)
+    tree = tree_frame(spark, spanning_tree(links, origin)).select("site_id", "depth")
+    return _site_fronts(spark, sf)[0].join(F.broadcast(tree), "site_id").agg(F.coalesce(F.sum("depth"), F.lit(0)).cast("long").alias("n_hop_rows"))  # one row a site
+
+
+def volume_rows_relayed(spark, sf):
+    """Rows over each link when lists are merged on the way."""
+    from .operators.merge import merge_relayed
+
+    fronts, scaling = _site_fronts(spark, sf)
+    links, origin = region_links(spark, sf)
+    log: list[DataFrame] = []
+    merge_relayed(fronts, tree_frame(spark, spanning_tree(links, origin)), LINE, scaling, U, log=log)
+    # each link's list is merged by its sender before it goes up
+    out = log[0]
+    for more in log[1:]:
+        out = out.unionByName(more)
+    return out.select("site_id", F.col("n").alias("n_rows"))
+
+
+def resort_merge(spark, sf):
+    fronts, scaling = _site_fronts(spark, sf)
+    return merge_central(fronts, LINE, scaling, U, strategy="resort").select(*OUT)
+
+
+def kway_merge(spark, sf):
+    fronts, scaling = _site_fronts(spark, sf)
+    return merge_central(fronts, LINE, scaling, U, strategy="kway").select(*OUT)
+
+
+def cross_filter_merge(spark, sf):
+    fronts, scaling = _site_fronts(spark, sf)
+    return cross_filter(fronts, LINE, scaling, U).select(*OUT)
+
+
+def admit_shard_core(spark, sf):
+    """Site cores built without the last supplier, who then joins."""
+    rows = line_offers(spark, sf)
+    scaling = Scaling.bounds(rows, LINE)
+    last = rows.agg(F.max("shard_id")).first()[0]
+    before = cores_.site_core(cores_.shard_core(rows.where(F.col("shard_id") != last), LINE, scaling), LINE, scaling)
+    return cores_.admit_shard(cut(before), rows.where(F.col("shard_id") == last), LINE, scaling).select("site_id", *OUT)
+
+
+def evict_shard_core(spark, sf):
+    """Site cores after the first supplier has left."""
+    rows = line_offers(spark, sf)
+    scaling = Scaling.bounds(rows, LINE)
+    shards = cut(cores_.shard_core(rows, LINE, scaling))
+    first = rows.agg(F.min("shard_id")).first()[0]
+    return cores_.evict_shard(shards, cut(cores_.site_core(shards, LINE, scaling)), first, LINE, scaling).select("site_id", *OUT)
+
+
+def streaming_admit(spark, sf):
+    """lineitem as a stream, admitted batch by batch."""
+    rows = line_offers(spark, sf)
+    scaling = Scaling.bounds(rows, LINE)
+    source = table(spark, sf, "lineitem")
+    shared = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="stream-")
+    reader = spark.readStream.schema(source.schema)
+    if source.inputFiles()[0].endswith("/lineitem.parquet"):  # one file: the stream reads its folder
+        stream = reader.option("pathGlobFilter", "lineitem.parquet").parquet(sf)
+    else:
+        stream = reader.parquet(f"{sf}/lineitem.parquet")
+    sites = table(spark, sf, "supplier").select(F.col("s_suppkey").alias("shard_id"), F.col("s_nationkey").cast("int").alias("site_id"))
+    offers = stream.select("l_orderkey", "l_suppkey", "l_quantity", "l_extendedprice", "l_discount", "l_tax").join(sites, F.col("l_suppkey") == F.col("shard_id"))
+    return StreamingCores(LINE, scaling).run(offers, f"{shared}/stream-{uuid.uuid4().hex}").select("site_id", *OUT)
+
+
+def front_per_group_segment(spark, sf):
+    space = Space(Dim("acctbal", "c_acctbal", "max"), Dim("nation", "c_nationkey"))
+    rows = space.bind(table(spark, sf, "customer"))
+    return front_per_group(rows, space, space.names, ["c_mktsegment"]).select("c_custkey", "c_mktsegment", "c_acctbal", "c_nationkey")
+
+
+def front_constrained_1998(spark, sf):
+    """Only rows shipped from 1998 on take part: the filter comes before the front."""
+    rows = table(spark, sf, "lineitem").where("l_shipdate >= timestamp_ntz'1998-01-01'")
+    return front(LINE.bind(rows), LINE, U).select(*OUT)
+
+
+EVENTS = Space(Dim("value"), Dim("user", "user_id"))
+
+
+def _events(spark, sf) -> DataFrame:
+    return EVENTS.bind(table(spark, sf, "events").withColumn("at", F.col("ts").cast("timestamp")))
+
+
+def _paned(df: DataFrame) -> DataFrame:
+    return df.select("event_id", F.date_format("pane", "yyyy-MM-dd HH:mm:ss").alias("pane"))
+
+
+def front_daily_events(spark, sf):
+    return _paned(front_by_window(_events(spark, sf), EVENTS, EVENTS.names, "at", "1 day"))
+
+
+def front_sliding_events(spark, sf):
+    return _paned(front_by_window(_events(spark, sf), EVENTS, EVENTS.names, "at", "2 days", "1 day"))
+
+
+def front_session_events(spark, sf):
+    space = Space("value", Dim("id", "event_id"))
+    rows = space.bind(table(spark, sf, "events").withColumn("at", F.col("ts").cast("timestamp")))
+    return front_by_session(rows, space, space.names, "at", "user_id", "12 hours").select("event_id", "user_id")
+
+
+def json_dim_events(spark, sf):
+    space = Space(Dim("k", "cast(get_json_object(props, '$.k') as double)"), "value")
+    return front(space.bind(table(spark, sf, "events"), incomplete="drop"), space, space.names).select("event_id")
+
+
+def layers_part(spark, sf):
+    return relatives.layers(_part(spark, sf), PART, PART.names, 2).select("p_partkey", "layer")
+
+
+def topk_reach(spark, sf):
+    rows = line_offers(spark, sf)
+    scaling = Scaling.bounds(rows, LINE)
+    return relatives.top_by_reach(rows, LINE, U, scaling, 10, OUT).select(*OUT)
+
+
+def dominance_count_supplier(spark, sf):
+    space = Space(Dim("acctbal", "s_acctbal"), Dim("nation", "s_nationkey"))
+    return relatives.dominance_count(space.bind(table(spark, sf, "supplier")), space, space.names).select(F.col("d_acctbal").alias("s_acctbal"), F.col("d_nation").cast("long").alias("s_nationkey"), "n_rows", "n_dominated")
+
+
+def wide_offer_front_k3(spark, sf):
+    space = wide_space(8)
+    return front(wide_offers(spark, sf, 8), space, ["qty", "size", "disc"]).select("l_orderkey", "l_partkey", "l_suppkey", "l_quantity", "p_size", "l_discount")
+
+
+def collapsed_vectors(spark, sf):
+    rows = collapse(line_offers(spark, sf), LINE, ("qty", "disc", "tax"))
+    return rows.select(F.col("d_qty").alias("l_quantity"), F.col("d_disc").alias("l_discount"), F.col("d_tax").alias("l_tax"), "n_rows")
+
+
+def as_of_event_price(spark, sf):
+    """Each sign-up with its user's latest earlier value of another event."""
+    events = table(spark, sf, "events").select("event_id", "user_id", "event_type", "ts", "value")
+    first = events.agg(F.min("event_type")).first()[0]
+    left, right = events.where(F.col("event_type") == first).select("event_id", "user_id", "ts"), events.where(F.col("event_type") != first)
+    # equal times: the last value is the greatest
+    latest = right.groupBy("user_id", "ts").agg(F.max("value").alias("last_value"))
+    return relatives.as_of(left, latest, "user_id", "ts", ["last_value"]).select("event_id", "last_value")
+
+
+def udtf_front(spark, sf):
+    sqlsurface.register(spark)
+    table(spark, sf, "part").select(*PART_OUT, "p_brand").createOrReplaceTempView("offers_by_brand")
+    return spark.sql("SELECT p_partkey, p_brand FROM front_of(TABLE(offers_by_brand) PARTITION BY (p_brand), 'p_size,p_retailprice')")
+
+
+def udaf_front(spark, sf):
+    sqlsurface.register(spark)
+    table(spark, sf, "part").createOrReplaceTempView("offers_by_brand_2")
+    # the aggregate gives (size, price, size, price, ...)
+    return spark.sql("SELECT p_brand, CAST(size(front_agg(CAST(p_size AS DOUBLE), p_retailprice)) / 2 AS BIGINT) AS n_vectors FROM offers_by_brand_2 GROUP BY p_brand")
+
+
+def planned_front(spark, sf):
+    return planner.run(line_offers(spark, sf), LINE, ("tax", "price", "disc", "tax")).select(*OUT)
+
+
+def queries() -> dict[str, Query]:
+    own = (
+        front_max_dir, front_mixed_docs, front_embeddings_6, array_dominance_embeddings, core_part, core_lineitem_4d, shard_core_by_supplier, site_core_by_nation, selectivity_counts, rollup_selectivity,
+        value_match_superset_part, union_of_fronts_part, full_space_missing_part, anti_join_part, ship_all_part, all_subspaces_sizes, origin_cutoff_survivors, global_cutoff_survivors, query_key_survivors,
+        relayed_cutoff_per_site, site_front_sizes, volume_rows_central, volume_rows_relayed, resort_merge, kway_merge, cross_filter_merge, admit_shard_core, evict_shard_core, streaming_admit,
+        front_per_group_segment, front_constrained_1998, front_daily_events, front_sliding_events, front_session_events, json_dim_events, layers_part, topk_reach, dominance_count_supplier, wide_offer_front_k3,
+        collapsed_vectors, as_of_event_price, udtf_front, udaf_front, planned_front,
+    )
+    named = {
+        "front_1d_discount": _line_front("disc"),
+        "front_2d_qty_price": _line_front("qty", "price"),
+        "front_3d": _line_front(*U),
+        "front_4d": _line_front(*LINE.names),
+        "front_part": lambda s, d: front(_part(s, d), PART, PART.names).select(*PART_OUT),
+        "front_orders_price_day": lambda s, d: front(ORDERS.bind(table(s, d, "orders")), ORDERS, ORDERS.names).select("o_orderkey", "o_totalprice"),
+        "mode_ftfm": _mode("FTFM"),
+        "mode_ftpm": _mode("FTPM"),
+        "mode_rtfm": _mode("RTFM"),
+        "mode_rtpm": _mode("RTPM"),
+        "mode_global_tree": _mode("GTTM"),
+        "naive": _mode("naive"),
+    }
+    return named | {f.__name__: f for f in own} | experiments.queries()
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    from .oracles import ORACLES
+
+    return ORACLES
+
+
+__all__: Sequence[str] = ("flagship", "oracle_sql", "queries")

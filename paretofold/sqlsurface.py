@@ -13,7 +13,7 @@ from .functions.relation import beaten, block_dominates
 
 
 class FrontOf:
-    """``SELECT * FROM front_of(TABLE(t) PARTITION BY g, 'a,b')``: the front of each part, all columns kept."""
+    """``SELECT * FROM front_of(TABLE(t) PARTITION BY (g), 'a,b')``: the front of each part, all columns kept."""
 
     HOLD = 1024
 
@@ -50,7 +50,7 @@ class FrontOf:
             yield tuple(r)
 
 
-def front_agg(x: pd.Series, y: pd.Series) -> list:
+def front_agg(x: pd.Series, y: pd.Series) -> list[float]:
     """Grouped aggregate: the distinct vectors of a two-dimensional front; for small groups."""
     v = np.unique(np.column_stack((x, y)).astype(float), axis=0)
     return v[~block_dominates(v, v).any(axis=0)].ravel().tolist()
@@ -58,6 +58,6 @@ def front_agg(x: pd.Series, y: pd.Series) -> list:
 
 def register(spark: SparkSession) -> None:
     spark.udtf.register("front_of", F.udtf(FrontOf))
-    spark.udf.register("front_agg", F.pandas_udf(front_agg, "array<double>", F.PandasUDFType.GROUPED_AGG))
+    spark.udf.register("front_agg", F.pandas_udf(front_agg, "array<double>"))
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION dominates_arr(a ARRAY<DOUBLE>, b ARRAY<DOUBLE>) RETURNS BOOLEAN RETURN forall(zip_with(a, b, (x, y) -> x <= y), z -> z) AND exists(zip_with(a, b, (x, y) -> x < y), z -> z)")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION reach_arr(a ARRAY<DOUBLE>) RETURNS DOUBLE RETURN array_max(a)")

@@ -13,10 +13,9 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.space import KEY, Scaling, Space
+from ..functions.space import Scaling, Space
 from ..operators.core import shard_core, site_core
 from ..operators.front import front_per_group
-from ..operators.grouped import scan_groups
 from ..plans.lineage import cut
 
 
@@ -55,7 +54,7 @@ def front_by_window(bound: DataFrame, space: Space, dims: Sequence[str], time: s
         return front_per_group(paned, space, dims, ["pane"], scaling=scaling)
     panes = front_per_group(bound.withColumn("__pane", F.window(time, slide)["start"]), space, dims, ["__pane"], scaling=scaling)
     spread = panes.withColumn("pane", F.window(time, size, slide)["start"]).drop("__pane")
-    return scan_groups(space.keyed(spread, scaling), space, scaling, dims, ("pane",), order="sum").drop(KEY)
+    return front_per_group(spread, space, dims, ["pane"], scaling=scaling)
 
 
 def front_by_session(bound: DataFrame, space: Space, dims: Sequence[str], time: str, by: str, gap: str) -> DataFrame:
