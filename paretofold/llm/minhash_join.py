@@ -165,7 +165,7 @@ def gram_sets(docs: DataFrame, wanted: DataFrame, gram: int) -> DataFrame:
                     sets.append(grams.tobytes())
             yield pa.record_batch([pa.array(keys, pa.binary()), pa.array(sets, pa.binary())], names=["fp", "grams"])
 
-    found = docs.select("doc_id", "text").join(wanted, F.col("doc_id").eqNullSafe(F.col("doc"))).select("fp", "text")
+    found = docs.select("doc_id", "text").join(wanted.hint("merge"), F.col("doc_id").eqNullSafe(F.col("doc"))).select("fp", "text")
     return found.mapInArrow(work, "fp binary, grams binary")
 
 
@@ -306,7 +306,7 @@ def keep_one(docs: DataFrame, **options) -> DataFrame:
     """``docs`` with one document of each class, the one with the least doc_id; rows without an id stay."""
     classes = jaccard_join(docs, **options).where("doc_id = class_id or doc_id is null").select("doc_id")
     first = materialise(classes.groupBy("doc_id").agg(F.count("*").alias("n")))
-    kept = docs.join(first, docs["doc_id"].eqNullSafe(first["doc_id"]), "left_semi")
+    kept = docs.join(first.hint("merge"), docs["doc_id"].eqNullSafe(first["doc_id"]), "left_semi")
     if first.where("n > 1 and doc_id is not null").isEmpty():
         return kept
     return kept.where("doc_id is not null").dropDuplicates(["doc_id"]).unionByName(kept.where("doc_id is null"))
