@@ -25,7 +25,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialise, slices, texts_of
+from .common import materialise, slices
 from .tokens import tokenizer_for
 
 CAPACITY = 2048
@@ -213,7 +213,7 @@ def tokenised_pieces(docs: DataFrame, *, tokenizer_path: str | None = None, capa
         seen = np.zeros(capacity + 1, dtype=np.int64)
         for batch in slices(batches):
             rows: list[list] = [[] for _ in _PIECES]
-            for doc_id, ids in zip(batch.column(0).to_pylist(), tokenizer.batch(texts_of(batch)), strict=True):
+            for doc_id, ids in zip(batch.column(0).to_pylist(), tokenizer.batch(batch.column("text")), strict=True):
                 data = ids.astype("<u4").tobytes() + b"\0\0\0\0"
                 n = len(data) // 4
                 for piece, start in enumerate(range(0, n, capacity)):

@@ -17,7 +17,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import slices, texts_of
+from .common import slices
 from .tokens import tokenizer_for
 
 CAPACITY = 2048
@@ -112,7 +112,7 @@ def pack_binary(docs: DataFrame, *, tokenizer_path: str | None = None, capacity:
             return pa.record_batch([pa.array(x, type=f.type) for x, f in zip(rows, _ARROW, strict=True)], schema=_ARROW)
 
         for batch in slices(batches):
-            for doc_id, ids in zip(batch.column(0).to_pylist(), tokenizer.batch(texts_of(batch)), strict=True):
+            for doc_id, ids in zip(batch.column(0).to_pylist(), tokenizer.batch(batch.column("text")), strict=True):
                 whole = np.append(ids.astype("<u4"), np.uint32(closing_id)).astype("<u4")
                 for piece, start in enumerate(range(0, len(whole), capacity)):
                     load.append((doc_id, piece, start, whole[start : start + capacity]))

@@ -1,22 +1,22 @@
 """Token ids of whole texts through the public word tokenizer, with a bounded memo.
 
 The tokenizer's normaliser collapses white space and its splitter never crosses
-it, so ids of a text are the ids of its white-space separated chunks in a row.
+it, so ids of a text are the ids of its chunks between ASCII white space in a
+row (other white space stays inside a chunk, which the library then splits).
 Chunks repeat; each is encoded by the library once and then looked up.
 """
 
 from __future__ import annotations
 
 import os
-import re
+from itertools import filterfalse
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
-#: Letters of Latin-1 with at most one closing mark: normal form C already,
-#: lower-cased letter by letter, split into the word and the mark.
-_PLAIN = re.compile(r"([A-Za-zÀ-ÖØ-öø-ÿ]+)([.,;:]?)")
-#: Python's split() breaks on these, the tokenizer doesn't.
-_ODD_SPACE = re.compile("[\x1c-\x1f]")
+#: ASCII marks that may close a chunk; the splitter keeps a run of them together.
+_MARKS = "!\"#$%&()*+,-./:;<=>?@[\\]^_`{|}~"
 DEFAULT_FILE = "word_bpe_49k.json"
 
 
@@ -26,17 +26,50 @@ def default_path() -> str:
     return _tokenizer_assets.path(DEFAULT_FILE)
 
 
+def _plain(stem: str) -> bool:
+    """Letters of Latin-1 only: normal form C already, lower-cased one by one, one word."""
+    if not stem.isalpha():
+        return False
+    if stem.isascii():
+        return True
+    try:
+        stem.encode("latin-1")
+    except UnicodeEncodeError:
+        return False
+    return True
+
+
+class _Memo(dict):
+    """Two generations: what a full one held and is asked for again moves to the next."""
+
+    def __init__(self, most: int):
+        super().__init__()
+        self.most, self.old = most, {}
+
+    def turn(self, coming: int) -> None:
+        if self and len(self) + coming > self.most:
+            self.old = dict(self)
+            self.clear()
+
+    def recall(self, keys: set[str]) -> set[str]:
+        """Bring back what the old generation has; the rest is returned."""
+        if not self.old:
+            return keys
+        again = keys & self.old.keys()
+        for k in again:
+            self[k] = self.old[k]
+        return keys - again
+
+
 class ChunkTokenizer:
-    """``ids(text)`` as numpy array; at most ``most`` chunks are remembered."""
+    """``batch(texts)`` gives arrays of ids; about twice ``most`` chunks and words are remembered."""
 
-    def __init__(self, path: str | None = None, most: int = 600_000):
+    def __init__(self, path: str | None = None, most: int = 400_000):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path or default_path())
-        self.most = most
-        self.chunks: dict[str, bytes] = {}
-        self.words: dict[str, bytes] = {}
+        self.chunks, self.words = _Memo(most), _Memo(most)
         vocabulary = self.tokenizer.get_vocab(with_added_tokens=True)
         size = max(vocabulary.values()) + 1
         self.kind = np.dtype("<u2") if size <= 1 << 16 else np.dtype("<u4")
@@ -57,41 +90,51 @@ class ChunkTokenizer:
                 for word in part:
                     self.words[word] = self._encode(word)
                 continue
-            start = 0
-            for word, end in zip(part, ends.tolist(), strict=True):
-                self.words[word] = ids[start:end].tobytes()
+            data, size, start = ids.tobytes(), self.kind.itemsize, 0
+            for word, end in zip(part, (ends * size).tolist(), strict=True):
+                self.words[word] = data[start:end]
                 start = end
 
-    def learn(self, chunks: set[str]) -> None:
-        if len(self.chunks) + len(chunks) > self.most:
-            self.chunks.clear()
-        if len(self.words) + len(chunks) > self.most:
-            self.words.clear()
+    def _learn(self, new: set[str]) -> None:
+        chunks, words = self.chunks, self.words
+        wanted: set[str] = set()
         plain: list[tuple[str, str, str]] = []
-        for chunk in chunks:
-            if m := _PLAIN.fullmatch(chunk):
-                plain.append((chunk, m[1].lower(), m[2]))
+        for chunk in chunks.recall(new):
+            stem = chunk.rstrip(_MARKS)
+            if _plain(stem):
+                word, mark = stem.lower(), chunk[len(stem) :]
+                plain.append((chunk, word, mark))
+                if word not in words:
+                    wanted.add(word)
+                if mark and mark not in words:
+                    words[mark] = self._encode(mark)
             else:
-                self.chunks[chunk] = self._encode(chunk)
-        wanted = {w for _, word, mark in plain for w in (word, mark) if w and w not in self.words}
-        self._encode_words(list(wanted))
+                chunks[chunk] = self._encode(chunk)
+        self._encode_words(list(words.recall(wanted)))
         for chunk, word, mark in plain:
-            self.chunks[chunk] = self.words[word] + (self.words[mark] if mark else b"")
-
-    def batch(self, texts: list[str]) -> list[np.ndarray]:
-        """Ids of each text."""
-        split = [None if _ODD_SPACE.search(t) else t.split() for t in texts]
-        known = self.chunks
-        new = set().union(*(s for s in split if s)).difference(known) if split else set()
+            chunks[chunk] = words[word] + words[mark] if mark else words[word]
+
+    def batch(self, texts: pa.Array) -> list[np.ndarray]:
+        """Ids of each text of a string column; null counts as empty."""
+        split = pc.ascii_split_whitespace(texts.fill_null(""))
+        coded = split.flatten().dictionary_encode()  # a chunk is looked up once a batch
+        keys = coded.dictionary.to_pylist()
+        new = set(filterfalse(self.chunks.__contains__, keys))
         if new:
-            if len(known) + len(new) > self.most:  # all of this batch must be known at once
-                new = set().union(*(s for s in split if s))
-            self.learn(new)
-        get = known.__getitem__
-        return [
-            np.frombuffer(self._encode(t) if s is None else b"".join(map(get, s)), dtype=self.kind)
-            for t, s in zip(texts, split, strict=True)
-        ]
+            full = len(self.chunks)
+            self.chunks.turn(len(new))
+            self.words.turn(len(new))
+            self._learn(set(keys) if len(self.chunks) < full else new)
+        ids = list(map(self.chunks.__getitem__, keys))
+        pool = np.frombuffer(b"".join(ids), dtype=self.kind)
+        sizes = np.fromiter(map(len, ids), dtype=np.int64, count=len(ids)) // self.kind.itemsize
+        starts = np.cumsum(sizes) - sizes
+        which = coded.indices.to_numpy()
+        own = sizes[which]
+        ends = np.cumsum(own)
+        out = pool[np.arange(ends[-1] if len(ends) else 0) + np.repeat(starts[which] - (ends - own), own)]
+        bounds = np.concatenate(([0], ends))[split.offsets.to_numpy() - split.offsets[0].as_py()].tolist()
+        return [out[a:b] for a, b in zip(bounds[:-1], bounds[1:], strict=True)]
 
 
 _CACHE: dict[str, ChunkTokenizer] = {}
