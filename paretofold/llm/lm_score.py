@@ -166,6 +166,9 @@ def score_documents(docs: DataFrame, corpus: DataFrame, *, vocabulary_size: int
 
 
 def mark_target(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """doc_id, text, target: the target is the documents that any label calls good (quality 1)."""
+    """doc_id, text, target: the target is the documents that any label calls good (quality 1).
+
+    Labels grow with the corpus, so both sides are dealt by id at every size.
+    """
     good = labels.where("quality = 1 and doc_id is not null").select("doc_id").distinct().withColumn("target", F.lit(True))
-    return docs.select("doc_id", "text").join(good, "doc_id", "left").select("doc_id", "text", F.coalesce("target", F.lit(False)).alias("target"))
+    return docs.select("doc_id", "text").join(good.hint("merge"), "doc_id", "left").select("doc_id", "text", F.coalesce("target", F.lit(False)).alias("target"))
