@@ -7,11 +7,14 @@ partition and a merge.
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Iterator, Sequence
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions.relation import beaten
 from ..functions.space import KEY, Scaling, Space
 from ..plans.lineage import cut
 from .grouped import scan_groups, scan_partitions
@@ -56,11 +59,39 @@ def collapse(bound: DataFrame, space: Space, dims: Sequence[str]) -> DataFrame:
     return bound.groupBy(*[d.column for d in space.subspace(dims)]).agg(F.count("*").alias("n_rows"))
 
 
+def collapse_least(bound: DataFrame, space: Space, dims: Sequence[str], last: str) -> DataFrame:
+    """Distinct vectors of all but one dimension with the least value of that one: all that a front needs."""
+    keys = [d.column for d in space.subspace(dims) if d.name != last]
+    return bound.groupBy(*keys).agg(F.min(space[last].column).alias(space[last].column))
+
+
+def front_by_least(bound: DataFrame, space: Space, dims: Sequence[str], last: str, scaling: Scaling | None = None) -> DataFrame:
+    """The front by ``collapse_least``, for few-valued dimensions and one of many values."""
+    sub = Space(*space.subspace(dims))
+    whole = front(collapse_least(bound, space, dims, last), sub, sub.names, scaling=scaling)
+    return bound.join(whole, [d.column for d in sub.dims], "left_semi").select(*bound.columns)
+
+
+def pilot_filter(bound: DataFrame, space: Space, scaling: Scaling, dims: Sequence[str], m: int = 32) -> DataFrame:
+    """Rows that none of the m rows of least reach beats; a narrow pass before any shuffle."""
+    from .kernel import matrix
+
+    names = [d.column for d in space.subspace(dims)]
+    best = bound.select(*names, space.reach(dims, scaling).alias("__reach")).orderBy("__reach").limit(m).select(*names).collect()
+    pilots = np.array([list(r) for r in best]).reshape(len(best), len(names))
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield batch.filter(pa.array(~beaten(matrix(batch, names), pilots)))
+
+    return bound.mapInArrow(work, bound.schema)
+
+
 def front(bound: DataFrame, space: Space, dims: Sequence[str], *, scaling: Scaling | None = None, algorithm: str = "auto", relation: str = "front") -> DataFrame:
     """Rows of ``bound`` that no other row beats on ``dims``; equal rows all stay.
 
-    ``algorithm``: auto, one, two, fold (balanced merge), cross (broadcast
-    filter) or anti_join (the definition; only for a few thousand rows).
+    ``algorithm``: auto, one, two, fold (balanced merge), pilot (a pilot filter,
+    then fold), cross (broadcast filter) or anti_join (the definition; only for a few thousand rows).
     """
     own = space.subspace(dims)
     if algorithm == "auto":
@@ -81,6 +112,8 @@ def front(bound: DataFrame, space: Space, dims: Sequence[str], *, scaling: Scali
     inner = Scaling(scaling.kind, {d.name: scaling.knots[d.name] for d in own} if scaling.knots else {})
     columns = [d.column for d in own]
     within = bound.where(sub.floor_key(inner) <= F.lit(low))
+    if algorithm == "pilot":
+        within = pilot_filter(within, sub, inner, dims)
     vectors = sub.keyed(within.select(*columns).distinct(), inner)  # dominance is decided once a vector
     partial = scan_partitions(vectors, sub, inner, dims, relation=relation)
     whole = cross_filter(partial, sub, inner, dims, relation=relation) if algorithm == "cross" else fold(partial, sub, inner, dims, relation=relation)

@@ -86,6 +86,10 @@ ORACLES: dict[str, str] = {
     "front_3d": FLAG,
     "front_4d": collapsed("SELECT * FROM lineitem", tuple(LINE)),
     "planned_front": FLAG,
+    "pilot_front": FLAG,
+    "collapse_least_front": collapsed("SELECT * FROM lineitem", tuple(LINE)),
+    "laws_part": "SELECT law, 0::BIGINT AS n_broken FROM (VALUES ('subspace_witness'), ('front_in_core'), ('every_front_in_core'), ('cutoff_safe'), ('local_necessity'), ('merge_monoid'), ('modes_agree')) AS v(law)",
+    "no_containment_part": f"WITH t AS (SELECT p_partkey, p_size, p_retailprice FROM part), s AS (SELECT * FROM t WHERE p_size = (SELECT min(p_size) FROM t)), l AS (SELECT * FROM t a WHERE NOT EXISTS (SELECT 1 FROM t b WHERE {beats('b', 'a', ('p_size', 'p_retailprice'))})) SELECT 'small' AS side, count(*) AS n_rows FROM (SELECT * FROM s EXCEPT ALL SELECT * FROM l) UNION ALL SELECT 'large', count(*) FROM (SELECT * FROM l EXCEPT ALL SELECT * FROM s)",
     "front_part": plain(PARTS, PART, PART_OUT),
     "anti_join_part": plain(PARTS, PART, PART_OUT),
     "ship_all_part": plain(PARTS, PART, PART_OUT),

@@ -63,3 +63,17 @@ def merge_monoid(bound: DataFrame, space: Space, dims: Sequence[str], seed: int
     parts = [front(marked.where(F.col("__s") == x).drop("__s"), space, dims) for x in (True, False)]
     again, once = front(parts[0].unionByName(parts[1]), space, dims), front(bound, space, dims)
     return again.exceptAll(once).unionByName(once.exceptAll(again))
+
+
+def modes_agree(cores: DataFrame, bound: DataFrame, space: Space, scaling: Scaling, dims: Sequence[str]) -> DataFrame:
+    """Rows in which some mode's answer differs from the front by definition."""
+    from .engine import MODES, subspace_front
+
+    truth = front(bound, space, dims).select(*bound.columns).persist()
+    wrong = [exactness(subspace_front(cores, space, scaling, dims, mode=m).rows.select(*bound.columns), truth) for m in MODES]
+    return reduce(DataFrame.unionByName, wrong)
+
+
+def exactness(answer: DataFrame, truth: DataFrame) -> DataFrame:
+    """The symmetric difference of two bags of rows; empty for an exact answer."""
+    return answer.exceptAll(truth).unionByName(truth.exceptAll(answer))

@@ -5,6 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 from collections.abc import Callable, Sequence
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -15,11 +16,11 @@ from .functions.space import KEY, Dim, Scaling, Space, subspaces
 from .offers import LINE, ORDERS, PART, embedding_points, embedding_space, line_offers, region_links, table, wide_offers, wide_space
 from .operators import core as cores_
 from .operators import relatives
-from .operators.front import collapse, front, front_per_group
+from .operators.front import collapse, front, front_by_least, front_per_group
 from .operators.grouped import scan_groups
 from .operators.merge import cross_filter, merge_central
-from .plans import baselines, cutoff, planner
-from .plans.engine import subspace_front
+from .plans import baselines, cutoff, laws, planner
+from .plans.engine import MODES, subspace_front
 from .plans.lineage import cut
 from .plans.overlay import spanning_tree, tree_frame
 from .streaming import StreamingCores, front_by_session, front_by_window
@@ -362,13 +363,54 @@ def planned_front(spark, sf):
     return planner.run(line_offers(spark, sf), LINE, ("tax", "price", "disc", "tax")).select(*OUT)
 
 
+def pilot_front(spark, sf):
+    return front(line_offers(spark, sf), LINE, U, algorithm="pilot").select(*OUT)
+
+
+def collapse_least_front(spark, sf):
+    return front_by_least(line_offers(spark, sf), LINE, LINE.names, "price").select(*OUT)
+
+
+def laws_part(spark, sf):
+    """How many rows break each law on the parts: none."""
+    rows = _part(spark, sf)
+    scaling = Scaling.bounds(rows, PART)
+    sited = PART.keyed(rows.withColumn("site_id", F.pmod("p_partkey", F.lit(5)).cast("int")), scaling)
+    found = {
+        "subspace_witness": laws.subspace_witness(rows, PART, ["size"], PART.names),
+        "front_in_core": laws.front_in_core(rows, PART, scaling, PART.names),
+        "every_front_in_core": laws.every_front_in_core(rows, PART, scaling),
+        "cutoff_safe": laws.cutoff_safe(rows, PART, scaling, PART.names),
+        "local_necessity": laws.local_necessity(rows, PART, PART.names, "p_brand"),
+        "merge_monoid": laws.merge_monoid(rows, PART, PART.names),
+        "modes_agree": laws.modes_agree(sited, sited.drop("site_id", KEY), PART, scaling, PART.names),
+    }
+    counted = [df.agg(F.count("*").alias("n_broken")).select(F.lit(name).alias("law"), "n_broken") for name, df in found.items()]
+    return reduce(DataFrame.unionByName, counted)
+
+
+def no_containment_part(spark, sf):
+    """How many rows each of two nested subspaces' fronts has beyond the other."""
+    small, large = laws.no_containment(_part(spark, sf), PART, ["size"], PART.names)
+    count = lambda df, side: df.agg(F.count("*").alias("n_rows")).select(F.lit(side).alias("side"), "n_rows")
+    return count(small, "small").unionByName(count(large, "large"))
+
+
+def mode_ledger(spark, sf):
+    """What each mode costs for one query."""
+    cores, scaling = line_cores(spark, sf)
+    links, origin = region_links(spark, sf)
+    books = [subspace_front(cores, LINE, scaling, U, mode=m, links=links, origin=origin, ledger=True).ledger for m in MODES]
+    return spark.createDataFrame([b.asdict() for b in books], "mode string, cutoff double, rows_in long, rows_scanned long, rows_sent long, tests long, hop_rows long, origin_rows long, answer_rows long, work_ms double, path_ms double, total_ms double, hop_bytes long, messages long")
+
+
 def queries() -> dict[str, Query]:
     own = (
         front_max_dir, front_mixed_docs, front_embeddings_6, array_dominance_embeddings, core_part, core_lineitem_4d, shard_core_by_supplier, site_core_by_nation, selectivity_counts, rollup_selectivity,
         value_match_superset_part, union_of_fronts_part, full_space_missing_part, anti_join_part, ship_all_part, all_subspaces_sizes, origin_cutoff_survivors, global_cutoff_survivors, query_key_survivors,
         relayed_cutoff_per_site, site_front_sizes, volume_rows_central, volume_rows_relayed, resort_merge, kway_merge, cross_filter_merge, admit_shard_core, evict_shard_core, streaming_admit,
         front_per_group_segment, front_constrained_1998, front_daily_events, front_sliding_events, front_session_events, json_dim_events, layers_part, topk_reach, dominance_count_supplier, wide_offer_front_k3,
-        collapsed_vectors, as_of_event_price, udtf_front, udaf_front, planned_front,
+        collapsed_vectors, as_of_event_price, udtf_front, udaf_front, planned_front, pilot_front, collapse_least_front, laws_part, no_containment_part, mode_ledger,
     )
     named = {
         "front_1d_discount": _line_front("disc"),

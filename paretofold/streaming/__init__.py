@@ -1,5 +1,5 @@
 """Arriving shards and moving fronts with Structured Streaming."""
 
-from .admit import StreamingCores, front_by_session, front_by_window
+from .admit import MovingFronts, StreamingCores, front_by_session, front_by_window
 
-__all__ = ["StreamingCores", "front_by_session", "front_by_window"]
+__all__ = ["MovingFronts", "StreamingCores", "front_by_session", "front_by_window"]

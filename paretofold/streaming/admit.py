@@ -62,3 +62,42 @@ def front_by_session(bound: DataFrame, space: Space, dims: Sequence[str], time:
     sessions = bound.groupBy(F.session_window(time, gap).alias("s"), F.col(by).alias("__by")).agg(F.count("*").alias("n")).select(F.col("s.start").alias("pane"), F.col("s.end").alias("__end"), "__by")
     inside = bound.join(sessions, (F.col(by) == F.col("__by")) & (F.col(time) >= F.col("pane")) & (F.col(time) < F.col("__end"))).drop("__by", "__end")
     return front_per_group(inside, space, dims, [by, "pane"])
+
+
+class MovingFronts:
+    """``foreachBatch`` target that keeps the front of each tumbling pane of an event-time stream.
+
+    A row is late if it's older than the latest time seen in earlier batches less
+    ``delay``; late rows are counted and left out, all others fold into their
+    pane.  Panes that no row can reach any more are final.
+    """
+
+    def __init__(self, space: Space, scaling: Scaling, dims: Sequence[str], time: str, size: str, delay: str):
+        self.space, self.scaling, self.dims, self.time, self.size, self.delay = space, scaling, list(dims), time, size, delay
+        self.fronts: DataFrame | None = None
+        self.latest = None
+        self.late = 0
+        self.done: set[int] = set()
+
+    def _closed(self, column):
+        return column < F.lit(self.latest) - F.expr(f"interval {self.delay}")
+
+    def admit(self, batch: DataFrame, batch_id: int) -> None:
+        if batch_id in self.done:
+            return
+        rows = self.space.bind(batch)
+        if self.latest is not None:
+            late = self._closed(F.col(self.time))
+            self.late += rows.where(late).count()
+            rows = rows.where(~late)
+        paned = rows.withColumn("pane", F.window(self.time, self.size)["start"])
+        both = paned if self.fronts is None else self.fronts.unionByName(paned)
+        self.fronts = cut(front_per_group(both, self.space, self.dims, ["pane"], scaling=self.scaling))
+        seen = batch.agg(F.max(self.time)).first()[0]
+        self.latest = max(x for x in (self.latest, seen) if x is not None) if seen or self.latest else None
+        self.done.add(batch_id)
+
+    def final(self) -> DataFrame:
+        """Fronts of panes that are closed."""
+        ends = F.col("pane") + F.expr(f"interval {self.size}")
+        return self.fronts.where(self._closed(ends) | (ends == F.lit(self.latest) - F.expr(f"interval {self.delay}")))

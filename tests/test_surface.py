@@ -13,7 +13,7 @@ from paretofold.operators.core import shard_core, site_core
 from paretofold.plans import ledger, planner
 from paretofold.plans.overlay import random_overlay, spanning_tree
 from paretofold.sources import datagen
-from paretofold.streaming import StreamingCores, front_by_session, front_by_window
+from paretofold.streaming import MovingFronts, StreamingCores, front_by_session, front_by_window
 
 SPACE = Space("x0", "x1", "x2")
 ROOT = Path(__file__).resolve().parent.parent
@@ -50,6 +50,17 @@ def test_fronts_of_windows(spark):
     assert ids(sessions) == ids(daily)
 
 
+def test_late_rows_are_counted_and_left_out(spark):
+    space = Space("x", "y")
+    kind = "id int, at string, x double, y double"
+    make = lambda rows: spark.createDataFrame(rows, kind).withColumn("at", F.col("at").cast("timestamp"))
+    fronts = MovingFronts(space, Scaling.identity(), ["x", "y"], "at", "1 day", "12 hours")
+    fronts.admit(make([(1, "2024-01-01 05:00:00", 2.0, 2.0), (2, "2024-01-02 20:00:00", 1.0, 1.0)]), 0)
+    fronts.admit(make([(3, "2024-01-01 06:00:00", 0.0, 0.0), (4, "2024-01-02 09:00:00", 0.0, 5.0), (5, "2024-01-02 10:00:00", 9.0, 9.0)]), 1)
+    fronts.admit(make([(9, "2024-01-02 10:00:00", 0.0, 0.0)]), 1)
+    assert fronts.late == 1 and ids(fronts.fronts) == [1, 2, 4] and ids(fronts.final()) == [1]
+
+
 def test_sql_surface(spark):
     sqlsurface.register(spark)
     spark.createDataFrame([(1, "a", 1.0, 2.0), (2, "a", 2.0, 1.0), (3, "a", 2.0, 2.0), (4, "b", 9.0, 9.0), (5, "b", 9.0, 9.0)], "id int, g string, x double, y double").createOrReplaceTempView("points")
