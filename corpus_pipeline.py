@@ -16,6 +16,11 @@ from paretofold.llm import bestfit, decontam, langid, minhash_join, pii
 from paretofold.llm.common import table
 
 
+def _counted(docs: DataFrame) -> DataFrame:
+    """``n_chars`` of the texts as they are now."""
+    return docs.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in docs.columns else docs
+
+
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents in some language; those without a letter go."""
     named = langid.identify(docs, langid.train(langid.training_rows(docs)))
@@ -29,12 +34,12 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Benchmark passages are cut out; documents that were nothing else go."""
-    return decontam.decontaminate(docs, table(spark, sf_dir, "benchmark"))
+    return _counted(decontam.decontaminate(docs, table(spark, sf_dir, "benchmark")))
 
 
 def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Personal data are replaced by their kinds."""
-    return pii.redact(docs)
+    return _counted(pii.redact(docs))
 
 
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

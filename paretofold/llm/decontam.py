@@ -197,12 +197,14 @@ def _blocks(benchmark: DataFrame, window: int, block_bytes: int) -> list[Phrases
     return [Phrases([(r[0], bytes(r[1])) for r in x.collect()], window) for x in dealt]
 
 
-_RESULT = "n_words long, spans array<struct<start:int,end:int>>, items array<long>"
+_RESULT = "n_words:bigint,spans:array<struct<start:int,end:int>>,items:array<bigint>"
 _SPANS = pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32())]))
 
 
-def find_contamination(docs: DataFrame, benchmark: DataFrame, *, window: int = WINDOW, shard_words: int = SHARD_WORDS, block_bytes: int = BLOCK_BYTES) -> DataFrame:
-    """All columns of ``docs`` with a struct ``found``: n_words, merged spans of hit words, items.
+def find_contamination(docs: DataFrame, benchmark: DataFrame, *, window: int = WINDOW, shard_words: int = SHARD_WORDS, block_bytes: int = BLOCK_BYTES, into: str = "found") -> DataFrame:
+    """All columns of ``docs`` with a struct ``into``: n_words, merged spans of hit words, items.
+
+    A column of that name is replaced.
 
     Words are lower-cased (A-Z) runs of letters, digits and anything beyond
     ASCII.  An item's windows are ``window`` consecutive words, or all its words
@@ -229,7 +231,7 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, *, window: int = W
                         ],
                         names=["n_words", "spans", "items"],
                     )
-                    yield batch.append_column("found", found)
+                    yield batch.append_column(into, found)
                     at += n
 
             for batch in slices(batches):
@@ -243,14 +245,16 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, *, window: int = W
                 yield from flush()
 
         kept = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
-        return docs.mapInArrow(work, f"{kept}, found struct<{_RESULT.replace(' array', ':array').replace(' long', ':long')}>")
+        return docs.mapInArrow(work, f"{kept}, `{into}` struct<{_RESULT}>")
 
     blocks = _blocks(benchmark, window, block_bytes)
-    docs = docs.drop("found")
+    docs = docs.drop(into)
     out = scan(docs, blocks[0])
     for phrases in blocks[1:]:  # later blocks add to what earlier ones found
-        more = scan(out.withColumnRenamed("found", "earlier"), phrases)
-        out = more.withColumn("found", F.struct(F.col("found.n_words").alias("n_words"), merged_spans(F.concat("earlier.spans", "found.spans")).alias("spans"), F.array_sort(F.array_union("earlier.items", "found.items")).alias("items"))).drop("earlier")
+        both = scan(out.withColumnRenamed(into, "__earlier"), phrases)
+        either = lambda field: (F.col(f"__earlier.{field}"), F.col(f"`{into}`.{field}"))
+        added = F.struct(F.col(f"`{into}`.n_words").alias("n_words"), merged_spans(F.concat(*either("spans"))).alias("spans"), F.array_sort(F.array_union(*either("items"))).alias("items"))
+        out = both.withColumn(into, added).drop("__earlier")
     return out
 
 
@@ -308,5 +312,5 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame
             cleaned = batch.set_column(column, "text", pa.array(texts, type=pa.binary()).cast(pa.string()))
             yield cleaned.select(names).filter(keep)
 
-    found = find_contamination(docs, benchmark, **options).select(*[F.col(f"`{c}`") for c in names], F.col("found.spans").alias("found"))
+    found = find_contamination(docs, benchmark, into="__found", **options).select(*[F.col(f"`{c}`") for c in names], F.col("__found.spans").alias("__found"))
     return found.mapInArrow(work, docs.schema)

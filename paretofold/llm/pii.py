@@ -257,17 +257,17 @@ def learn(found: DataFrame) -> dict[str, float]:
     return train_classifier(counts, estimate_reliabilities(counts))
 
 
-def accepted(weights: dict[str, float]) -> tuple[Column, Column]:
+def accepted(weights: dict[str, float], held: str = "candidates") -> tuple[Column, Column]:
     """Base spans, and base spans with the classifier's: arrays of (k, start, end, kind), k by the order of kinds."""
 
     def spans(keep) -> Column:
         order = F.array(*[F.lit(k) for k in ORDER])
-        return F.array_sort(F.transform(F.filter("candidates", keep), lambda c: F.struct(F.array_position(order, c["kind"]).cast("int").alias("k"), c["start"].alias("start"), c["end"].alias("end"), c["kind"].alias("kind"))))
+        return F.array_sort(F.transform(F.filter(held, keep), lambda c: F.struct(F.array_position(order, c["kind"]).cast("int").alias("k"), c["start"].alias("start"), c["end"].alias("end"), c["kind"].alias("kind"))))
 
     base = spans(lambda c: c["base"])
-    overlaps = lambda c: F.exists("candidates", lambda b: b["base"] & (b["start"] < c["end"]) & (c["start"] < b["end"]))
+    overlaps = lambda c: F.exists(held, lambda b: b["base"] & (b["start"] < c["end"]) & (c["start"] < b["end"]))
     added = spans(lambda c: ~c["base"] & (probability(weights, c) >= ACCEPT) & ~overlaps(c))
-    return base, F.when(F.size("candidates") == 0, base).otherwise(F.array_sort(F.concat(base, added)))
+    return base, F.when(F.size(held) == 0, base).otherwise(F.array_sort(F.concat(base, added)))
 
 
 def listed(spans: Column) -> Column:
@@ -290,10 +290,8 @@ def detect_personal_data(docs: DataFrame) -> DataFrame:
 
 def redact(docs: DataFrame) -> DataFrame:
     """``docs`` with each span replaced by its kind in angle brackets; overlapping spans become one."""
-    held = docs.withColumn("__candidates", candidates(F.coalesce("text", F.lit(""))))
-    weights = learn(held.select(F.col("__candidates").alias("candidates")))
-    _, spans = accepted(weights)
-    named = docs.select(*[F.col(f"`{c}`") for c in docs.columns if c != "candidates"], candidates(F.coalesce("text", F.lit(""))).alias("candidates"))
+    named = docs.withColumn("__candidates", candidates(F.coalesce("text", F.lit(""))))
+    _, spans = accepted(learn(named.select(F.col("__candidates").alias("candidates"))), "__candidates")
     one = "struct<start:int,end:int,kind:string>"
     by_start = F.array_sort(F.transform(F.col("__spans"), lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), s["kind"].alias("kind"))))
     last = lambda a: F.element_at(a, -1)

@@ -246,7 +246,9 @@ def test_contamination_equals_brute_force(spark):
 def test_decontaminate_cuts_passages_and_keeps_the_rest(spark):
     docs = spark.createDataFrame([(1, "Before, Short item here! After", "k"), (2, "short item here", "k"), (3, "clean text", None), (4, None, "k")], "doc_id long, text string, found string")
     bench = spark.createDataFrame(ITEMS[1:2], "item_id long, text string")
-    out = {r["doc_id"]: r["text"] for r in decontam.decontaminate(docs.drop("found"), bench).collect()}
+    cleaned = decontam.decontaminate(docs, bench)
+    assert cleaned.columns == docs.columns and {r["found"] for r in cleaned.collect()} == {"k", None}
+    out = {r["doc_id"]: r["text"] for r in cleaned.collect()}
     assert out == {1: "Before, ! After", 3: "clean text", 4: None}
 
 
@@ -306,6 +308,7 @@ def test_redaction(spark):
     docs = spark.createDataFrame([(1, "😀 write a.b@c.de or +49 123 456 789!", 1), (2, "nothing", 2), (3, None, 3)], "doc_id long, text string, candidates int")
     out = pii.redact(docs)
     assert out.columns == docs.columns
+    assert all(r["doc_id"] == r["candidates"] for r in out.collect())
     assert {r[0]: r[1] for r in out.collect()} == {1: "😀 write <EMAIL> or <PHONE>!", 2: "nothing", 3: None}
 
 
