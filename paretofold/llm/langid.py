@@ -44,10 +44,12 @@ FAMILIES = {
 }
 UNDETERMINED = "und"
 BITS = 12
-SAMPLE_ROWS = 500
+SAMPLE_ROWS = 300
 #: Code points a scoring step holds at once.
 PIECE = 1 << 18
 _SPACE = 32
+#: The constant feature behind a machine's bias.
+_BIAS = 0.1
 
 
 def family_of(language: str) -> str:
@@ -111,24 +113,23 @@ class Machine:
 
 def train_machine(x: np.ndarray, y: np.ndarray, *, cost: float = 10.0, rounds: int = 30, seed: int = 7) -> Machine:
     """Squared-hinge machine by dual coordinate descent; y is +1 or -1."""
-    x = np.hstack((x, np.full((len(x), 1), 0.1, dtype=x.dtype)))
     share = np.where(y > 0, (y > 0).sum(), (y < 0).sum())
     c = cost * len(y) / (2 * np.maximum(share, 1))
-    norms = (x * x).sum(axis=1) + 1 / (2 * c)
-    w, alpha, random = np.zeros(x.shape[1]), np.zeros(len(y)), np.random.default_rng(seed)
+    norms = np.einsum("ij,ij->i", x, x) + _BIAS**2 + 1 / (2 * c)
+    w, bias, alpha, random = np.zeros(x.shape[1], dtype=x.dtype), 0.0, np.zeros(len(y)), np.random.default_rng(seed)
     for _ in range(rounds):
         moved = 0.0
         for i in random.permutation(len(y)):
-            step = (1 - y[i] * (x[i] @ w) - alpha[i] / (2 * c[i])) / norms[i]
+            step = (1 - y[i] * (x[i] @ w + bias) - alpha[i] / (2 * c[i])) / norms[i]
             new = max(0.0, alpha[i] + step)
             if new != alpha[i]:
-                w += (new - alpha[i]) * y[i] * x[i]
+                w += x.dtype.type((new - alpha[i]) * y[i]) * x[i]
+                bias += (new - alpha[i]) * y[i] * _BIAS**2
                 moved = max(moved, abs(new - alpha[i]) * norms[i])
                 alpha[i] = new
         if moved < 1e-3:
             break
-    margin = np.abs(x @ w)
-    return Machine(w[:-1].copy(), float(w[-1] * 0.1), float(4.0 / max(np.median(margin), 1e-9)))
+    return Machine(w, float(bias), float(4.0 / max(np.median(np.abs(x @ w + bias)), 1e-9)))
 
 
 @dataclass
@@ -200,8 +201,8 @@ class Model:
         return best, sure * odds[best] / (len(own) - 1)
 
 
-def training_profiles(labelled: DataFrame, *, sample_rows: int = SAMPLE_ROWS, bits: int = BITS) -> list[tuple[str, np.ndarray]]:
-    """Profiles of about ``sample_rows`` labelled rows per language, by a hash of the id.
+def training_profiles(labelled: DataFrame, *, sample_rows: int = SAMPLE_ROWS, bits: int = BITS) -> tuple[np.ndarray, np.ndarray]:
+    """Languages and profiles of about ``sample_rows`` labelled rows per language, by a hash of the id.
 
     One pass over ids and labels counts, one reads the drawn rows.  What comes to
     the driver is bounded by rows, languages and table size, not by the corpus.
@@ -209,7 +210,7 @@ def training_profiles(labelled: DataFrame, *, sample_rows: int = SAMPLE_ROWS, bi
     known = labelled.where(F.col("lang").isNotNull() & (F.col("lang") != UNDETERMINED) & F.col("text").isNotNull()).select("doc_id", "text", "lang")
     counts = {r["lang"]: r["n"] for r in known.groupBy("lang").agg(F.count("*").alias("n")).collect()}
     if not counts:
-        return []
+        return np.zeros(0, dtype=object), np.zeros((0, 1 << bits), dtype=np.float32)
     draw = F.pmod(F.xxhash64(F.col("doc_id"), F.lit("language sample")), F.lit(1_000_000)).cast("double") / 1_000_000
     keep = F.lit(False)
     for language, n in counts.items():
@@ -225,17 +226,19 @@ def training_profiles(labelled: DataFrame, *, sample_rows: int = SAMPLE_ROWS, bi
                     vectors.append(vector.tobytes())
             yield pa.record_batch([pa.array(languages, pa.string()), pa.array(vectors, pa.binary())], names=["lang", "profile"])
 
-    rows = known.where(keep).select("text", "lang").mapInArrow(work, "lang string, profile binary").collect()
-    return sorted(((r["lang"], np.frombuffer(r["profile"], dtype=np.float32)) for r in rows), key=lambda r: (r[0], r[1].tobytes()))
+    rows = known.where(keep).select("text", "lang").mapInArrow(work, "lang string, profile binary").toArrow().combine_chunks()
+    languages = np.array(rows.column("lang").to_pylist(), dtype=object)
+    profiles = np.stack([np.frombuffer(p.as_buffer(), dtype=np.float32) for p in rows.column("profile")]) if len(languages) else np.zeros((0, 1 << bits), dtype=np.float32)
+    order = np.lexsort((profiles.sum(axis=1), profiles @ np.arange(1 << bits, dtype=np.float32), languages.astype(str)))  # however the rows come
+    return languages[order], profiles[order]
 
 
 def train(labelled: DataFrame, *, sample_rows: int = SAMPLE_ROWS, bits: int = BITS) -> Model | None:
     """None if no labelled row has a letter."""
-    rows = training_profiles(labelled, sample_rows=sample_rows, bits=bits)
-    if not rows:
+    languages, x = training_profiles(labelled, sample_rows=sample_rows, bits=bits)
+    if not len(languages):
         return None
-    languages = np.array([r[0] for r in rows])
-    x = np.sqrt(1.0 * (1 << bits)) * np.stack([r[1] for r in rows]).astype(np.float64)
+    x *= np.float32(np.sqrt(1.0 * (1 << bits)))
     names = sorted(set(languages.tolist()))
     groups: dict[str, list[str]] = {}
     for name in names:
@@ -260,7 +263,7 @@ def train(labelled: DataFrame, *, sample_rows: int = SAMPLE_ROWS, bits: int = BI
 
 
 def identify(docs: DataFrame, model: Model | None) -> DataFrame:
-    """All columns of ``docs`` with ``lang_pred`` and ``score``.
+    """All columns of ``docs`` with ``lang_pred`` and ``score``; columns of these names are replaced.
 
     Reads the text alone.  Null, empty and letterless texts, and all texts where
     nothing could be learned, are ``und`` with score 0.
