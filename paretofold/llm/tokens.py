@@ -64,7 +64,7 @@ class _Memo(dict):
 class ChunkTokenizer:
     """``batch(texts)`` gives arrays of ids; about twice ``most`` chunks and words are remembered."""
 
-    def __init__(self, path: str | None = None, most: int = 400_000):
+    def __init__(self, path: str | None = None, most: int = 250_000):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
