@@ -201,6 +201,31 @@ _RESULT = "n_words:bigint,spans:array<struct<start:int,end:int>>,items:array<big
 _SPANS = pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32())]))
 
 
+def searched(batches: Iterator[pa.RecordBatch], phrases: Phrases, shard_words: int) -> Iterator[tuple[pa.RecordBatch, list[int], list, list]]:
+    """Batches with their texts' words counted, hit spans and items, indexed shard by shard."""
+    held: list[pa.RecordBatch] = []
+    texts: list[list[bytes]] = []
+    size = 0
+
+    def flush() -> Iterator[tuple[pa.RecordBatch, list[int], list, list]]:
+        spans, items = search_shard(texts, phrases)
+        at = 0
+        for batch in held:
+            to = at + batch.num_rows
+            yield batch, [len(x) for x in texts[at:to]], spans[at:to], items[at:to]
+            at = to
+
+    for batch in slices(batches):
+        held.append(batch)
+        texts += map(words_of, bytes_of(batch))
+        size += sum(map(len, texts[-batch.num_rows :]))
+        if size >= shard_words:
+            yield from flush()
+            held, texts, size = [], [], 0
+    if held:
+        yield from flush()
+
+
 def find_contamination(docs: DataFrame, benchmark: DataFrame, *, window: int = WINDOW, shard_words: int = SHARD_WORDS, block_bytes: int = BLOCK_BYTES, into: str = "found") -> DataFrame:
     """All columns of ``docs`` with a struct ``into``: n_words, merged spans of hit words, items.
 
@@ -214,35 +239,9 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, *, window: int = W
 
     def scan(docs: DataFrame, phrases: Phrases) -> DataFrame:
         def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            held: list[pa.RecordBatch] = []
-            texts: list[list[bytes]] = []
-            size = 0
-
-            def flush() -> Iterator[pa.RecordBatch]:
-                spans, items = search_shard(texts, phrases)
-                at = 0
-                for batch in held:
-                    n = batch.num_rows
-                    found = pa.StructArray.from_arrays(
-                        [
-                            pa.array([len(x) for x in texts[at : at + n]], type=pa.int64()),
-                            pa.array([[{"start": x, "end": y} for x, y in s] for s in spans[at : at + n]], type=_SPANS),
-                            pa.array(items[at : at + n], type=pa.list_(pa.int64())),
-                        ],
-                        names=["n_words", "spans", "items"],
-                    )
-                    yield batch.append_column(into, found)
-                    at += n
-
-            for batch in slices(batches):
-                held.append(batch)
-                texts += map(words_of, bytes_of(batch))
-                size += sum(map(len, texts[-batch.num_rows :]))
-                if size >= shard_words:
-                    yield from flush()
-                    held, texts, size = [], [], 0
-            if held:
-                yield from flush()
+            for batch, sizes, spans, items in searched(batches, phrases, shard_words):
+                columns = [pa.array(sizes, type=pa.int64()), pa.array([[{"start": x, "end": y} for x, y in s] for s in spans], type=_SPANS), pa.array(items, type=pa.list_(pa.int64()))]
+                yield batch.append_column(into, pa.StructArray.from_arrays(columns, names=["n_words", "spans", "items"]))
 
         kept = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
         return docs.mapInArrow(work, f"{kept}, `{into}` struct<{_RESULT}>")
@@ -296,21 +295,40 @@ def remove_spans(text: bytes, spans: list[tuple[int, int]]) -> bytes:
     return b"".join([*out, text[done:]])
 
 
-def decontaminate(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
-    """``docs`` with hit passages cut out; a document left without a word goes."""
+def _cut(batch: pa.RecordBatch, spans: list) -> pa.RecordBatch:
+    """The batch with its texts cut at the spans, without texts that are left wordless by it."""
+    column = batch.schema.get_field_index("text")
+    if not any(spans):
+        return batch
+    texts = batch.column(column).cast(pa.binary()).to_pylist()
+    for i, s in enumerate(spans):
+        if s:
+            texts[i] = remove_spans(texts[i], s)
+    keep = pa.array([not s or bool(words_of(t)) for t, s in zip(texts, spans, strict=True)])
+    return batch.set_column(column, "text", pa.array(texts, type=pa.binary()).cast(pa.string())).filter(keep)
+
+
+def decontaminate(docs: DataFrame, benchmark: DataFrame, *, window: int = WINDOW, shard_words: int = SHARD_WORDS, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+    """``docs`` with hit passages cut out; a document left without a word goes.
+
+    With one block of phrases, search and cut are one pass.
+    """
+    blocks = _blocks(benchmark, window, block_bytes)
+    if len(blocks) == 1:
+        phrases = blocks[0]
+
+        def once(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch, _, spans, _ in searched(batches, phrases, shard_words):
+                yield _cut(batch, spans)
+
+        return docs.mapInArrow(once, docs.schema)
+
     names = docs.columns
+    found = find_contamination(docs, benchmark, window=window, shard_words=shard_words, block_bytes=block_bytes, into="__found")
 
-    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def after(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            spans = batch.column(batch.num_columns - 1).to_pylist()
-            column = batch.schema.get_field_index("text")
-            texts = batch.column(column).cast(pa.binary()).to_pylist()
-            for i, s in enumerate(spans):
-                if s:
-                    texts[i] = remove_spans(texts[i], [(x["start"], x["end"]) for x in s])
-            keep = pa.array([not s or bool(words_of(t)) for t, s in zip(texts, spans, strict=True)])
-            cleaned = batch.set_column(column, "text", pa.array(texts, type=pa.binary()).cast(pa.string()))
-            yield cleaned.select(names).filter(keep)
-
-    found = find_contamination(docs, benchmark, into="__found", **options).select(*[F.col(f"`{c}`") for c in names], F.col("__found.spans").alias("__found"))
-    return found.mapInArrow(work, docs.schema)
+            spans = [[(x["start"], x["end"]) for x in s] for s in batch.column(batch.num_columns - 1).to_pylist()]
+            yield _cut(batch.select(names), spans)
+
+    return found.select(*[F.col(f"`{c}`") for c in names], F.col("__found.spans").alias("__found")).mapInArrow(after, docs.schema)

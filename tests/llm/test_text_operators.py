@@ -250,6 +250,8 @@ def test_decontaminate_cuts_passages_and_keeps_the_rest(spark):
     assert cleaned.columns == docs.columns and {r["found"] for r in cleaned.collect()} == {"k", None}
     out = {r["doc_id"]: r["text"] for r in cleaned.collect()}
     assert out == {1: "Before, ! After", 3: "clean text", 4: None}
+    blocks = decontam.decontaminate(docs, spark.createDataFrame(ITEMS, "item_id long, text string"), block_bytes=20)
+    assert {r["doc_id"]: r["text"] for r in blocks.collect()} == out
 
 
 @settings(max_examples=40, deadline=None)
