@@ -1,21 +1,30 @@
 """Cross-entropy difference (operator 6).
 
-Two character n-gram models, one of a target corpus and one of the background,
-share one vocabulary: the most frequent characters of the background and one
-code for all others.  A document's score is the mean over its characters of the
-target model's loss minus the background model's: the lower, the more it reads
-like the target.
-
-With V codes and order 3 a model is a table of V**3 counts, however large the
-corpus, so counts are exact and complete; tasks count in such a table and only
-its filled cells are shuffled and summed.  Both models are smoothed alike
-(Witten-Bell interpolation down to the uniform distribution).
+Two word n-gram models, one of a target corpus and one of the background.  A
+document's score is the mean over its tokens of the target model's loss minus
+the background model's: the lower, the more it reads like the target.
+
+A token is a run of letters and digits of any script; punctuation and the
+characters of scripts written without blanks stand alone.  There is no cap:
+vocabulary and contexts grow with the corpus.  An n-gram is a 64-bit hash.
+
+Documents are dealt to blocks by id.  A block sends each of its distinct n-grams
+once to the bucket that owns its range of hashes, packed and with its own counts,
+so no n-gram is hot; a bucket sums over blocks and sends the sums back in the order
+in which they came, and the block scores its documents.  The driver only holds the
+number of words and characters.  Both models are smoothed alike (each order leans
+on the one below with a fixed weight; add one at the bottom).
+
+The character models over a bounded alphabet, further down, serve small corpora.
 """
 
 from __future__ import annotations
 
+import unicodedata
+import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -24,7 +33,13 @@ from pyspark.sql import functions as F
 
 from .common import slices, texts_of
 
-#: Codes of the shared vocabulary; the model's size is its cube.
+#: Tokens of the longest n-gram.
+ORDER = 3
+#: Weight of the order below, in tokens.
+LEAN = 4.0
+#: Characters of a block of documents.
+BLOCK = 8 << 20
+#: Codes of a character model's vocabulary; the model's size is its cube.
 VOCABULARY = 96
 #: Code points scored at once.
 PIECE = 1 << 18
@@ -131,44 +146,262 @@ def losses(counts: np.ndarray, size: int) -> np.ndarray:
     return -np.log2(p).reshape(-1).astype(np.float32)
 
 
-def score_documents(docs: DataFrame, corpus: DataFrame, *, vocabulary_size: int = VOCABULARY) -> DataFrame:
-    """doc_id, n_tokens, target_loss, background_loss (bits a character) and their difference ``score``.
+_COUNTED, _SCORED, _TARGET = 1, 2, 4  # roles of a row
+_BLANK, _WORD, _SINGLE = 0, 1, 2
+#: Scripts without blanks between words: Thai to Burmese, Khmer, kana, Han and their extensions.
+_UNSPACED = ((0x0E00, 0x0EFF), (0x0F00, 0x109F), (0x1780, 0x17FF), (0x2E80, 0x2FDF), (0x3005, 0x3007), (0x3040, 0x30FF), (0x31F0, 0x31FF), (0x3400, 0x4DBF), (0x4E00, 0x9FFF), (0xF900, 0xFAFF), (0x20000, 0x3FFFF))
+_TOTAL = np.uint64(0)  # stands for all tokens
+_EDGES = [np.uint64(k) for k in range(1, 16)]  # the context of a text's first token, by its length
+
+
+@lru_cache(maxsize=1)
+def _kinds() -> np.ndarray:
+    """Blank, part of a word, or a token of its own, for every code point."""
+    kinds = np.full(0x110000, _SINGLE, dtype=np.uint8)
+    for code in range(0x110000):
+        c = chr(code)
+        category = unicodedata.category(c)
+        if category[0] in "LNM":
+            kinds[code] = _WORD
+        elif category[0] in "ZC" or c.isspace():
+            kinds[code] = _BLANK
+    for first, last in _UNSPACED:
+        kinds[first : last + 1] = np.where(kinds[first : last + 1] == _WORD, _SINGLE, kinds[first : last + 1])
+    return kinds
+
+
+def _mix(x: np.ndarray) -> np.ndarray:
+    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return x ^ (x >> np.uint64(31))
+
+
+def _tokens(points: np.ndarray, kinds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Where tokens start, and their hashes."""
+    word, used = kinds == _WORD, kinds != _BLANK
+    start = used.copy()
+    start[1:] &= ~(word[1:] & word[:-1])
+    own = np.flatnonzero(start[used])
+    if not len(own):
+        return own, np.zeros(0, dtype=np.uint64)
+    within = np.arange(int(used.sum())) - np.repeat(own, np.diff(np.append(own, int(used.sum()))))
+    spread = _mix((points[used].astype(np.uint64) + np.uint64(1)) * np.uint64(0x9E3779B97F4A7C15) + (within.astype(np.uint64) << np.uint64(21)))
+    return np.flatnonzero(start), _mix(np.add.reduceat(spread, own)) | np.uint64(1 << 63)
+
+
+def _parts(texts: list[str]) -> Iterator[tuple[list[int], list[np.ndarray], bool]]:
+    """(rows, code points, whether the first goes on from the part before); long texts are cut between tokens."""
+    kinds = _kinds()
+    rows, parts, size = [], [], 0
+    for row, text in enumerate(texts):
+        if len(text) <= PIECE:
+            rows.append(row)
+            parts.append(_points(text))
+            size += len(text)
+            if size >= PIECE:
+                yield rows, parts, False
+                rows, parts, size = [], [], 0
+            continue
+        at, step = 0, PIECE
+        while at < len(text):
+            points = _points(text[at : at + step + 1])
+            end = len(points)
+            if end > step:
+                word = kinds[points] == _WORD
+                cuts = np.flatnonzero(~(word[1:] & word[:-1]))
+                if not len(cuts):  # a token longer than the part
+                    step *= 2
+                    continue
+                end = int(cuts[-1]) + 1
+            yield [row], [points[:end]], at > 0
+            at, step = at + end, PIECE
+    if rows:
+        yield rows, parts, False
+
+
+def ngrams(texts: list[str], order: int = ORDER) -> Iterator[tuple[np.ndarray, list[np.ndarray], list[np.ndarray], np.ndarray]]:
+    """(row, n-grams of each order, their contexts, whether a text begins) of tokens; element k of contexts is of k tokens more than one."""
+    kinds, last = _kinds(), []
+    for rows, parts, goes_on in _parts(texts):
+        gap = np.array([_EDGE], dtype=np.uint32)
+        points = np.concatenate([x for part in parts for x in (gap, part)])
+        at, own = _tokens(points, kinds[points])
+        if not len(own):
+            last = last if goes_on else []
+            continue
+        ends = np.cumsum([len(part) + 1 for part in parts])
+        which = np.searchsorted(ends, at, side="right")
+        first = np.append(True, which[1:] != which[:-1])
+        first[0] = not (goes_on and last)
+        grams, contexts = [own], []
+        for k in range(1, order):
+            before = np.empty_like(own)
+            before[1:] = grams[-1][:-1]
+            before[first] = _EDGES[k - 1]
+            if not first[0]:
+                before[0] = last[k - 1]
+            contexts.append(before)
+            grams.append(_mix(before * np.uint64(0xD1342543DE82EF95) + own) | np.uint64(1 << 63))
+        last = [g[-1] for g in grams]
+        yield np.array(rows)[which], grams, contexts, first
+
+
+def _extent(rows: DataFrame) -> tuple[int, int]:
+    """Number of distinct words of the counted texts, and of characters of all."""
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches):
+            texts, counted = texts_of(batch), batch.column(1).to_numpy() & _COUNTED
+            words = [g[0] for _, g, _, _ in ngrams([t for t, c in zip(texts, counted, strict=True) if c], 1)]
+            words = np.unique(np.concatenate(words)) if words else np.zeros(0, dtype=np.uint64)
+            sizes = np.append(np.zeros(len(words), dtype=np.int64), sum(map(len, texts)))
+            yield pa.record_batch([pa.array(np.append(words, _TOTAL).view(np.int64)), pa.array(sizes)], names=["word", "size"])
+
+    found = rows.select("text", "role").mapInArrow(work, "word long, size long").groupBy("word").agg(F.sum("size").alias("size"))
+    n, size = found.agg(F.count_if(F.col("word") != int(_TOTAL)), F.coalesce(F.sum("size"), F.lit(0))).first()
+    return n, size
+
+
+def _planes(a: np.ndarray) -> np.ndarray:
+    """The bytes of equal weight one after another: the high ones hardly differ and vanish when packed."""
+    return np.ascontiguousarray(a).view(np.uint8).reshape(-1, 8).T
+
+
+def _whole(planes: np.ndarray) -> np.ndarray:
+    return np.ascontiguousarray(planes.reshape(8, -1).T).view(np.int64).reshape(-1)
+
+
+def _pack(keys: np.ndarray, counts: np.ndarray) -> bytes:
+    """Rising keys as steps, whose low halves are noise and stay as they are, and two counts for each."""
+    steps = _planes(np.diff(keys, prepend=np.uint64(0)))
+    return len(keys).to_bytes(8, "little") + steps[:4].tobytes() + zlib.compress(steps[4:].tobytes() + _planes(counts[0]).tobytes() + _planes(counts[1]).tobytes(), 1)
+
+
+def _unpack(data: bytes) -> tuple[np.ndarray, np.ndarray]:
+    n = int.from_bytes(data[:8], "little")
+    high = zlib.decompress(data[8 + 4 * n :])
+    steps = np.frombuffer(data[8 : 8 + 4 * n] + high[: 4 * n], dtype=np.uint8)
+    return np.cumsum(_whole(steps).view(np.uint64), dtype=np.uint64), np.stack([_whole(x) for x in np.split(np.frombuffer(high[4 * n :], dtype=np.uint8), 2)])
+
+
+def _marked(rows: pa.Table, good: pa.Table) -> Iterator[tuple[pa.RecordBatch, np.ndarray]]:
+    """Slices of a block with their rows' roles."""
+    ids = set(good.column("doc_id").to_pylist())
+    for batch in slices(iter(rows.to_batches())):
+        role = batch.column("role").to_numpy().copy()
+        if ids:
+            role |= np.array([_TARGET if i in ids else 0 for i in batch.column("doc_id").to_pylist()], dtype=role.dtype)
+        yield batch, role
+
+
+def _sum_by_key(keys: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    found, at = np.unique(keys, return_inverse=True)
+    return found, np.stack([np.bincount(at, c, len(found)).astype(np.int64) for c in counts])
+
+
+def _score(rows: DataFrame, good: DataFrame, order: int, block_size: int) -> DataFrame:
+    """``rows`` (doc_id, text, role) scored; ``good`` (doc_id) adds the target's role."""
+    id_type = rows.schema["doc_id"].dataType
+    n_words, size = _extent(rows)
+    blocks = max(1, -(-size // block_size))
+    block = lambda *key: F.pmod(F.xxhash64(*key), F.lit(blocks)).cast("int").alias("block")
+    dealt = rows.select(block(F.coalesce(F.xxhash64("doc_id"), F.lit(0)), F.when(F.col("doc_id").isNull(), F.col("text"))), "doc_id", "text", "role")
+    marks = good.select(F.col("doc_id").cast(id_type).alias("doc_id")).where("doc_id is not null").distinct()
+    marks = marks.select(block(F.xxhash64("doc_id"), F.lit(None).cast("string")), "doc_id")
+
+    def bucket_of(keys: np.ndarray) -> np.ndarray:
+        # hashes of n-grams have the top bit set; edges and the total go to the first bucket
+        spread = np.maximum(keys, np.uint64(1 << 63)) << np.uint64(1)
+        return ((spread >> np.uint64(32)) * np.uint64(blocks) >> np.uint64(32)).astype(np.int64)
+
+    def count(rows: pa.Table, good: pa.Table) -> pa.Table:
+        keys, counts = np.zeros(0, dtype=np.uint64), np.zeros((2, 0))
+        for batch, role in _marked(rows, good):
+            new, sizes, total = [keys], [counts], np.zeros((2, 1))
+            for row, grams, contexts, first in ngrams(texts_of(batch), order):
+                weight = np.stack([role[row] & _COUNTED > 0, role[row] & (_COUNTED | _TARGET) == _COUNTED | _TARGET]).astype(np.float64)
+                total += weight.sum(axis=1, keepdims=True)
+                new += [*grams, *(c[first] for c in contexts)]
+                sizes += [*[weight] * len(grams), *[weight[:, first]] * len(contexts)]
+            keys, counts = _sum_by_key(np.concatenate([*new, [_TOTAL]]), np.concatenate([*sizes, total], axis=1))
+        out = {"bucket": [], "block": [], "data": []}
+        buckets = bucket_of(keys)  # in order, as the keys are
+        for b in np.unique(buckets).tolist():
+            own = slice(*np.searchsorted(buckets, [b, b + 1]))
+            out["bucket"].append(b)
+            out["block"].append(rows.column("block")[0].as_py())
+            out["data"].append(_pack(keys[own], counts[:, own]))
+        return pa.table(out, schema=pa.schema([("bucket", pa.int32()), ("block", pa.int32()), ("data", pa.binary())]))
+
+    def add_up(data: pa.Table) -> pa.Table:
+        parts = [_unpack(x) for x in data.column("data").to_pylist()]
+        _, at = np.unique(np.concatenate([keys for keys, _ in parts]), return_inverse=True)
+        sums = np.stack([np.bincount(at, x).astype(np.int64)[at] for x in np.concatenate([counts for _, counts in parts], axis=1)])
+        ends = np.cumsum([len(keys) for keys, _ in parts])[:-1]
+        packed = [zlib.compress(b"".join(_planes(x).tobytes() for x in own), 1) for own in np.split(sums, ends, axis=1)]
+        return pa.table({"block": data.column("block"), "bucket": data.column("bucket"), "data": pa.array(packed, pa.binary())})
+
+    def score(rows: pa.Table, sums: pa.Table) -> pa.Table:
+        batches = list(slices(iter(rows.to_batches())))
+        kept = [[(row, len(grams[0]), first, grams) for row, grams, _, first in ngrams(texts_of(batch), order)] for batch in batches]
+        # edges count as the contexts before first tokens
+        fixed = [_TOTAL, *(_EDGES[: order - 1] if any(kept) else [])]
+        keys, at = np.unique(np.concatenate([fixed, *(x for parts in kept for *_, grams in parts for x in grams)]), return_inverse=True)
+        kept = [[(row, n, first) for row, n, first, _ in parts] for parts in kept]
+        back = sorted(zip(sums.column("bucket").to_pylist(), sums.column("data").to_pylist(), strict=True))
+        counts = [np.concatenate(x) for x in zip(*([_whole(half) for half in np.split(np.frombuffer(zlib.decompress(x), dtype=np.uint8), 2)] for _, x in back), strict=True)]
+        if len(counts[0]) != len(keys):
+            raise ValueError("a block was read again with other rows")
+        if not counts[1][0]:  # no target: both models are the background's
+            counts[1] = counts[0]
+        out, done, last = [], len(fixed), []
+        for batch, parts in zip(batches, kept, strict=True):
+            sums_ = np.zeros((3, batch.num_rows))
+            for row, n, first in parts:
+                found = at[done : done + order * n].reshape(order, n)
+                done += order * n
+                below = []
+                for k in range(order - 1):
+                    below.append(np.append(last[k] if len(last) else 0, found[k][:-1]))
+                    below[-1][first] = at[k + 1]
+                last = found[:, -1]
+                sums_[0] += np.bincount(row, minlength=batch.num_rows)
+                for model in (0, 1):
+                    c = counts[model]
+                    p = (c[found[0]] + 1) / (c[0] + n_words + 1)
+                    for gram, context in zip(found[1:], below, strict=True):
+                        p = (c[gram] + LEAN * p) / (c[context] + LEAN)
+                    sums_[1 + model] += np.bincount(row, -np.log2(p), batch.num_rows)
+            tokens = np.maximum(sums_[0], 1)
+            background, target = sums_[1] / tokens, sums_[2] / tokens
+            columns = [batch.column("doc_id"), *map(pa.array, (sums_[0].astype(np.int64), target, background, target - background))]
+            scored = pa.array(batch.column("role").to_numpy() & _SCORED > 0)
+            out.append(pa.record_batch(columns, names=["doc_id", "n_tokens", "target_loss", "background_loss", "score"]).filter(scored))
+        return pa.Table.from_batches(out) if out else pa.table({"doc_id": rows.column("doc_id"), **{n: pa.array([], t) for n, t in (("n_tokens", pa.int64()), ("target_loss", pa.float64()), ("background_loss", pa.float64()), ("score", pa.float64()))}})
+
+    counted = dealt.groupBy("block").cogroup(marks.groupBy("block")).applyInArrow(count, "bucket int, block int, data binary")
+    summed = counted.groupBy("bucket").applyInArrow(add_up, "block int, bucket int, data binary")
+    return dealt.groupBy("block").cogroup(summed.groupBy("block")).applyInArrow(score, f"doc_id {id_type.simpleString()}, n_tokens long, target_loss double, background_loss double, score double")
+
+
+def score_documents(docs: DataFrame, corpus: DataFrame, *, order: int = ORDER, block_size: int = BLOCK) -> DataFrame:
+    """doc_id, n_tokens, target_loss, background_loss (bits a token) and their difference ``score``.
 
     Scores ``docs`` (doc_id, text) by models of ``corpus`` (text, target): the
     background is all its rows, the target its marked rows.  Null and empty texts
-    have no characters and score 0.  Without a target both models are the
+    have no tokens and score 0.  Without a target both models are the
     background's.
     """
-    vocabulary = Vocabulary.most_frequent(character_counts(corpus), vocabulary_size)
-    n = vocabulary.size
-    counts = np.zeros((2, n**3))
-    rows = ngram_counts(corpus, vocabulary).toArrow()  # at most n**3 rows
-    if rows.num_rows:
-        counts[:, rows.column("cell").to_numpy()] = rows.column("background").to_numpy(), rows.column("target").to_numpy()
-    background = losses(counts[0], n)
-    target = losses(counts[1], n) if counts[1].any() else background
-    codes = vocabulary.codes
-    shared = docs.sparkSession.sparkContext.broadcast((codes, background, target))
-
-    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        codes, background, target = shared.value
-        for batch in slices(batches):
-            sums = np.zeros((3, batch.num_rows))
-            for rows, starts, cells in _pieces(batch, codes):
-                sizes = np.diff(np.append(starts, len(cells)))
-                for k, x in enumerate((sizes, np.add.reduceat(target[cells].astype(np.float64), starts), np.add.reduceat(background[cells].astype(np.float64), starts))):
-                    np.add.at(sums[k], rows, x)
-            count = np.maximum(sums[0], 1)
-            columns = [pa.array(sums[0].astype(np.int64)), *(pa.array(x / count) for x in (sums[1], sums[2], sums[1] - sums[2]))]
-            yield pa.record_batch([batch.column(0), *columns], names=["doc_id", "n_tokens", "target_loss", "background_loss", "score"])
-
-    return docs.select("doc_id", "text").mapInArrow(work, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, n_tokens long, target_loss double, background_loss double, score double")
+    role = F.lit(_COUNTED) + F.when(F.col("target"), F.lit(_TARGET)).otherwise(F.lit(0))
+    counted = corpus.select(F.lit(None).cast(docs.schema["doc_id"].dataType).alias("doc_id"), "text", role.alias("role"))
+    rows = docs.select("doc_id", "text", F.lit(_SCORED).alias("role")).unionByName(counted)
+    return _score(rows, docs.select("doc_id").limit(0), order, block_size)
 
 
-def mark_target(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """doc_id, text, target: the target is the documents that any label calls good (quality 1).
+def score_labelled(docs: DataFrame, labels: DataFrame, *, order: int = ORDER, block_size: int = BLOCK) -> DataFrame:
+    """``score_documents`` of ``docs`` by themselves: the target is the documents that any label calls good (quality 1).
 
-    Labels grow with the corpus, so both sides are dealt by id at every size.
+    Labels grow with the corpus, so they are dealt to the blocks of their ids.
     """
-    good = labels.where("quality = 1 and doc_id is not null").select("doc_id").distinct().withColumn("target", F.lit(True))
-    return docs.select("doc_id", "text").join(good.hint("merge"), "doc_id", "left").select("doc_id", "text", F.coalesce("target", F.lit(False)).alias("target"))
+    rows = docs.select("doc_id", "text", F.lit(_COUNTED | _SCORED).alias("role"))
+    return _score(rows, labels.where("quality = 1").select("doc_id"), order, block_size)

@@ -35,7 +35,7 @@ def op5_adaptive_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op6_cross_entropy_difference(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    return lm_score.score_documents(docs, lm_score.mark_target(docs, table(spark, sf_dir, "labels")))
+    return lm_score.score_labelled(docs, table(spark, sf_dir, "labels"))
 
 
 def op7_best_fit_pack(spark: SparkSession, sf_dir: str) -> DataFrame:

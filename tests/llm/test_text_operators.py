@@ -447,3 +447,49 @@ def test_preference_pairs(spark):
     assert out[2]["n_prompt_turns"] == 1 and out[2]["chosen"] == out[2]["rejected"] == ""
     assert out[3]["rejected"] == "" and out[4]["chosen"] == "" and out[3]["n_prompt_turns"] == 0
     assert chat.format_preferences(chosen.limit(0), rejected.limit(0)).isEmpty()
+
+
+CYRILLIC = [chr(c) for c in range(0x0430, 0x0450)]
+
+
+def test_a_second_script_is_told_apart(spark):
+    """Documents of rare scripts in a mostly Latin corpus score by their words."""
+    random = np.random.default_rng(4)
+    latin = "".join(chr(c) for c in range(33, 127))  # the 94 most frequent code points
+    lexicon = ["".join(random.choice(CYRILLIC, 5)) for _ in range(60)]
+    text = lambda words: " ".join(random.choice(words, 40))
+    rows = [(i, " ".join(random.permutation(list(latin * 20))), False) for i in range(10)]
+    rows += [(100 + i, text(lexicon[:30]), True) for i in range(10)] + [(200 + i, text(lexicon[30:]), False) for i in range(10)]
+    rows += [(300 + i, "".join(random.choice(list("天地玄黄宇宙洪荒"), 30)), True) for i in range(5)] + [(400 + i, "".join(random.choice(list("日月盈昃辰宿列张"), 30)), False) for i in range(5)]
+    corpus = spark.createDataFrame(rows, "doc_id long, text string, target boolean")
+    out = {r["doc_id"]: r["score"] for r in lm_score.score_documents(corpus, corpus).collect()}
+    assert max(out[100 + i] for i in range(10)) < min(out[200 + i] for i in range(10)) - 1
+    assert max(out[300 + i] for i in range(5)) < min(out[400 + i] for i in range(5)) - 1
+
+
+def test_word_models_equal_brute_force_in_blocks_and_pieces(spark, monkeypatch):
+    texts = [prose(30, i, 20) for i in range(12)] + ["a " + "b" * 700 + " c", None, "", "!?", prose(300, 5, 20)]
+    docs = spark.createDataFrame([(i if i else None, t) for i, t in enumerate(texts)], "doc_id long, text string")
+    labels = spark.createDataFrame([(3, 1), (3, 1), (4, 0), (12, 1), (99, 1), (None, 1)], "doc_id long, quality int")
+    monkeypatch.setattr(lm_score, "PIECE", 64)
+    split = [["^", "^", *re.findall(r"\w+|[^\w\s]", t or "")] for t in texts]
+    vocabulary = len({w for s in split for w in s[2:]})
+    counts = [Counter(), Counter()]
+    for i, s in enumerate(split):
+        for model in (0, 1)[: 2 if i in (3, 12) else 1]:
+            counts[model].update([g for k in range(2, len(s)) for g in ((s[k],), (s[k - 1], s[k]), tuple(s[k - 2 : k + 1]))])
+            counts[model].update([("^",), ("^", "^")] if len(s) > 2 else [])
+            counts[model]["all"] += len(s) - 2
+    out = {r["doc_id"]: r for r in lm_score.score_labelled(docs, labels, block_size=200).collect()}
+    assert len(out) == len(texts)
+    for i, s in enumerate(split):
+        want = [0.0, 0.0]
+        for m, c in enumerate(counts):
+            for k in range(2, len(s)):
+                p = (c[(s[k],)] + 1) / (c["all"] + vocabulary + 1)
+                for n in (1, 2):
+                    p = (c[tuple(s[k - n : k + 1])] + lm_score.LEAN * p) / (c[tuple(s[k - n : k])] + lm_score.LEAN)
+                want[m] -= np.log2(p) / (len(s) - 2)
+        got = out[i if i else None]
+        assert got["n_tokens"] == len(s) - 2
+        assert np.allclose([got["background_loss"], got["target_loss"], got["score"]], [*want, want[1] - want[0]])
