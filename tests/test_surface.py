@@ -2,10 +2,11 @@ import subprocess
 import sys
 from pathlib import Path
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from paretofold import sqlsurface
+from paretofold import queries, sqlsurface
 from paretofold.functions.relation import array_dominates
 from paretofold.functions.space import Scaling, Space
 from paretofold.operators import relatives
@@ -116,3 +117,17 @@ def test_overlays_are_connected(degree):
 def test_nothing_else_needs_the_training_data_operators():
     code = "import sys; sys.modules['paretofold.llm'] = None\nimport __spark_entry__ as e\nnames = e.queries()\nassert names.keys() >= e.oracle_sql().keys() and not any(n.startswith('op') for n in names), names"
     subprocess.run([sys.executable, "-c", code], cwd=ROOT, check=True, timeout=120)
+
+
+def test_dominance_is_counted_for_every_vector(spark, tmp_path):
+    random = np.random.default_rng(3)
+    points = {i: random.integers(0, 6, 3).astype(float).tolist() for i in range(60)}
+    rows = [(i, [*e, 9.0]) for i, e in points.items()] + [(60, None), (61, [0.0, None, 0.0])]
+    spark.createDataFrame(rows, "vec_id long, embedding array<float>").write.parquet(f"{tmp_path}/embeddings.parquet")
+    beats = lambda a, b: all(x <= y for x, y in zip(a, b, strict=True)) and a != b
+    want = {i: sum(beats(a, b) for b in points.values()) for i, a in points.items()} | {60: 0, 61: 0}
+    found = queries.array_dominance_embeddings(spark, str(tmp_path))
+    assert {r["vec_id"]: r["n_dominated"] for r in found.collect()} == want
+    parts = spark.createDataFrame([(i, *e) for i, e in points.items()], "vec_id long, x double, y double, z double")
+    blocks = relatives.dominance_count_by_id(parts, "vec_id", ["x", "y", "z"], block=7)
+    assert {r["vec_id"]: r["n_dominated"] for r in blocks.collect()} == {i: want[i] for i in points}
