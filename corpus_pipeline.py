@@ -22,8 +22,11 @@ def _counted(docs: DataFrame) -> DataFrame:
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents in some language; those without a letter go."""
-    named = langid.identify(docs, langid.train(langid.training_rows(docs)))
+    """Documents in some language; those without a letter go, and no others where nothing can be learned."""
+    model = langid.train(langid.training_rows(docs))
+    if model is None:
+        return langid.lettered(docs)
+    named = langid.identify(docs, model)
     return named.where(F.col("lang_pred") != langid.UNDETERMINED).select(*docs.columns)
 
 

@@ -279,6 +279,16 @@ def identify(docs: DataFrame, model: Model | None) -> DataFrame:
     return docs.mapInArrow(work, f"{kept}, lang_pred string, score double")
 
 
+def lettered(docs: DataFrame) -> DataFrame:
+    """The rows whose text has a letter, as ``profile`` tells it."""
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches):
+            yield batch.filter(pa.array([bool((_codes(t) != _SPACE).any()) for t in texts_of(batch)], pa.bool_()))
+
+    return docs.mapInArrow(work, docs.schema)
+
+
 def training_rows(docs: DataFrame, modulus: int = 4, remainder: int = 2) -> DataFrame:
     """The rows that may be learned from."""
     return docs.where(~held_out(F.col("doc_id"), modulus, remainder))

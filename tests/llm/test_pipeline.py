@@ -39,3 +39,10 @@ def test_each_operator_has_one_query():
     names = list(queries.queries())
     assert [int(n[2:].split("_")[0]) for n in names] == list(range(1, 11))
     assert 4 <= len(corpus_pipeline.STAGES) <= 5
+
+
+def test_unlabelled_documents_stay(spark, tmp_path):
+    rows = [(1, "clean text", None), (2, "Ünïcode", "und"), (3, "123 !!", None), (4, None, None), (5, "", "und"), (None, "слово", None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    kept = corpus_pipeline.language(spark, docs, str(tmp_path))
+    assert kept.columns == docs.columns and {r["doc_id"] for r in kept.collect()} == {1, 2, None}
