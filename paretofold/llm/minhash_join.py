@@ -118,6 +118,27 @@ def fingerprint(grams: np.ndarray) -> bytes:
     return xxhash.xxh3_128_digest(grams.tobytes())
 
 
+def _print(grams: np.ndarray, text: str | None) -> bytes | None:
+    """What makes texts the same node; without words a text can only be the same text."""
+    if len(grams):
+        return fingerprint(grams)
+    return xxhash.xxh3_128_digest("wordless " + text) if text else None
+
+
+def with_prints(docs: DataFrame, gram: int) -> DataFrame:
+    """``docs`` with the fingerprint ``__fp`` of each text, null for empty ones."""
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches):
+            column = batch.column(batch.schema.get_field_index("text"))
+            words, bounds = word_hashes(column)
+            prints = [_print(gram_set(words[a:b], gram), t.as_py()) for a, b, t in zip(bounds[:-1], bounds[1:], column, strict=True)]
+            yield batch.append_column("__fp", pa.array(prints, pa.binary()))
+
+    kept = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
+    return docs.mapInArrow(work, f"{kept}, __fp binary")
+
+
 def signatures(docs: DataFrame, *, gram: int, bands: int, rows: int) -> DataFrame:
     """doc_id, fp (null for empty texts), bands (none without words)."""
 
@@ -130,13 +151,8 @@ def signatures(docs: DataFrame, *, gram: int, bands: int, rows: int) -> DataFram
             signed: list[np.ndarray] = []
             for i, (a, b) in enumerate(zip(bounds[:-1], bounds[1:], strict=True)):
                 grams = gram_set(words[a:b], gram)
-                if len(grams):
-                    prints.append(fingerprint(grams))
-                    signed.append(signer(grams))
-                else:  # without words a text can only be the same text
-                    text = column[i].as_py()
-                    prints.append(xxhash.xxh3_128_digest("wordless " + text) if text else None)
-                    signed.append(np.zeros(0, dtype=np.int64))
+                prints.append(_print(grams, None if len(grams) else column[i].as_py()))
+                signed.append(signer(grams) if len(grams) else np.zeros(0, dtype=np.int64))
             ends = np.concatenate(([0], np.cumsum([len(s) for s in signed]))).astype(np.int32)
             values = np.concatenate(signed) if signed else np.zeros(0, np.int64)
             yield pa.record_batch([batch.column(0), pa.array(prints, pa.binary()), pa.ListArray.from_arrays(pa.array(ends), pa.array(values))], names=["doc_id", "fp", "bands"])
@@ -274,7 +290,7 @@ def connected_components(edges: DataFrame) -> DataFrame:
             return edges
 
 
-def jaccard_join(docs: DataFrame, *, threshold: float = THRESHOLD, gram: int = GRAM, recall: float = 0.999, block: int = BLOCK) -> DataFrame:
+def jaccard_join(docs: DataFrame, **options) -> DataFrame:
     """doc_id, class_id, n_links: one row a document.
 
     ``n_links`` counts the other documents whose n-gram sets have a Jaccard
@@ -283,6 +299,11 @@ def jaccard_join(docs: DataFrame, *, threshold: float = THRESHOLD, gram: int = G
     without a word link to the same text only.  A class of rows without any id
     has a null class_id.  Repeated rows are copies.  Other columns are ignored.
     """
+    return classes(docs, **options).select("doc_id", "class_id", "n_links")
+
+
+def classes(docs: DataFrame, *, threshold: float = THRESHOLD, gram: int = GRAM, recall: float = 0.999, block: int = BLOCK) -> DataFrame:
+    """``jaccard_join`` with each row's fingerprint ``fp`` and that of its class's head: the least doc_id, then the least fingerprint."""
     bands, rows = choose_bands(threshold, recall)
     signed = materialise(signatures(docs, gram=gram, bands=bands, rows=rows))
     nodes = materialise(signed.where("fp is not null").groupBy("fp", "bands").agg(F.count("*").alias("copies"), F.min("doc_id").alias("doc")))
@@ -297,16 +318,26 @@ def jaccard_join(docs: DataFrame, *, threshold: float = THRESHOLD, gram: int = G
     roots = connected_components(found.select(F.col("fp").alias("u"), F.col("label").alias("v")))
     links = found.groupBy("fp").agg(F.sum("links").alias("links"))
     placed = nodes.select("fp", "copies", "doc").join(links, "fp", "left").join(roots.select(F.col("u").alias("fp"), F.col("v").alias("root")), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
-    least = placed.groupBy("root").agg(F.min("doc").alias("class_id"))
-    known = placed.join(least, "root").select("fp", "class_id", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
-    return signed.select("doc_id", "fp").join(known, "fp", "left").select("doc_id", F.when(F.col("fp").isNull(), F.col("doc_id")).otherwise(F.col("class_id")).alias("class_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"))
-
-
-def keep_one(docs: DataFrame, **options) -> DataFrame:
-    """``docs`` with one document of each class, the one with the least doc_id; rows without an id stay."""
-    classes = jaccard_join(docs, **options).where("doc_id = class_id or doc_id is null").select("doc_id")
-    first = materialise(classes.groupBy("doc_id").agg(F.count("*").alias("n")))
-    kept = docs.join(first.hint("merge"), docs["doc_id"].eqNullSafe(first["doc_id"]), "left_semi")
-    if first.where("n > 1 and doc_id is not null").isEmpty():
-        return kept
-    return kept.where("doc_id is not null").dropDuplicates(["doc_id"]).unionByName(kept.where("doc_id is null"))
+    least = placed.groupBy("root").agg(F.min(F.when(F.col("doc").isNotNull(), F.struct("doc", "fp"))).alias("least"))
+    known = placed.join(least, "root").select("fp", F.col("least.doc").alias("class_id"), F.col("least.fp").alias("head"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
+    return signed.select("doc_id", "fp").join(known, "fp", "left").select("doc_id", "fp", "head", F.when(F.col("fp").isNull(), F.col("doc_id")).otherwise(F.col("class_id")).alias("class_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"))
+
+
+def keep_one(docs: DataFrame, *, gram: int = GRAM, **options) -> DataFrame:
+    """``docs`` with one document of each class, the one with the least doc_id; rows without an id stay.
+
+    An id may repeat with other texts: each text is judged by its own class.  An
+    id's empty texts are copies.
+    """
+    head = F.col("doc_id").isNull() | ((F.col("doc_id") == F.col("class_id")) & (F.col("fp").isNull() | (F.col("fp") == F.col("head"))))
+    judged = materialise(classes(docs, gram=gram, **options).select("doc_id", F.coalesce(head, F.lit(False)).alias("kept"), F.when(F.col("doc_id").isNotNull(), F.col("fp")).alias("fp")))
+    ids = materialise(judged.groupBy("doc_id").agg(F.count("*").alias("n"), F.max("kept").alias("kept")).where("kept"))
+    own = lambda rows, ids: rows.join(ids.hint("merge"), rows["doc_id"].eqNullSafe(ids["doc_id"]), "left_semi")
+    once = own(docs, ids.where("n = 1 or doc_id is null"))
+    repeated = ids.where("n > 1 and doc_id is not null")
+    if repeated.isEmpty():
+        return once
+    heads = judged.where("kept and doc_id is not null").select("doc_id", "fp").distinct()
+    rows = with_prints(own(docs, repeated), gram)
+    of_heads = rows.join(heads.hint("merge"), (rows["doc_id"] == heads["doc_id"]) & rows["__fp"].eqNullSafe(heads["fp"]), "left_semi")
+    return once.unionByName(of_heads.dropDuplicates(["doc_id", "__fp"]).drop("__fp"))

@@ -493,3 +493,11 @@ def test_word_models_equal_brute_force_in_blocks_and_pieces(spark, monkeypatch):
         got = out[i if i else None]
         assert got["n_tokens"] == len(s) - 2
         assert np.allclose([got["background_loss"], got["target_loss"], got["score"]], [*want, want[1] - want[0]])
+
+
+def test_keep_one_where_an_id_repeats_with_other_texts(spark):
+    near = prose(120, 71)
+    rows = [(1, near), (2, prose(120, 72)), (2, prose(120, 73)), (3, near + " tail"), (3, prose(120, 74)), (3, prose(120, 74)), (4, prose(120, 75)), (5, ""), (5, prose(120, 76)), (None, near), (None, prose(120, 77))]
+    out = minhash_join.keep_one(spark.createDataFrame(rows, "doc_id long, text string"))
+    kept = Counter((r["doc_id"], r["text"]) for r in out.collect())
+    assert kept == Counter(set(rows) - {(3, near + " tail")})
