@@ -132,13 +132,13 @@ class FMIndex:
 class Phrases:
     """The distinct windows of the test items, coded."""
 
-    def __init__(self, items: list[tuple[int, bytes]], window: int = WINDOW):
+    def __init__(self, items: list[tuple[int | None, bytes]], window: int = WINDOW):
         self.codes: dict[bytes, int] = {}
         owners: dict[tuple[int, ...], set[int]] = defaultdict(set)
         for item, text in items:
             codes = [self.codes.setdefault(w, len(self.codes) + 1) for w in words_of(text)]
             for i in range(max(1, len(codes) - window + 1) if codes else 0):
-                owners[tuple(codes[i : i + window])].add(item)
+                owners[tuple(codes[i : i + window])].update(() if item is None else (item,))
         self.owners = [sorted(x) for x in owners.values()]
         self.lengths = np.array([len(x) for x in owners], dtype=np.int64)
         self.windows = np.zeros((len(owners), window), dtype=np.int64)
@@ -190,10 +190,10 @@ def search_shard(texts: list[list[bytes]], phrases: Phrases) -> tuple[list[list[
 
 def _blocks(benchmark: DataFrame, window: int, block_bytes: int) -> list[Phrases]:
     """The items in blocks of bounded size; how many follows from their whole volume."""
-    items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("binary").alias("text")).where("item_id is not null and text is not null")
+    items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("binary").alias("text")).where("text is not null")
     volume = items.agg(F.sum(F.length("text"))).first()[0] or 0
     n = max(1, -(-volume // block_bytes))
-    dealt = [items] if n == 1 else [items.where(F.pmod(F.xxhash64("item_id"), F.lit(n)) == k) for k in range(n)]
+    dealt = [items] if n == 1 else [items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(n)) == k) for k in range(n)]
     return [Phrases([(r[0], bytes(r[1])) for r in x.collect()], window) for x in dealt]
 
 
@@ -234,7 +234,8 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, *, window: int = W
     Words are lower-cased (A-Z) runs of letters, digits and anything beyond
     ASCII.  An item's windows are ``window`` consecutive words, or all its words
     if it has fewer.  Null or wordless texts and items hit nothing; repeated
-    items each count; an empty benchmark hits nothing.
+    items each count; an empty benchmark hits nothing.  An item without an id
+    hits words but is in no list of items.
     """
 
     def scan(docs: DataFrame, phrases: Phrases) -> DataFrame:

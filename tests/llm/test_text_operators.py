@@ -501,3 +501,12 @@ def test_keep_one_where_an_id_repeats_with_other_texts(spark):
     out = minhash_join.keep_one(spark.createDataFrame(rows, "doc_id long, text string"))
     kept = Counter((r["doc_id"], r["text"]) for r in out.collect())
     assert kept == Counter(set(rows) - {(3, near + " tail")})
+
+
+def test_items_without_an_id_hit_words(spark):
+    docs = spark.createDataFrame([(1, "before a secret passage after"), (2, "short item here"), (3, "clean")], "doc_id long, text string")
+    bench = spark.createDataFrame([(None, "a secret passage"), (None, "short item here"), (7, "short item here")], "item_id long, text string")
+    for options in ({}, {"block_bytes": 10}):
+        out = {r["doc_id"]: (r["n_hit"], r["n_items"], r["contaminated"]) for r in decontam.contamination_report(decontam.find_contamination(docs, bench, **options)).collect()}
+        assert out == {1: (3, 0, True), 2: (3, 1, True), 3: (0, 0, False)}
+        assert {r["doc_id"]: r["text"].split() for r in decontam.decontaminate(docs, bench, **options).collect()} == {1: ["before", "after"], 3: ["clean"]}
