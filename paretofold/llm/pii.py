@@ -42,7 +42,7 @@ PATTERNS = {
     # beyond the base kinds' own patterns
     "email_spelt": r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9][A-Za-z0-9._%+-]{0,63}+\x20?[\[(]\x20?at\x20?[\])]\x20?[A-Za-z0-9-]{1,63}+(?:\x20?[\[(]\x20?dot\x20?[\])]\x20?[A-Za-z0-9-]{1,63}+)++",
     "phone_local": r"(?<![0-9+().\x20-])\([0-9]{3}\)\x20?[0-9]{3}-[0-9]{4}(?![0-9])|(?<![0-9+().\x20-])[0-9]{3}-[0-9]{3}-[0-9]{4}(?![0-9-])",
-    "secret": r"(?i)\b(?:token|api[_-]?key|secret|passw(?:or)?d)\x20?[=:]\x20?[\"'][^\"'\s]{8,200}+[\"']",
+    "secret": r"(?i)\b(?:token|api[_-]?key|secret|passw(?:or)?d)\x20?[=:]\x20?(?:[\"'][^\"'\s]{8,}+[\"']|[^\"'\s]{8,}+)",
 }
 KIND = {"email_spelt": "email", "phone_local": "phone"}
 #: Kinds in the order in which spans are listed.
@@ -127,7 +127,7 @@ def well_formed(kind: str, match: Column) -> Column:
     if kind == "phone":
         return F.length(digits).between(9, 15)
     if kind == "secret":
-        return match.rlike("[0-9]") & match.rlike("(?i)[\"'].*[a-z]")
+        return match.rlike("[0-9]") & match.rlike("(?i)[=:].*[a-z]")
     return F.lit(True)
 
 

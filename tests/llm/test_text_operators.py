@@ -510,3 +510,11 @@ def test_items_without_an_id_hit_words(spark):
         out = {r["doc_id"]: (r["n_hit"], r["n_items"], r["contaminated"]) for r in decontam.contamination_report(decontam.find_contamination(docs, bench, **options)).collect()}
         assert out == {1: (3, 0, True), 2: (3, 1, True), 3: (0, 0, False)}
         assert {r["doc_id"]: r["text"].split() for r in decontam.decontaminate(docs, bench, **options).collect()} == {1: ["before", "after"], 3: ["clean"]}
+
+
+def test_long_and_unquoted_secrets_are_candidates(spark):
+    long = "eyJ0" + "aB3x" * 200
+    texts = [f'token = "{long}" end', "password: hunter22x end", "token: abc", 'api_key="abcd1234efgh"', "no secret here"]
+    rows = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").select("doc_id", F.filter(pii.candidates(F.col("text")), lambda c: c["kind"] == "secret").alias("c")).collect()
+    found = {r["doc_id"]: [(texts[r["doc_id"]][c["start"] : c["end"]], c["v1"]) for c in r["c"]] for r in rows}
+    assert found == {0: [(f'token = "{long}"', 1)], 1: [("password: hunter22x", 1)], 2: [], 3: [('api_key="abcd1234efgh"', 1)], 4: []}
