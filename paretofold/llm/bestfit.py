@@ -25,7 +25,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialise, slices
+from .common import materialise, slices, tidied
 from .tokens import tokenizer_for
 
 CAPACITY = 2048
@@ -208,6 +208,7 @@ def lower_bound(counts: dict[int, int], capacity: int = CAPACITY) -> int:
 def tokenised_pieces(docs: DataFrame, *, tokenizer_path: str | None = None, capacity: int = CAPACITY) -> DataFrame:
     """One row a piece, with the number of the task that made it and its number there among its length."""
 
+    @tidied
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tokenizer, task = tokenizer_for(tokenizer_path), TaskContext.get().partitionId()
         seen = np.zeros(capacity + 1, dtype=np.int64)
@@ -222,6 +223,7 @@ def tokenised_pieces(docs: DataFrame, *, tokenizer_path: str | None = None, capa
                         column.append(x)
                     seen[length] += 1
             yield pa.record_batch([pa.array(x, type=f.type) for x, f in zip(rows, _PIECES, strict=True)], schema=_PIECES)
+        tokenizer.forget()
 
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(work, "doc_id long, piece int, start long, length long, ids_crc32 long, task int, nth long")
 
@@ -241,6 +243,7 @@ def pack_best_fit(docs: DataFrame, *, tokenizer_path: str | None = None, capacit
     counts = {r["length"]: r["n"] for r in by_task.groupBy("length").agg(F.sum("n").alias("n")).collect()}  # at most ``capacity`` rows
     places = solve(counts, capacity).place()
 
+    @tidied
     def assign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             length, nth = (batch.column(name).to_numpy() for name in ("length", "nth"))

@@ -2,15 +2,22 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import tempfile
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
+from functools import wraps
 
+import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 
 #: Bytes of text that one in-memory slice of an Arrow batch may hold.
-SLICE_BYTES = 8 << 20
+SLICE_BYTES = 4 << 20
+#: A-Z to a-z; 0-9, a-z and every byte of a longer code point stay; all else parts words.
+FOLD = bytes(b + 32 if 65 <= b <= 90 else b if 48 <= b <= 57 or 97 <= b <= 122 or b >= 128 else 32 for b in range(256))
+_FOLDED = np.frombuffer(FOLD, dtype=np.uint8)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -27,11 +34,43 @@ def materialise(df: DataFrame) -> DataFrame:
     spark = df.sparkSession
     context = spark.sparkContext
     if context.getCheckpointDir() is None:
-        folder = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoints-")
-        context.setCheckpointDir(folder)
+        context.setCheckpointDir(shared_folder(spark))
     return df.checkpoint(eager=True)
 
 
+def shared_folder(spark: SparkSession) -> str:
+    """A folder that driver and executors share: ``spark.checkpoint.dir`` or the checkpoint folder already set.
+
+    Only where all run on one machine a temporary folder will do.
+    """
+    folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if folder:
+        return folder
+    if not spark.sparkContext.master.startswith("local["):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
+    return tempfile.mkdtemp(prefix="checkpoints-")
+
+
+def tidy() -> None:
+    """Give freed memory back to the system; Python workers live on from task to task and share a machine with the JVM."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # not on every libc
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
+def tidied(work: Callable) -> Callable:
+    """A task's generator that tidies up when the task ends."""
+
+    @wraps(work)
+    def run(*args) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from work(*args)
+        finally:
+            tidy()
+
+    return run
+
+
 def slices(batches: Iterator[pa.RecordBatch], text: str = "text", most: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
     """Cut Arrow batches so that the texts of a slice stay under ``most`` bytes.
 
@@ -54,6 +93,25 @@ def slices(batches: Iterator[pa.RecordBatch], text: str = "text", most: int = SL
             yield batch.slice(start)
 
 
+def folded_words(column: pa.Array) -> tuple[list[str], np.ndarray, np.ndarray]:
+    """(distinct words, which of them stands at each place, bounds of each text) of a string column; null counts as empty.
+
+    Words are lower-cased (A-Z) runs of letters, digits and anything beyond
+    ASCII.  Folding works on the column's bytes, and no word is an object twice.
+    """
+    column = column.fill_null("").cast(pa.large_string())
+    _, offsets, data = column.buffers()
+    at = np.frombuffer(offsets, dtype=np.int64)[column.offset : column.offset + len(column) + 1]
+    raw = np.frombuffer(data, dtype=np.uint8)[at[0] : at[-1]] if data is not None else np.zeros(0, np.uint8)
+    folded = pa.LargeStringArray.from_buffers(len(column), pa.py_buffer((at - at[0]).tobytes()), pa.py_buffer(_FOLDED[raw].tobytes()))
+    split = pc.ascii_split_whitespace(folded)
+    coded = split.flatten().dictionary_encode()
+    words, which, offsets = coded.dictionary.to_pylist(), coded.indices.to_numpy(), split.offsets.to_numpy()
+    real = np.fromiter(map(bool, words), dtype=bool, count=len(words))[which]  # splitting leaves empty ends
+    bounds = np.concatenate(([0], np.cumsum(real)))[offsets - offsets[0]]
+    return words, which[real], bounds
+
+
 def texts_of(batch: pa.RecordBatch, text: str = "text") -> list[str]:
     """Whole texts; null counts as empty."""
     return [t or "" for t in batch.column(batch.schema.get_field_index(text)).to_pylist()]

@@ -9,39 +9,34 @@ positions.  All phrases search backwards together, their rows are walked to
 sampled positions, and occurrences merge into removal spans.
 
 Nothing is shuffled and nothing of the corpus is gathered.  The test phrases
-go to the tasks in blocks of bounded size; with more than one block the spans
-of a document are merged after.
+are broadcast in blocks of bounded size, as arrays of codes; with more than one
+block the spans of a document are merged after.
 """
 
 from __future__ import annotations
 
-import hashlib
-from collections import defaultdict
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_type
 
-from .common import bytes_of, slices
+from .common import FOLD, folded_words, slices, tidied, tidy
 
 WINDOW = 10
 #: Words a shard gathers before it is indexed.
-SHARD_WORDS = 1 << 20
+SHARD_WORDS = 1 << 18
 #: Bytes of phrase text that one pass over the corpus searches.
-BLOCK_BYTES = 32 << 20
+BLOCK_BYTES = 8 << 20
 #: Every so many positions of a run are sampled, and each run's first.
 SAMPLE = 8
 
-#: A-Z to a-z; 0-9, a-z and every byte of a longer code point stay; all else parts words.
-_FOLD = bytes(
-    b + 32 if 65 <= b <= 90 else b if 48 <= b <= 57 or 97 <= b <= 122 or b >= 128 else 32 for b in range(256)
-)
-
 
 def words_of(text: bytes) -> list[bytes]:
-    return text.translate(_FOLD).split()
+    return text.translate(FOLD).split()
 
 
 class WaveletMatrix:
@@ -130,98 +125,121 @@ class FMIndex:
 
 
 class Phrases:
-    """The distinct windows of the test items, coded."""
-
-    def __init__(self, items: list[tuple[int | None, bytes]], window: int = WINDOW):
-        self.codes: dict[bytes, int] = {}
-        owners: dict[tuple[int, ...], set[int]] = defaultdict(set)
-        for item, text in items:
-            codes = [self.codes.setdefault(w, len(self.codes) + 1) for w in words_of(text)]
-            for i in range(max(1, len(codes) - window + 1) if codes else 0):
-                owners[tuple(codes[i : i + window])].update(() if item is None else (item,))
-        self.owners = [sorted(x) for x in owners.values()]
-        self.lengths = np.array([len(x) for x in owners], dtype=np.int64)
-        self.windows = np.zeros((len(owners), window), dtype=np.int64)
-        for k, x in enumerate(owners):
-            self.windows[k, : len(x)] = x
+    """The distinct windows of the test items, coded.
+
+    ``texts``: the items' texts, null for none; ``names``: their ids, null for
+    items that are in no list.  The vocabulary is coded from 1 in order of its
+    words, and windows are rows of codes, padded with 0 on the right.
+    """
+
+    def __init__(self, texts: pa.Array, names: list, window: int = WINDOW):
+        words, which, bounds = folded_words(texts)
+        self.codes = {w: k for k, w in enumerate(sorted(set(words) - {""}), start=1)}
+        coded = np.append(np.array([self.codes.get(w, 0) for w in words], dtype=np.int32)[which] if words else np.zeros(0, np.int32), np.zeros(window, np.int32))
+        sizes = np.diff(bounds)
+        item = np.repeat(np.arange(len(sizes)), np.where(sizes > 0, np.maximum(sizes - window + 1, 1), 0))
+        first = np.flatnonzero(np.diff(item, prepend=-1))
+        start = bounds[item] + np.arange(len(item)) - np.repeat(first, np.diff(np.append(first, len(item))))
+        place = np.arange(window)
+        every = np.where(place < np.minimum(sizes, window)[item][:, None], coded[start[:, None] + place], 0).astype(np.int32)
+        self.windows, at = np.unique(every, axis=0, return_inverse=True) if len(every) else (every, np.zeros(0, np.int64))
+        self.lengths = (self.windows > 0).sum(axis=1)
         self.shortest = int(self.lengths.min(initial=window))
+        self.names = sorted({n for n in names if n is not None})
+        rank = {n: k for k, n in enumerate(self.names)}
+        named = np.array([rank.get(n, -1) for n in names], dtype=np.int64)[item] if len(item) else np.zeros(0, np.int64)
+        own = np.unique(np.stack((at.reshape(-1), named), axis=1)[named >= 0], axis=0).reshape(-1, 2)
+        #: items of window w: ``owner[owned[w]:owned[w + 1]]``, as places in ``names``
+        self.owner, self.owned = own[:, 1], np.searchsorted(own[:, 0], np.arange(len(self.windows) + 1))
+
+    def code(self, column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Codes of all words of a string column, 0 for foreign ones, and the bounds of each text."""
+        words, which, bounds = folded_words(column)
+        return np.fromiter((self.codes.get(w, 0) for w in words), dtype=np.int32, count=len(words))[which], bounds
+
+
+def _spread(start: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """start[k], start[k] + 1, ... of each k's size, one after the other."""
+    return np.repeat(start - np.concatenate(([0], np.cumsum(sizes)[:-1])), sizes) + np.arange(sizes.sum())
 
 
-def search_shard(texts: list[list[bytes]], phrases: Phrases) -> tuple[list[list[tuple[int, int]]], list[list[int]]]:
-    """For each document of a shard: merged [start, end) spans of hit words, and the items found."""
-    get, sizes = phrases.codes.get, np.array([len(x) for x in texts], dtype=np.int64)
+def search_shard(words: np.ndarray, sizes: np.ndarray, phrases: Phrases) -> tuple[np.ndarray, np.ndarray]:
+    """Of documents whose words' codes stand one after the other: rows (document, start, end) of merged
+    spans of hit words, and rows (document, item) with items as places in the phrases' names."""
+    nothing = np.zeros((0, 3), np.int64), np.zeros((0, 2), np.int64)
     bounds = np.concatenate(([0], np.cumsum(sizes + 1)))  # a foreign place after each document
     codes = np.zeros(bounds[-1], dtype=np.int64)
-    for at, x in zip(bounds.tolist(), texts, strict=False):
-        codes[at : at + len(x)] = [get(w, 0) for w in x]
+    codes[_spread(bounds[:-1], sizes)] = words
     edge = np.flatnonzero(np.diff((codes > 0).astype(np.int8), prepend=0, append=0))
     a, b = edge[::2], edge[1::2]
     fit = b - a >= phrases.shortest
     a, b = a[fit], b[fit]
-    spans: list[list[tuple[int, int]]] = [[] for _ in texts]
-    items: list[list[int]] = [[] for _ in texts]
-    if not len(a) or not len(phrases.owners):
-        return spans, items
-    keep = np.repeat(a - np.concatenate(([0], np.cumsum(b - a)[:-1])), b - a) + np.arange((b - a).sum())
+    if not len(a) or not len(phrases.windows):
+        return nothing
+    keep = _spread(a, b - a)
     index = FMIndex(codes[keep], np.concatenate(([0], np.cumsum(b - a))), len(phrases.codes))
     low, high = index.search(phrases.windows, phrases.lengths)
     found = np.flatnonzero(high > low)
     if not len(found):
-        return spans, items
+        return nothing
     times = (high - low)[found]
     which = np.repeat(found, times)
-    rows = np.repeat(low[found] - np.concatenate(([0], np.cumsum(times)[:-1])), times) + np.arange(times.sum())
-    start = keep[index.locate(rows)]
+    start = keep[index.locate(_spread(low[found], times))]
     cover = np.zeros(len(codes) + 1, dtype=np.int32)
     np.add.at(cover, start, 1)
     np.add.at(cover, start + phrases.lengths[which], -1)
     edge = np.flatnonzero(np.diff((np.cumsum(cover[:-1]) > 0).astype(np.int8), prepend=0, append=0))
     doc = np.searchsorted(bounds, edge[::2], side="right") - 1
-    for d, x, y in zip(doc.tolist(), (edge[::2] - bounds[doc]).tolist(), (edge[1::2] - bounds[doc]).tolist(), strict=True):
-        spans[d].append((x, y))
-    doc = np.searchsorted(bounds, start, side="right") - 1
-    got: dict[int, set[int]] = defaultdict(set)
-    for d, w in np.unique(np.stack((doc, which)), axis=1).T.tolist():
-        got[d].update(phrases.owners[w])
-    for d, x in got.items():
-        items[d] = sorted(x)
-    return spans, items
-
-
-def _blocks(benchmark: DataFrame, window: int, block_bytes: int) -> list[Phrases]:
-    """The items in blocks of bounded size; how many follows from their whole volume."""
-    items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("binary").alias("text")).where("text is not null")
-    volume = items.agg(F.sum(F.length("text"))).first()[0] or 0
+    spans = np.stack((doc, edge[::2] - bounds[doc], edge[1::2] - bounds[doc]), axis=1)
+    hits = np.unique(np.stack((np.searchsorted(bounds, start, side="right") - 1, which), axis=1), axis=0)
+    n = np.diff(phrases.owned)[hits[:, 1]]
+    items = np.stack((np.repeat(hits[:, 0], n), phrases.owner[_spread(phrases.owned[hits[:, 1]], n)]), axis=1)
+    return spans, np.unique(items, axis=0)
+
+
+def _blocks(benchmark: DataFrame, window: int, block_bytes: int) -> list[Broadcast]:
+    """The items in broadcast blocks of bounded size; how many follows from their whole volume."""
+    items = benchmark.select("item_id", "text").where("text is not null")
+    volume = items.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     n = max(1, -(-volume // block_bytes))
     dealt = [items] if n == 1 else [items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(n)) == k) for k in range(n)]
-    return [Phrases([(r[0], bytes(r[1])) for r in x.collect()], window) for x in dealt]
+    out = []
+    for part in dealt:
+        rows = part.toArrow().combine_chunks()
+        names, texts = (rows.column(c).combine_chunks() if rows.num_rows else pa.array([], pa.string()) for c in ("item_id", "text"))
+        out.append(benchmark.sparkSession.sparkContext.broadcast(Phrases(texts, names.to_pylist(), window)))  # of ``block_bytes`` of text
+    tidy()
+    return out
 
 
-_RESULT = "n_words:bigint,spans:array<struct<start:int,end:int>>,items:array<bigint>"
-_SPANS = pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32())]))
+def _lists(rows: np.ndarray, n: int) -> np.ndarray:
+    """Bounds of each document's rows."""
+    return np.searchsorted(rows[:, 0], np.arange(n + 1)).astype(np.int32)
 
 
-def searched(batches: Iterator[pa.RecordBatch], phrases: Phrases, shard_words: int) -> Iterator[tuple[pa.RecordBatch, list[int], list, list]]:
-    """Batches with their texts' words counted, hit spans and items, indexed shard by shard."""
+def searched(batches: Iterator[pa.RecordBatch], phrases: Phrases, shard_words: int) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray, np.ndarray]]:
+    """Batches with their texts' words counted, and the rows of ``search_shard``, indexed shard by shard."""
     held: list[pa.RecordBatch] = []
-    texts: list[list[bytes]] = []
+    coded: list[tuple[np.ndarray, np.ndarray]] = []
     size = 0
 
-    def flush() -> Iterator[tuple[pa.RecordBatch, list[int], list, list]]:
-        spans, items = search_shard(texts, phrases)
+    def flush() -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray, np.ndarray]]:
+        sizes = np.concatenate([np.diff(bounds) for _, bounds in coded])
+        spans, items = search_shard(np.concatenate([words for words, _ in coded]), sizes, phrases)
         at = 0
         for batch in held:
             to = at + batch.num_rows
-            yield batch, [len(x) for x in texts[at:to]], spans[at:to], items[at:to]
+            own = [x[slice(*np.searchsorted(x[:, 0], [at, to]))] - np.eye(1, x.shape[1], dtype=np.int64) * at for x in (spans, items)]
+            yield batch, sizes[at:to], *own
             at = to
 
     for batch in slices(batches):
         held.append(batch)
-        texts += map(words_of, bytes_of(batch))
-        size += sum(map(len, texts[-batch.num_rows :]))
+        coded.append(phrases.code(batch.column(batch.schema.get_field_index("text"))))
+        size += len(coded[-1][0])
         if size >= shard_words:
             yield from flush()
-            held, texts, size = [], [], 0
+            held, coded, size = [], [], 0
     if held:
         yield from flush()
 
@@ -235,17 +253,25 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, *, window: int = W
     ASCII.  An item's windows are ``window`` consecutive words, or all its words
     if it has fewer.  Null or wordless texts and items hit nothing; repeated
     items each count; an empty benchmark hits nothing.  An item without an id
-    hits words but is in no list of items.
+    hits words but is in no list of items; ids may be of any type that sorts.
     """
 
-    def scan(docs: DataFrame, phrases: Phrases) -> DataFrame:
+    id_type = benchmark.schema["item_id"].dataType
+    arrow_id = to_arrow_type(id_type)
+
+    def scan(docs: DataFrame, shared: Broadcast) -> DataFrame:
+        @tidied
         def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            phrases = shared.value
+            names = pa.array(phrases.names, type=arrow_id)
             for batch, sizes, spans, items in searched(batches, phrases, shard_words):
-                columns = [pa.array(sizes, type=pa.int64()), pa.array([[{"start": x, "end": y} for x, y in s] for s in spans], type=_SPANS), pa.array(items, type=pa.list_(pa.int64()))]
+                n = batch.num_rows
+                pairs = pa.StructArray.from_arrays([pa.array(spans[:, k].astype(np.int32)) for k in (1, 2)], names=["start", "end"])
+                columns = [pa.array(sizes, type=pa.int64()), pa.ListArray.from_arrays(pa.array(_lists(spans, n)), pairs), pa.ListArray.from_arrays(pa.array(_lists(items, n)), names.take(pa.array(items[:, 1])))]
                 yield batch.append_column(into, pa.StructArray.from_arrays(columns, names=["n_words", "spans", "items"]))
 
         kept = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
-        return docs.mapInArrow(work, f"{kept}, `{into}` struct<{_RESULT}>")
+        return docs.mapInArrow(work, f"{kept}, `{into}` struct<n_words:bigint,spans:array<struct<start:int,end:int>>,items:array<{id_type.simpleString()}>>")
 
     blocks = _blocks(benchmark, window, block_bytes)
     docs = docs.drop(into)
@@ -281,9 +307,9 @@ def contamination_report(found: DataFrame) -> DataFrame:
     )
 
 
-def remove_spans(text: bytes, spans: list[tuple[int, int]]) -> bytes:
+def remove_spans(text: bytes, spans: np.ndarray) -> bytes:
     """The text without the words of the spans and what stands between them."""
-    folded, at, starts, ends = text.translate(_FOLD), 0, [], []
+    folded, at, starts, ends = text.translate(FOLD), 0, [], []
     for word in folded.split():
         at = folded.index(word, at)
         starts.append(at)
@@ -296,17 +322,17 @@ def remove_spans(text: bytes, spans: list[tuple[int, int]]) -> bytes:
     return b"".join([*out, text[done:]])
 
 
-def _cut(batch: pa.RecordBatch, spans: list) -> pa.RecordBatch:
-    """The batch with its texts cut at the spans, without texts that are left wordless by it."""
-    column = batch.schema.get_field_index("text")
-    if not any(spans):
+def _cut(batch: pa.RecordBatch, spans: np.ndarray) -> pa.RecordBatch:
+    """The batch with its texts cut at the spans (row, start, end), without texts that are left wordless by it."""
+    if not len(spans):
         return batch
-    texts = batch.column(column).cast(pa.binary()).to_pylist()
-    for i, s in enumerate(spans):
-        if s:
-            texts[i] = remove_spans(texts[i], s)
-    keep = pa.array([not s or bool(words_of(t)) for t, s in zip(texts, spans, strict=True)])
-    return batch.set_column(column, "text", pa.array(texts, type=pa.binary()).cast(pa.string())).filter(keep)
+    column = batch.schema.get_field_index("text")
+    texts, keep = batch.column(column).cast(pa.binary()).to_pylist(), np.ones(batch.num_rows, dtype=bool)
+    at = _lists(spans, batch.num_rows)
+    for i in np.unique(spans[:, 0]).tolist():
+        texts[i] = remove_spans(texts[i], spans[at[i] : at[i + 1], 1:].tolist())
+        keep[i] = bool(words_of(texts[i]))
+    return batch.set_column(column, "text", pa.array(texts, type=pa.binary()).cast(pa.string())).filter(pa.array(keep))
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, *, window: int = WINDOW, shard_words: int = SHARD_WORDS, block_bytes: int = BLOCK_BYTES) -> DataFrame:
@@ -316,10 +342,11 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, *, window: int = WINDOW
     """
     blocks = _blocks(benchmark, window, block_bytes)
     if len(blocks) == 1:
-        phrases = blocks[0]
+        shared = blocks[0]
 
+        @tidied
         def once(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for batch, _, spans, _ in searched(batches, phrases, shard_words):
+            for batch, _, spans, _ in searched(batches, shared.value, shard_words):
                 yield _cut(batch, spans)
 
         return docs.mapInArrow(once, docs.schema)
@@ -327,9 +354,10 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, *, window: int = WINDOW
     names = docs.columns
     found = find_contamination(docs, benchmark, window=window, shard_words=shard_words, block_bytes=block_bytes, into="__found")
 
+    @tidied
     def after(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            spans = [[(x["start"], x["end"]) for x in s] for s in batch.column(batch.num_columns - 1).to_pylist()]
-            yield _cut(batch.select(names), spans)
+            spans = [(i, x["start"], x["end"]) for i, s in enumerate(batch.column(batch.num_columns - 1).to_pylist()) for x in s]
+            yield _cut(batch.select(names), np.array(spans, dtype=np.int64).reshape(-1, 3))
 
     return found.select(*[F.col(f"`{c}`") for c in names], F.col("__found.spans").alias("__found")).mapInArrow(after, docs.schema)

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import held_out, slices, texts_of
+from .common import held_out, slices, texts_of, tidied, tidy
 
 #: Language codes of the families that share close relatives.
 FAMILIES = {
@@ -216,6 +216,7 @@ def training_profiles(labelled: DataFrame, *, sample_rows: int = SAMPLE_ROWS, bi
     for language, n in counts.items():
         keep = keep | ((F.col("lang") == language) & (draw < sample_rows / n))
 
+    @tidied
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
             languages, vectors = [], []
@@ -259,6 +260,8 @@ def train(labelled: DataFrame, *, sample_rows: int = SAMPLE_ROWS, bits: int = BI
     for k, m in enumerate(machines):
         table[:-1, k] = m.weights
     table[:-1, -1] = 1
+    del x
+    tidy()  # the driver's Python shares its memory with the JVM
     return Model(bits, float(np.sqrt(1.0 * (1 << bits))), families, groups, columns, table, np.array([m.bias for m in machines]), np.array([m.slope for m in machines]))
 
 
@@ -270,6 +273,7 @@ def identify(docs: DataFrame, model: Model | None) -> DataFrame:
     """
     docs = docs.drop("lang_pred", "score")
 
+    @tidied
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
             found = model.score(texts_of(batch)) if model else [(UNDETERMINED, 0.0)] * batch.num_rows
@@ -282,6 +286,7 @@ def identify(docs: DataFrame, model: Model | None) -> DataFrame:
 def lettered(docs: DataFrame) -> DataFrame:
     """The rows whose text has a letter, as ``profile`` tells it."""
 
+    @tidied
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
             yield batch.filter(pa.array([bool((_codes(t) != _SPACE).any()) for t in texts_of(batch)], pa.bool_()))

@@ -22,12 +22,11 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, slices
+from .common import folded_words, materialise, slices, tidied
 
 GRAM = 5
 THRESHOLD = 0.8
@@ -35,7 +34,6 @@ THRESHOLD = 0.8
 BLOCK = 128
 #: n-grams hashed at once for one text, and matrix cells compared at once.
 PIECE = 1 << 14
-_FOLD = np.array([b + 32 if 65 <= b <= 90 else b if 48 <= b <= 57 or 97 <= b <= 122 or b >= 128 else 32 for b in range(256)], dtype=np.uint8)
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 _ONWARD = np.uint64(0xD6E8FEB86659FD93)
 
@@ -54,26 +52,9 @@ def choose_bands(threshold: float = THRESHOLD, recall: float = 0.999, most_hashe
 
 
 def word_hashes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    """Hashes of all words of a string column, and the bounds of each text; null counts as empty.
-
-    Words are lower-cased (A-Z) runs of letters, digits and anything beyond ASCII.
-    Folding works on the column's bytes, and a word is hashed once a batch.
-    """
-    column = column.fill_null("").cast(pa.large_string())
-    _, offsets, data = column.buffers()
-    first = column.offset
-    at = np.frombuffer(offsets, dtype=np.int64)[first : first + len(column) + 1]
-    raw = np.frombuffer(data, dtype=np.uint8)[at[0] : at[-1]] if data is not None else np.zeros(0, np.uint8)
-    folded = pa.LargeStringArray.from_buffers(len(column), pa.py_buffer((at - at[0]).tobytes()), pa.py_buffer(_FOLD[raw].tobytes()))
-    split = pc.ascii_split_whitespace(folded)
-    coded = split.flatten().dictionary_encode()
-    hashes = np.fromiter((xxhash.xxh64_intdigest(w) if w else 0 for w in coded.dictionary.to_pylist()), dtype=np.uint64, count=len(coded.dictionary))
-    which = coded.indices.to_numpy()
-    solid = hashes[which]
-    real = solid != 0
-    offsets = split.offsets.to_numpy()
-    bounds = np.concatenate(([0], np.cumsum(real)))[offsets - offsets[0]]
-    return solid[real], bounds
+    """Hashes of all words of a string column, and the bounds of each text; a word is hashed once a batch."""
+    words, which, bounds = folded_words(column)
+    return np.fromiter(map(xxhash.xxh64_intdigest, words), dtype=np.uint64, count=len(words))[which], bounds
 
 
 def _mixed(x: np.ndarray) -> np.ndarray:
@@ -128,6 +109,7 @@ def _print(grams: np.ndarray, text: str | None) -> bytes | None:
 def with_prints(docs: DataFrame, gram: int) -> DataFrame:
     """``docs`` with the fingerprint ``__fp`` of each text, null for empty ones."""
 
+    @tidied
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
             column = batch.column(batch.schema.get_field_index("text"))
@@ -142,6 +124,7 @@ def with_prints(docs: DataFrame, gram: int) -> DataFrame:
 def signatures(docs: DataFrame, *, gram: int, bands: int, rows: int) -> DataFrame:
     """doc_id, fp (null for empty texts), bands (none without words)."""
 
+    @tidied
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         signer = Signer(bands, rows)
         for batch in slices(batches):
@@ -170,6 +153,7 @@ def leaders(nodes: DataFrame) -> DataFrame:
 def gram_sets(docs: DataFrame, wanted: DataFrame, gram: int) -> DataFrame:
     """fp, grams of the wanted nodes (doc, fp), read again from a document of each."""
 
+    @tidied
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
             words, bounds = word_hashes(batch.column("text"))

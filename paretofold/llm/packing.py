@@ -17,7 +17,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import slices
+from .common import slices, tidied
 from .tokens import tokenizer_for
 
 CAPACITY = 2048
@@ -93,6 +93,7 @@ def pack_binary(docs: DataFrame, *, tokenizer_path: str | None = None, capacity:
     Sequences aren't padded; ``write_matrix`` pads.  No rows in, no rows out.
     """
 
+    @tidied
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tokenizer, first = tokenizer_for(tokenizer_path), TaskContext.get().partitionId() << 40
         load: list[tuple[int | None, int, int, np.ndarray]] = []
@@ -120,6 +121,7 @@ def pack_binary(docs: DataFrame, *, tokenizer_path: str | None = None, capacity:
                     if tokens >= load_tokens:
                         yield flush()
                         load, tokens = [], 0
+        tokenizer.forget()
         if load:
             yield flush()
 

@@ -275,7 +275,7 @@ def listed(spans: Column) -> Column:
 
 
 def detect_personal_data(docs: DataFrame) -> DataFrame:
-    """doc_id, counts of base spans by kind, base_sha256, spans.
+    """doc_id, counts of base spans by kind, base_sha256, spans, and how many spans there are in all.
 
     Offsets are code points, ends exclusive.  Null and empty texts have no spans;
     repeated rows are found each; without any candidate nothing is learned and
@@ -285,12 +285,15 @@ def detect_personal_data(docs: DataFrame) -> DataFrame:
     base, spans = accepted(learn(found))
     out = found.select("doc_id", base.alias("base"), spans.alias("all"))
     count = lambda kind: F.size(F.filter("base", lambda s: s["kind"] == kind)).cast("long").alias(f"n_{kind}")
-    return out.select("doc_id", *[count(k) for k in BASE], F.sha2(listed(F.col("base")), 256).alias("base_sha256"), listed(F.col("all")).alias("spans"))
+    return out.select("doc_id", *[count(k) for k in BASE], F.sha2(listed(F.col("base")), 256).alias("base_sha256"), listed(F.col("all")).alias("spans"), F.size("all").cast("long").alias("n_spans"))
 
 
 def redact(docs: DataFrame) -> DataFrame:
-    """``docs`` with each span replaced by its kind in angle brackets; overlapping spans become one."""
-    named = docs.withColumn("__candidates", candidates(F.coalesce("text", F.lit(""))))
+    """``docs`` with each span replaced by its kind in angle brackets; overlapping spans become one.
+
+    Rows are checkpointed with their candidates, so that patterns are tried once.
+    """
+    named = materialise(docs.withColumn("__candidates", candidates(F.coalesce("text", F.lit("")))))
     _, spans = accepted(learn(named.select(F.col("__candidates").alias("candidates"))), "__candidates")
     one = "struct<start:int,end:int,kind:string>"
     by_start = F.array_sort(F.transform(F.col("__spans"), lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), s["kind"].alias("kind"))))

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import held_out, materialise, slices, texts_of
+from .common import held_out, materialise, slices, texts_of, tidied
 
 STATISTICS = ("log_chars", "log_words", "word_length", "upper", "symbols", "marks", "digits", "other_ascii", "beyond_ascii", "distinct_words", "same_as_last", "top_word", "line_repeats", "log_line_length")
 FEATURES = 192
@@ -72,6 +72,7 @@ def statistics(text: str) -> list[float]:
 def document_statistics(docs: DataFrame) -> DataFrame:
     """doc_id and ``stats``, an array as long as ``STATISTICS``; null text: empty."""
 
+    @tidied
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
             yield pa.record_batch([batch.column(0), pa.array([statistics(t) for t in texts_of(batch)], pa.list_(pa.float64()))], names=["doc_id", "stats"])
@@ -108,6 +109,7 @@ def normal_equations(rows: DataFrame, fourier: Fourier) -> tuple[np.ndarray, np.
     """Z'Z and Z'y of (stats, quality) rows: a sum per task, merged in rounds of fan-in ``FAN_IN``."""
     width = len(fourier.phase) + 1
 
+    @tidied
     def partial(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         gram, n = np.zeros((width, width + 1)), 0
         for batch in batches:
@@ -184,6 +186,7 @@ def fit(labelled: DataFrame, *, features: int = FEATURES, ridge: float = RIDGE)
     penalty[-1, -1] = 0
     weights = np.linalg.lstsq(gram + penalty, right, rcond=None)[0]
 
+    @tidied
     def raw_bins(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             if batch.num_rows:
@@ -203,6 +206,7 @@ def fit(labelled: DataFrame, *, features: int = FEATURES, ridge: float = RIDGE)
 def score(stats: DataFrame, scorer: Scorer | None) -> DataFrame:
     """doc_id, score (0 to 1), predicted (1 from 0.5); 0.5 and 1 where nothing could be learned."""
 
+    @tidied
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             s = scorer(_stack(batch.column(1))) if scorer and batch.num_rows else np.full(batch.num_rows, 0.5)

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import bytes_of, materialise, slices
+from .common import bytes_of, materialise, slices, tidied
 
 SIGNIFICANT = 6
 RUN = 5
@@ -92,6 +92,7 @@ def document_counts(docs: DataFrame) -> DataFrame:
     """
     kept = [c for c in docs.columns if c not in ("text", *COUNTS)]
 
+    @tidied
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
             texts = bytes_of(batch)

@@ -62,9 +62,9 @@ class _Memo(dict):
 
 
 class ChunkTokenizer:
-    """``batch(texts)`` gives arrays of ids; about twice ``most`` chunks and words are remembered."""
+    """``batch(texts)`` gives arrays of ids; at most about twice ``most`` chunks and words are remembered, until ``forget``."""
 
-    def __init__(self, path: str | None = None, most: int = 250_000):
+    def __init__(self, path: str | None = None, most: int = 150_000):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
@@ -77,6 +77,12 @@ class ChunkTokenizer:
         for token, i in vocabulary.items():
             self.closes[i] = token.endswith("</w>")
 
+    def forget(self) -> None:
+        """Drop the memo: a worker's other tasks need the memory more than these chunks."""
+        for memo in (self.chunks, self.words):
+            memo.clear()
+            memo.old = {}
+
     def _encode(self, text: str) -> bytes:
         return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, dtype=self.kind).tobytes()
 
@@ -141,7 +147,7 @@ _CACHE: dict[str, ChunkTokenizer] = {}
 
 
 def tokenizer_for(path: str | None) -> ChunkTokenizer:
-    """One per Python worker, so that the memo lasts from task to task."""
+    """One per Python worker; a task that is done with it makes it ``forget``."""
     key = path or ""
     if key not in _CACHE:
         _CACHE[key] = ChunkTokenizer(path)
