@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from paretofold.llm import bestfit, decontam, langid, minhash_join, pii
-from paretofold.llm.common import table
+from paretofold.llm.common import shared_folder, table
 
 
 def _counted(docs: DataFrame) -> DataFrame:
@@ -61,7 +61,7 @@ STAGES = [
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over ``documents``; what lies between them is written to the shared checkpoint folder."""
-    shared = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or tempfile.mkdtemp(prefix="pipeline-")
+    shared = shared_folder(spark)
     docs = table(spark, sf_dir, "documents")
     for name, stage in STAGES[:-1]:
         path = f"{shared}/pipeline-{uuid.uuid4().hex}-{name}"
