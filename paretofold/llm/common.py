@@ -93,6 +93,24 @@ def slices(batches: Iterator[pa.RecordBatch], text: str = "text", most: int = SL
             yield batch.slice(start)
 
 
+def released(work: Callable, cogrouped: bool = False) -> Callable:
+    """The same for a function of whole groups, or pairs of groups; Spark tells them by their arguments."""
+
+    def of_group(group: pa.Table) -> pa.Table:
+        try:
+            return work(group)
+        finally:
+            tidy()
+
+    def of_pair(left: pa.Table, right: pa.Table) -> pa.Table:
+        try:
+            return work(left, right)
+        finally:
+            tidy()
+
+    return of_pair if cogrouped else of_group
+
+
 def folded_words(column: pa.Array) -> tuple[list[str], np.ndarray, np.ndarray]:
     """(distinct words, which of them stands at each place, bounds of each text) of a string column; null counts as empty.
 

@@ -6,10 +6,12 @@ the background model's: the lower, the more it reads like the target.
 
 A token is a run of letters and digits of any script; punctuation and the
 characters of scripts written without blanks stand alone.  There is no cap:
-vocabulary and contexts grow with the corpus.  An n-gram is a 64-bit hash.
+vocabulary and contexts grow with the corpus.  An n-gram is a 50-bit hash and a
+bit that tells words from longer ones; of 10**10 distinct n-grams about one in
+10**5 shares its key.
 
 Documents are dealt to blocks by id.  A block sends each of its distinct n-grams
-once to the bucket that owns its range of hashes, packed and with its own counts,
+once to the bucket that owns its range of keys, packed and with its own counts,
 so no n-gram is hot; a bucket sums over blocks and sends the sums back in the order
 in which they came, and the block scores its documents.  The driver only holds the
 number of words and characters.  Both models are smoothed alike (each order leans
@@ -21,7 +23,6 @@ The character models over a bounded alphabet, further down, serve small corpora.
 from __future__ import annotations
 
 import unicodedata
-import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 from functools import lru_cache
@@ -31,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import slices, texts_of
+from .common import released, slices, texts_of, tidied
 
 #: Tokens of the longest n-gram.
 ORDER = 3
@@ -151,6 +152,8 @@ _BLANK, _WORD, _SINGLE = 0, 1, 2
 #: Scripts without blanks between words: Thai to Burmese, Khmer, kana, Han and their extensions.
 _UNSPACED = ((0x0E00, 0x0EFF), (0x0F00, 0x109F), (0x1780, 0x17FF), (0x2E80, 0x2FDF), (0x3005, 0x3007), (0x3040, 0x30FF), (0x31F0, 0x31FF), (0x3400, 0x4DBF), (0x4E00, 0x9FFF), (0xF900, 0xFAFF), (0x20000, 0x3FFFF))
 _TOTAL = np.uint64(0)  # stands for all tokens
+KEY_BITS = 52
+_TOP = np.uint64(1 << KEY_BITS - 1)
 _EDGES = [np.uint64(k) for k in range(1, 16)]  # the context of a text's first token, by its length
 
 
@@ -246,20 +249,31 @@ def ngrams(texts: list[str], order: int = ORDER) -> Iterator[tuple[np.ndarray, l
         yield np.array(rows)[which], grams, contexts, first
 
 
-def _extent(rows: DataFrame) -> tuple[int, int]:
-    """Number of distinct words of the counted texts, and of characters of all."""
+def _keyed(gram: np.ndarray, order: int) -> np.ndarray:
+    """The key of hashed n-grams: a top bit above edges and total, 50 bits of hash, and whether it is a word."""
+    return (gram << np.uint64(1) >> np.uint64(13) | np.uint64(1)) - np.uint64(order > 0) | _TOP
 
-    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches):
-            texts, counted = texts_of(batch), batch.column(1).to_numpy() & _COUNTED
-            words = [g[0] for _, g, _, _ in ngrams([t for t, c in zip(texts, counted, strict=True) if c], 1)]
-            words = np.unique(np.concatenate(words)) if words else np.zeros(0, dtype=np.uint64)
-            sizes = np.append(np.zeros(len(words), dtype=np.int64), sum(map(len, texts)))
-            yield pa.record_batch([pa.array(np.append(words, _TOTAL).view(np.int64)), pa.array(sizes)], names=["word", "size"])
 
-    found = rows.select("text", "role").mapInArrow(work, "word long, size long").groupBy("word").agg(F.sum("size").alias("size"))
-    n, size = found.agg(F.count_if(F.col("word") != int(_TOTAL)), F.coalesce(F.sum("size"), F.lit(0))).first()
-    return n, size
+def _ranked(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The distinct keys in order, and the place of each key among them.
+
+    Keys are sorted together with their places in one 64-bit word; what of the
+    key doesn't fit decides afterwards, for the few that agree in all else.
+    """
+    bits = max(1, (len(keys) - 1).bit_length())
+    drop = np.uint64(max(0, KEY_BITS + bits - 64))
+    order = (keys >> drop) << np.uint64(bits) | np.arange(len(keys), dtype=np.uint64)
+    order.sort()
+    order &= np.uint64((1 << bits) - 1)
+    found = keys[order]
+    for i in np.flatnonzero(found[1:] < found[:-1]).tolist():
+        same = slice(*(np.searchsorted(found >> drop, found[i] >> drop, side) for side in ("left", "right")))
+        within = np.argsort(found[same], kind="stable")
+        found[same], order[same] = found[same][within], order[same][within]
+    new = np.concatenate(([True], found[1:] != found[:-1])) if len(found) else np.zeros(0, bool)
+    at = np.empty(len(keys), dtype=np.int32)
+    at[order] = np.cumsum(new, dtype=np.int32) - 1
+    return found[new], at
 
 
 def _planes(a: np.ndarray) -> np.ndarray:
@@ -271,17 +285,20 @@ def _whole(planes: np.ndarray) -> np.ndarray:
     return np.ascontiguousarray(planes.reshape(8, -1).T).view(np.int64).reshape(-1)
 
 
-def _pack(keys: np.ndarray, counts: np.ndarray) -> bytes:
-    """Rising keys as steps, whose low halves are noise and stay as they are, and two counts for each."""
-    steps = _planes(np.diff(keys, prepend=np.uint64(0)))
-    return len(keys).to_bytes(8, "little") + steps[:4].tobytes() + zlib.compress(steps[4:].tobytes() + _planes(counts[0]).tobytes() + _planes(counts[1]).tobytes(), 1)
+def _zipped(a: np.ndarray) -> bytes:
+    return pa.compress(_planes(a).tobytes(), codec="zstd", asbytes=True)
+
 
+def _unzipped(data: bytes, n: int) -> np.ndarray:
+    return _whole(np.frombuffer(pa.decompress(data, decompressed_size=8 * n, codec="zstd", asbytes=True), dtype=np.uint8))
 
-def _unpack(data: bytes) -> tuple[np.ndarray, np.ndarray]:
-    n = int.from_bytes(data[:8], "little")
-    high = zlib.decompress(data[8 + 4 * n :])
-    steps = np.frombuffer(data[8 : 8 + 4 * n] + high[: 4 * n], dtype=np.uint8)
-    return np.cumsum(_whole(steps).view(np.uint64), dtype=np.uint64), np.stack([_whole(x) for x in np.split(np.frombuffer(high[4 * n :], dtype=np.uint8), 2)])
+
+def _pack(keys: np.ndarray, counts: np.ndarray) -> dict:
+    """Rising keys as steps, and two counts for each."""
+    return {"n": len(keys), "keys": _zipped(np.diff(keys, prepend=np.uint64(0))), "background": _zipped(counts[0]), "target": _zipped(counts[1])}
+
+
+_PACKED = pa.schema([("bucket", pa.int32()), ("block", pa.int32()), ("n", pa.int64()), ("keys", pa.binary()), ("background", pa.binary()), ("target", pa.binary())])
 
 
 def _marked(rows: pa.Table, good: pa.Table) -> Iterator[tuple[pa.RecordBatch, np.ndarray]]:
@@ -294,64 +311,99 @@ def _marked(rows: pa.Table, good: pa.Table) -> Iterator[tuple[pa.RecordBatch, np
         yield batch, role
 
 
-def _sum_by_key(keys: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    found, at = np.unique(keys, return_inverse=True)
-    return found, np.stack([np.bincount(at, c, len(found)).astype(np.int64) for c in counts])
+def _bucket_of(keys: np.ndarray, buckets: int) -> np.ndarray:
+    """By ranges of the key; edges and the total, without the top bit, go to the first bucket."""
+    spread = np.maximum(keys, _TOP) - _TOP
+    return ((spread >> np.uint64(KEY_BITS - 33)) * np.uint64(buckets) >> np.uint64(32)).astype(np.int64)
+
+
+def _parted(keys: np.ndarray, buckets: int) -> Iterator[tuple[int, slice]]:
+    """Each bucket that rising keys reach, and its part of them."""
+    own = _bucket_of(keys, buckets)
+    for b in np.unique(own).tolist():
+        yield b, slice(*np.searchsorted(own, [b, b + 1]))
+
+
+def _distinct_words(rows: DataFrame, buckets: int) -> int:
+    """Number of distinct words of the counted texts; a task sends each of its words once, packed."""
+
+    @tidied
+    def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        words, fresh = np.zeros(0, dtype=np.uint64), []
+        for batch in slices(batches):
+            counted = [t for t, c in zip(texts_of(batch), batch.column(1).to_numpy() & _COUNTED, strict=True) if c]
+            fresh += [_keyed(g[0], 0) for _, g, _, _ in ngrams(counted, 1)]
+            if sum(map(len, fresh)) > len(words) + BLOCK:
+                words, fresh = np.unique(np.concatenate([words, *fresh])), []
+        words = np.unique(np.concatenate([words, *fresh]))
+        for b, own in _parted(words, buckets):
+            part = words[own]
+            yield pa.record_batch([pa.array([b], pa.int32()), pa.array([len(part)], pa.int64()), pa.array([_zipped(np.diff(part, prepend=np.uint64(0)))], pa.binary())], names=["bucket", "n", "keys"])
+
+    def merge(data: pa.Table) -> pa.Table:
+        every = [np.cumsum(_unzipped(x, n).view(np.uint64), dtype=np.uint64) for x, n in zip(data.column("keys").to_pylist(), data.column("n").to_pylist(), strict=True)]
+        return pa.table({"n": pa.array([len(np.unique(np.concatenate(every)))], pa.int64())})
+
+    sent = rows.select("text", "role").mapInArrow(find, "bucket int, n long, keys binary")
+    return sent.groupBy("bucket").applyInArrow(released(merge), "n long").agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
 
 
 def _score(rows: DataFrame, good: DataFrame, order: int, block_size: int) -> DataFrame:
     """``rows`` (doc_id, text, role) scored; ``good`` (doc_id) adds the target's role."""
     id_type = rows.schema["doc_id"].dataType
-    n_words, size = _extent(rows)
+    size = rows.agg(F.coalesce(F.sum(F.length("text")), F.lit(0))).first()[0]
     blocks = max(1, -(-size // block_size))
+    n_words = _distinct_words(rows, blocks)
     block = lambda *key: F.pmod(F.xxhash64(*key), F.lit(blocks)).cast("int").alias("block")
     dealt = rows.select(block(F.coalesce(F.xxhash64("doc_id"), F.lit(0)), F.when(F.col("doc_id").isNull(), F.col("text"))), "doc_id", "text", "role")
     marks = good.select(F.col("doc_id").cast(id_type).alias("doc_id")).where("doc_id is not null").distinct()
     marks = marks.select(block(F.xxhash64("doc_id"), F.lit(None).cast("string")), "doc_id")
 
-    def bucket_of(keys: np.ndarray) -> np.ndarray:
-        # hashes of n-grams have the top bit set; edges and the total go to the first bucket
-        spread = np.maximum(keys, np.uint64(1 << 63)) << np.uint64(1)
-        return ((spread >> np.uint64(32)) * np.uint64(blocks) >> np.uint64(32)).astype(np.int64)
-
     def count(rows: pa.Table, good: pa.Table) -> pa.Table:
-        keys, counts = np.zeros(0, dtype=np.uint64), np.zeros((2, 0))
+        if not rows.num_rows:  # marks of ids that no document has
+            return _PACKED.empty_table()
+        kept, totals = [], np.zeros(2, dtype=np.int64)
         for batch, role in _marked(rows, good):
-            new, sizes, total = [keys], [counts], np.zeros((2, 1))
             for row, grams, contexts, first in ngrams(texts_of(batch), order):
-                weight = np.stack([role[row] & _COUNTED > 0, role[row] & (_COUNTED | _TARGET) == _COUNTED | _TARGET]).astype(np.float64)
-                total += weight.sum(axis=1, keepdims=True)
-                new += [*grams, *(c[first] for c in contexts)]
-                sizes += [*[weight] * len(grams), *[weight[:, first]] * len(contexts)]
-            keys, counts = _sum_by_key(np.concatenate([*new, [_TOTAL]]), np.concatenate([*sizes, total], axis=1))
-        out = {"bucket": [], "block": [], "data": []}
-        buckets = bucket_of(keys)  # in order, as the keys are
-        for b in np.unique(buckets).tolist():
-            own = slice(*np.searchsorted(buckets, [b, b + 1]))
-            out["bucket"].append(b)
-            out["block"].append(rows.column("block")[0].as_py())
-            out["data"].append(_pack(keys[own], counts[:, own]))
-        return pa.table(out, schema=pa.schema([("bucket", pa.int32()), ("block", pa.int32()), ("data", pa.binary())]))
+                counted, target = role[row] & _COUNTED > 0, role[row] & (_COUNTED | _TARGET) == _COUNTED | _TARGET
+                totals += counted.sum(), target.sum()
+                flags = counted.astype(np.uint64) << np.uint64(1) | target.astype(np.uint64)
+                kept += [_keyed(g, k) << np.uint64(2) | flags for k, g in enumerate(grams)]
+                kept += [c[first] << np.uint64(2) | flags[first] for c in contexts]
+        kept = np.concatenate([*kept, [_TOTAL]])
+        kept.sort()
+        at = np.flatnonzero(np.diff(kept >> np.uint64(2), prepend=np.uint64(1)))  # the total is 0, and there always
+        keys = kept[at] >> np.uint64(2)
+        counts = np.stack([np.add.reduceat(kept >> np.uint64(1) & np.uint64(1), at), np.add.reduceat(kept & np.uint64(1), at)]).astype(np.int64)
+        del kept
+        counts[:, 0] = totals
+        number = rows.column("block")[0].as_py()
+        out = [{"bucket": b, "block": number, **_pack(keys[own], counts[:, own])} for b, own in _parted(keys, blocks)]
+        return pa.Table.from_pylist(out, schema=_PACKED)
 
     def add_up(data: pa.Table) -> pa.Table:
-        parts = [_unpack(x) for x in data.column("data").to_pylist()]
-        _, at = np.unique(np.concatenate([keys for keys, _ in parts]), return_inverse=True)
-        sums = np.stack([np.bincount(at, x).astype(np.int64)[at] for x in np.concatenate([counts for _, counts in parts], axis=1)])
-        ends = np.cumsum([len(keys) for keys, _ in parts])[:-1]
-        packed = [zlib.compress(b"".join(_planes(x).tobytes() for x in own), 1) for own in np.split(sums, ends, axis=1)]
-        return pa.table({"block": data.column("block"), "bucket": data.column("bucket"), "data": pa.array(packed, pa.binary())})
+        sizes = data.column("n").to_pylist()
+        read = lambda c: np.concatenate([_unzipped(x, n) for x, n in zip(data.column(c).to_pylist(), sizes, strict=True)])
+        ends = np.cumsum(sizes)
+        steps = read("keys").view(np.uint64)
+        keys = np.cumsum(steps, dtype=np.uint64)
+        keys -= np.repeat(np.concatenate((np.zeros(1, np.uint64), keys[ends[:-1] - 1])), sizes)  # each message begins anew
+        _, at = _ranked(keys)
+        sums = {c: np.split(np.bincount(at, read(c)).astype(np.int64)[at], ends[:-1]) for c in ("background", "target")}
+        return pa.table({"block": data.column("block"), "bucket": data.column("bucket"), "n": data.column("n"), **{c: pa.array([_zipped(x) for x in own], pa.binary()) for c, own in sums.items()}})
 
     def score(rows: pa.Table, sums: pa.Table) -> pa.Table:
         batches = list(slices(iter(rows.to_batches())))
-        kept = [[(row, len(grams[0]), first, grams) for row, grams, _, first in ngrams(texts_of(batch), order)] for batch in batches]
+        kept = [[(row, len(grams[0]), first, [_keyed(g, k) for k, g in enumerate(grams)]) for row, grams, _, first in ngrams(texts_of(batch), order)] for batch in batches]
         # edges count as the contexts before first tokens
         fixed = [_TOTAL, *(_EDGES[: order - 1] if any(kept) else [])]
-        keys, at = np.unique(np.concatenate([fixed, *(x for parts in kept for *_, grams in parts for x in grams)]), return_inverse=True)
+        keys, at = _ranked(np.concatenate([fixed, *(x for parts in kept for *_, grams in parts for x in grams)]))
         kept = [[(row, n, first) for row, n, first, _ in parts] for parts in kept]
-        back = sorted(zip(sums.column("bucket").to_pylist(), sums.column("data").to_pylist(), strict=True))
-        counts = [np.concatenate(x) for x in zip(*([_whole(half) for half in np.split(np.frombuffer(zlib.decompress(x), dtype=np.uint8), 2)] for _, x in back), strict=True)]
+        back = sorted(sums.to_pylist(), key=lambda x: x["bucket"])
+        counts = [np.concatenate([_unzipped(x[c], x["n"]) for x in back]) for c in ("background", "target")]
         if len(counts[0]) != len(keys):
             raise ValueError("a block was read again with other rows")
+        del keys
         if not counts[1][0]:  # no target: both models are the background's
             counts[1] = counts[0]
         out, done, last = [], len(fixed), []
@@ -379,9 +431,9 @@ def _score(rows: DataFrame, good: DataFrame, order: int, block_size: int) -> Dat
             out.append(pa.record_batch(columns, names=["doc_id", "n_tokens", "target_loss", "background_loss", "score"]).filter(scored))
         return pa.Table.from_batches(out) if out else pa.table({"doc_id": rows.column("doc_id"), **{n: pa.array([], t) for n, t in (("n_tokens", pa.int64()), ("target_loss", pa.float64()), ("background_loss", pa.float64()), ("score", pa.float64()))}})
 
-    counted = dealt.groupBy("block").cogroup(marks.groupBy("block")).applyInArrow(count, "bucket int, block int, data binary")
-    summed = counted.groupBy("bucket").applyInArrow(add_up, "block int, bucket int, data binary")
-    return dealt.groupBy("block").cogroup(summed.groupBy("block")).applyInArrow(score, f"doc_id {id_type.simpleString()}, n_tokens long, target_loss double, background_loss double, score double")
+    counted = dealt.groupBy("block").cogroup(marks.groupBy("block")).applyInArrow(released(count, cogrouped=True), "bucket int, block int, n long, keys binary, background binary, target binary")
+    summed = counted.groupBy("bucket").applyInArrow(released(add_up), "block int, bucket int, n long, background binary, target binary")
+    return dealt.groupBy("block").cogroup(summed.groupBy("block")).applyInArrow(released(score, cogrouped=True), f"doc_id {id_type.simpleString()}, n_tokens long, target_loss double, background_loss double, score double")
 
 
 def score_documents(docs: DataFrame, corpus: DataFrame, *, order: int = ORDER, block_size: int = BLOCK) -> DataFrame:

@@ -518,3 +518,20 @@ def test_long_and_unquoted_secrets_are_candidates(spark):
     rows = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").select("doc_id", F.filter(pii.candidates(F.col("text")), lambda c: c["kind"] == "secret").alias("c")).collect()
     found = {r["doc_id"]: [(texts[r["doc_id"]][c["start"] : c["end"]], c["v1"]) for c in r["c"]] for r in rows}
     assert found == {0: [(f'token = "{long}"', 1)], 1: [("password: hunter22x", 1)], 2: [], 3: [('api_key="abcd1234efgh"', 1)], 4: []}
+
+
+def test_places_of_keys_that_agree_in_what_is_sorted_first(monkeypatch):
+    keys = np.random.default_rng(3).integers(0, 1 << 10, 5000).astype(np.uint64) | np.uint64(1 << 51)
+    for bits in (lm_score.KEY_BITS, 60):  # with 60 the low byte and more is only told apart afterwards
+        monkeypatch.setattr(lm_score, "KEY_BITS", bits)
+        found, at = lm_score._ranked(keys)
+        want, places = np.unique(keys, return_inverse=True)
+        assert (found == want).all() and (at == places).all()
+    assert [len(x) for x in lm_score._ranked(keys[:0])] == [0, 0]
+
+
+def test_item_ids_of_any_type(spark):
+    docs = spark.createDataFrame([(1, "a b c"), (2, "x y")], "doc_id long, text string")
+    items = spark.createDataFrame([("q-2", "a b c"), ("q-10", "b c"), (None, "x")], "item_id string, text string")
+    found = {r["doc_id"]: (r["found"]["items"], [tuple(s) for s in r["found"]["spans"]]) for r in decontam.find_contamination(docs, items).collect()}
+    assert found == {1: (["q-10", "q-2"], [(0, 3)]), 2: ([], [(0, 1)])}
