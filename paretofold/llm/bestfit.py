@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import materialise, slices, tidied
-from .tokens import tokenizer_for
+from .tokens import SLICE_BYTES, tokenizer_for
 
 CAPACITY = 2048
 _PIECES = pa.schema([("doc_id", pa.int64()), ("piece", pa.int32()), ("start", pa.int64()), ("length", pa.int64()), ("ids_crc32", pa.int64()), ("task", pa.int32()), ("nth", pa.int64())])
@@ -212,7 +212,7 @@ def tokenised_pieces(docs: DataFrame, *, tokenizer_path: str | None = None, capa
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tokenizer, task = tokenizer_for(tokenizer_path), TaskContext.get().partitionId()
         seen = np.zeros(capacity + 1, dtype=np.int64)
-        for batch in slices(batches):
+        for batch in slices(batches, most=SLICE_BYTES):
             rows: list[list] = [[] for _ in _PIECES]
             for doc_id, ids in zip(batch.column(0).to_pylist(), tokenizer.batch(batch.column("text")), strict=True):
                 data = ids.astype("<u4").tobytes() + b"\0\0\0\0"

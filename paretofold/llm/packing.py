@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import slices, tidied
-from .tokens import tokenizer_for
+from .tokens import SLICE_BYTES, tokenizer_for
 
 CAPACITY = 2048
 #: Tokens a task gathers before it packs them: about 2,000 full sequences.
@@ -112,7 +112,7 @@ def pack_binary(docs: DataFrame, *, tokenizer_path: str | None = None, capacity:
                 made += 1
             return pa.record_batch([pa.array(x, type=f.type) for x, f in zip(rows, _ARROW, strict=True)], schema=_ARROW)
 
-        for batch in slices(batches):
+        for batch in slices(batches, most=SLICE_BYTES):
             for doc_id, ids in zip(batch.column(0).to_pylist(), tokenizer.batch(batch.column("text")), strict=True):
                 whole = np.append(ids.astype("<u4"), np.uint32(closing_id)).astype("<u4")
                 for piece, start in enumerate(range(0, len(whole), capacity)):

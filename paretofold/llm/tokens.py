@@ -62,9 +62,9 @@ class _Memo(dict):
 
 
 class ChunkTokenizer:
-    """``batch(texts)`` gives arrays of ids; at most about twice ``most`` chunks and words are remembered, until ``forget``."""
+    """``batch(texts)`` gives arrays of ids; at most about twice ``most`` chunks and words are remembered, chunks until ``forget``."""
 
-    def __init__(self, path: str | None = None, most: int = 150_000):
+    def __init__(self, path: str | None = None, most: int = 100_000):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
@@ -78,10 +78,9 @@ class ChunkTokenizer:
             self.closes[i] = token.endswith("</w>")
 
     def forget(self) -> None:
-        """Drop the memo: a worker's other tasks need the memory more than these chunks."""
-        for memo in (self.chunks, self.words):
-            memo.clear()
-            memo.old = {}
+        """Drop the chunks; the words, which cost the library's time, stay. Other tasks need the memory more."""
+        self.chunks.clear()
+        self.chunks.old = {}
 
     def _encode(self, text: str) -> bytes:
         return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, dtype=self.kind).tobytes()
@@ -138,11 +137,16 @@ class ChunkTokenizer:
         which = coded.indices.to_numpy()
         own = sizes[which]
         ends = np.cumsum(own)
-        out = pool[np.arange(ends[-1] if len(ends) else 0) + np.repeat(starts[which] - (ends - own), own)]
+        shift = starts[which] - (ends - own)
+        kind = np.int32 if len(ends) and ends[-1] < 1 << 31 and len(pool) < 1 << 31 else np.int64
+        out = pool[np.arange(ends[-1] if len(ends) else 0, dtype=kind) + np.repeat(shift.astype(kind), own)]
         bounds = np.concatenate(([0], ends))[split.offsets.to_numpy() - split.offsets[0].as_py()].tolist()
         return [out[a:b] for a, b in zip(bounds[:-1], bounds[1:], strict=True)]
 
 
+#: Bytes of text tokenised at once; larger slices look each chunk up less often.
+SLICE_BYTES = 8 << 20
+
 _CACHE: dict[str, ChunkTokenizer] = {}
 
 
