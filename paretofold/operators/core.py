@@ -11,28 +11,56 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.space import Scaling, Space
-from .grouped import scan_groups, scan_partitions
+from ..plans.lineage import cut
+from .grouped import reduce_in_place, scan_groups, scan_partitions
 
 
-def core(bound: DataFrame, space: Space, scaling: Scaling) -> DataFrame:
-    """The core of all rows: per partition, then in rounds of eight, then one."""
-    from .merge import fold
+#: Rows of a site's shard cores that one task merges.
+SITE_ROWS = 1 << 18
 
-    rows = scan_partitions(space.keyed(bound, scaling), space, scaling, space.names, relation="core")
-    return fold(rows, space, scaling, space.names, relation="core")
+
+def core(bound: DataFrame, space: Space, scaling: Scaling, algorithm: str = "auto") -> DataFrame:
+    """The core of all rows, with the floor key.
+
+    ``least``: where all dimensions but one have few values, a row is beaten if
+    its group's rival, the least last value among the groups smaller on all
+    others, is below it; rows meet their group's rival in a broadcast join and
+    none is shuffled.  ``scan``: partitions first, then block against block.
+    """
+    from .front import core_by_least, few_valued
+    from .merge import settle
+
+    last = few_valued(bound, space, space.names) if algorithm in ("auto", "least") else None
+    if last:
+        found = core_by_least(bound, space, last)
+        if found is not None:
+            return space.keyed(found, scaling)
+    return settle(scan_partitions(space.keyed(bound, scaling), space, scaling, space.names, relation="core"), space, space.names, relation="core")
 
 
 def shard_core(bound: DataFrame, space: Space, scaling: Scaling, by: tuple[str, ...] = ("site_id", "shard_id")) -> DataFrame:
-    """Each shard's core, with the floor key."""
-    return scan_groups(space.keyed(bound, scaling), space, scaling, space.names, by, relation="core")
+    """Each shard's core, with the floor key; rows are reduced where they lie, and only what is left moves."""
+    return scan_groups(reduce_in_place(space.keyed(bound, scaling), space, space.names, by, strict=True), space, scaling, space.names, by, relation="core")
+
+
+def site_core(shard_cores: DataFrame, space: Space, scaling: Scaling, salts: int | None = None) -> DataFrame:
+    """Each site's core from its shards' cores.
 
+    A site of more rows than one task should hold is merged in two levels:
+    salted parts, then their blocks against each other.  ``salts`` sets the
+    parts; by default they follow from the largest site.
+    """
+    from .merge import block_merge
 
-def site_core(shard_cores: DataFrame, space: Space, scaling: Scaling, salts: int = 1) -> DataFrame:
-    """Each site's core from its shards' cores; ``salts`` > 1 merges a large site in two levels."""
-    if salts > 1:
-        salted = shard_cores.withColumn("__salt", F.pmod(F.xxhash64("shard_id"), F.lit(salts)))
-        shard_cores = scan_groups(salted, space, scaling, space.names, ("site_id", "__salt"), relation="core").drop("__salt")
-    return scan_groups(shard_cores, space, scaling, space.names, ("site_id",), relation="core")
+    if salts is None:
+        shard_cores = cut(shard_cores)
+        most = shard_cores.groupBy("site_id").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0
+        salts = -(-most // SITE_ROWS)
+    if salts <= 1:
+        return scan_groups(shard_cores, space, scaling, space.names, ("site_id",), relation="core")
+    salted = shard_cores.withColumn("__salt", F.pmod(F.xxhash64("shard_id", *[d.column for d in space.dims]), F.lit(salts)))
+    parts = scan_groups(salted, space, scaling, space.names, ("site_id", "__salt"), relation="core").drop("__salt")
+    return block_merge(parts, space, space.names, by=("site_id",), relation="core")
 
 
 def admit_shard(site_cores: DataFrame, newcomer: DataFrame, space: Space, scaling: Scaling) -> DataFrame:

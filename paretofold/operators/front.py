@@ -7,6 +7,7 @@ partition and a merge.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator, Sequence
 
 import numpy as np
@@ -14,11 +15,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.relation import beaten
+from ..functions.relation import beaten, block_strictly_dominates
 from ..functions.space import KEY, Scaling, Space
 from ..plans.lineage import cut
 from .grouped import scan_groups, scan_partitions
-from .merge import cross_filter, fold
+from .kernel import matrix
+from .merge import against, cross_filter, fold
 
 
 def local_front(core: DataFrame, space: Space, scaling: Scaling, dims: Sequence[str], *, cutoff: float = float("inf"), by: tuple[str, ...] = ("site_id",), **options) -> DataFrame:
@@ -72,17 +74,67 @@ def front_by_least(bound: DataFrame, space: Space, dims: Sequence[str], last: st
     return bound.join(whole, [d.column for d in sub.dims], "left_semi").select(*bound.columns)
 
 
-def pilot_filter(bound: DataFrame, space: Space, scaling: Scaling, dims: Sequence[str], m: int = 32) -> DataFrame:
-    """Rows that none of the m rows of least reach beats; a narrow pass before any shuffle."""
-    from .kernel import matrix
+#: Groups that a task may hold all of.
+GROUPS = 1 << 16
+
+
+def few_valued(bound: DataFrame, space: Space, dims: Sequence[str]) -> str | None:
+    """The dimension of most values, if the others together have so few that their combinations can be broadcast."""
+    own = space.subspace(dims)
+    found = bound.agg(*[F.approx_count_distinct(d.column, 0.02).alias(d.name) for d in own]).first()
+    last = max(own, key=lambda d: found[d.name]).name
+    return last if math.prod(max(1, found[d.name]) for d in own if d.name != last) <= GROUPS else None
+
+
+def _grouped(bound: DataFrame, space: Space, dims: Sequence[str], last: str) -> DataFrame | None:
+    """``collapse_least``, if it has at most ``GROUPS`` rows."""
+    groups = cut(collapse_least(bound, space, dims, last))
+    return groups if groups.limit(GROUPS + 1).count() <= GROUPS else None
+
 
+def core_by_least(bound: DataFrame, space: Space, last: str) -> DataFrame | None:
+    """The core by each group's rival; None with too many groups."""
+    groups = _grouped(bound, space, space.names, last)
+    if groups is None:
+        return None
+    keys, low = [d.column for d in space.dims if d.name != last], space[last].column
+    table = groups.toArrow()  # at most ``GROUPS`` rows
+    value = table.column(low).to_numpy()
+    order = np.argsort(value, kind="stable")
+    shared = bound.sparkSession.sparkContext.broadcast((np.column_stack([table.column(k).to_numpy() for k in keys] or [value])[order], value[order]))
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        every, lows = shared.value
+        for batch in batches:
+            v, rival = matrix(batch, keys), np.full(batch.num_rows, np.inf)
+            left = np.arange(len(v))
+            for at in range(0, len(every), 512):  # in order of the last value, so the first smaller group has the least
+                if not len(left):
+                    break
+                smaller = block_strictly_dominates(every[at : at + 512], v[left]) if keys else np.ones((len(every[at : at + 512]), len(left)), bool)
+                hit = smaller.any(axis=0)
+                rival[left[hit]] = lows[at : at + 512][smaller.argmax(axis=0)[hit]]
+                left = left[~hit]
+            yield batch.select(keys).append_column("__rival", pa.array(rival)) if keys else pa.record_batch([pa.array(rival)], names=["__rival"])
+
+    fields = ", ".join([*[f"`{k}` double" for k in keys], "__rival double"])
+    spread = groups.repartition(bound.sparkSession.sparkContext.defaultParallelism) if len(value) > 4096 else groups
+    rivals = spread.mapInArrow(work, fields)
+    if not keys:
+        return bound.where(F.col(low) <= F.lit(float(value.min()) if len(value) else 0.0))
+    kept = bound.join(F.broadcast(rivals), keys).where(F.col(low) <= F.col("__rival"))  # at most ``GROUPS`` rows
+    return kept.select(*bound.columns)
+
+
+def pilot_filter(bound: DataFrame, space: Space, scaling: Scaling, dims: Sequence[str], m: int = 32, relation: str = "front") -> DataFrame:
+    """Rows that none of the m rows of least reach beats; a narrow pass before any shuffle."""
     names = [d.column for d in space.subspace(dims)]
     best = bound.select(*names, space.reach(dims, scaling).alias("__reach")).orderBy("__reach").limit(m).select(*names).collect()
     pilots = np.array([list(r) for r in best]).reshape(len(best), len(names))
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            yield batch.filter(pa.array(~beaten(matrix(batch, names), pilots)))
+            yield batch.filter(pa.array(~beaten(matrix(batch, names), pilots, relation == "core")))
 
     return bound.mapInArrow(work, bound.schema)
 
@@ -90,12 +142,13 @@ def pilot_filter(bound: DataFrame, space: Space, scaling: Scaling, dims: Sequenc
 def front(bound: DataFrame, space: Space, dims: Sequence[str], *, scaling: Scaling | None = None, algorithm: str = "auto", relation: str = "front") -> DataFrame:
     """Rows of ``bound`` that no other row beats on ``dims``; equal rows all stay.
 
-    ``algorithm``: auto, one, two, fold (balanced merge), pilot (a pilot filter,
-    then fold), cross (broadcast filter) or anti_join (the definition; only for a few thousand rows).
+    ``algorithm``: auto, one, two, least (few-valued dimensions and the least of
+    another), fold (balanced merge), pilot (a pilot filter, then fold), cross
+    (broadcast filter) or anti_join (the definition; only for a few thousand rows).
     """
     own = space.subspace(dims)
     if algorithm == "auto":
-        algorithm = {1: "one", 2: "two"}.get(len(own), "fold") if relation == "front" else "fold"
+        algorithm = {1: "one", 2: "two"}.get(len(own), "least") if relation == "front" else "least"
     if algorithm == "anti_join":
         from ..plans.baselines import anti_join
 
@@ -104,16 +157,28 @@ def front(bound: DataFrame, space: Space, dims: Sequence[str], *, scaling: Scali
         return front_one(bound, space, dims)
     if algorithm == "two":
         return front_two(bound, space, dims)
+    sub = Space(*own)
+    if algorithm == "least":
+        last = few_valued(bound, sub, sub.names)
+        found = None
+        if last and relation == "core":
+            found = core_by_least(bound, sub, last)
+        elif last and (groups := _grouped(bound, sub, sub.names, last)) is not None:
+            names = [d.column for d in own]
+            kept = against(groups, groups, names, False).select(*names)
+            found = bound.join(F.broadcast(kept), names, "left_semi").select(*bound.columns)  # at most ``GROUPS`` rows
+        if found is not None:
+            return found
+        algorithm = "cross"
     scaling = scaling or Scaling.bounds(bound, space)
     low = bound.agg(F.min(space.reach(dims, scaling))).first()[0]
     if low is None:
         return bound.limit(0)
-    sub = Space(*own)
     inner = Scaling(scaling.kind, {d.name: scaling.knots[d.name] for d in own} if scaling.knots else {})
     columns = [d.column for d in own]
     within = bound.where(sub.floor_key(inner) <= F.lit(low))
     if algorithm == "pilot":
-        within = pilot_filter(within, sub, inner, dims)
+        within = pilot_filter(within, sub, inner, dims, relation=relation)
     vectors = sub.keyed(within.select(*columns).distinct(), inner)  # dominance is decided once a vector
     partial = scan_partitions(vectors, sub, inner, dims, relation=relation)
     whole = cross_filter(partial, sub, inner, dims, relation=relation) if algorithm == "cross" else fold(partial, sub, inner, dims, relation=relation)

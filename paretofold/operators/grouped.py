@@ -4,7 +4,9 @@ from __future__ import annotations
 
 from collections.abc import Iterator, Sequence
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -35,7 +37,8 @@ def scan_groups(
 ) -> DataFrame:
     """The front (or core) of each group; with ``stats`` also a row of counters a group, in column ``__stats``.
 
-    A group streams through its scan batch by batch, so only its window is held.
+    A group streams through its scan batch by batch and in key order, so only its
+    window is held and the scan stops where a row-by-row one would.
     ``cutoff_column`` gives each group its own starting cutoff.  Without
     ``local_stop`` the scan reads all its rows.
     """
@@ -69,9 +72,55 @@ def scan_groups(
             yield from one.append_column(_STAT, pa.array([scan.stats()], _STATS)).to_batches()
 
     schema = _fields(df) + (f", {_STAT} {STATS}" if stats else "")
+    if order == "floor_key":  # the sort also serves the grouping
+        rows = rows.repartition(*by).sortWithinPartitions(*by, KEY)
     return rows.groupBy(*by).applyInArrow(work, schema)
 
 
+#: Rows a task gathers before it compares those of each group with the group's first ones.
+HELD_ROWS, PILOTS = 1 << 16, 32
+
+
+def reduce_in_place(df: DataFrame, space: Space, dims: Sequence[str], by: Sequence[str], *, strict: bool) -> DataFrame:
+    """Rows that none of the rows of least sum of their group, among those a task holds, beats; no shuffle.
+
+    Groups of up to ``PILOTS`` held rows are reduced wholly, larger ones for the
+    most part; what is left is what a merge has to move.
+    """
+    names = [d.column for d in space.subspace(dims)]
+
+    def left(table: pa.Table) -> Iterator[pa.RecordBatch]:
+        codes = np.zeros(table.num_rows, dtype=np.int64)
+        for b in by:
+            own = pc.dictionary_encode(table.column(b), null_encoding="encode").combine_chunks()
+            codes = np.unique(codes * (len(own.dictionary) + 1) + own.indices.to_numpy(), return_inverse=True)[1]
+        values = np.column_stack([table.column(n).to_numpy() for n in names])
+        order = np.lexsort((values.sum(axis=1), codes))
+        v, codes = values[order], codes[order]
+        start = np.flatnonzero(np.diff(codes, prepend=-1))
+        sizes = np.diff(np.append(start, len(codes)))
+        group, lost = np.repeat(np.arange(len(start)), sizes), np.zeros(len(codes), bool)
+        for k in range(min(PILOTS, int(sizes.max(initial=0)))):
+            rows = np.flatnonzero(~lost & (np.arange(len(codes)) > start[group] + k))
+            pilot = v[start[group[rows]] + k]
+            lost[rows] = (pilot < v[rows]).all(axis=1) if strict else (pilot <= v[rows]).all(axis=1) & (pilot < v[rows]).any(axis=1)
+        yield from table.take(pa.array(np.sort(order[~lost]))).combine_chunks().to_batches()
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, n = [], 0
+        for batch in batches:
+            if batch.num_rows:
+                held.append(batch)
+                n += batch.num_rows
+            if n >= HELD_ROWS:
+                yield from left(pa.Table.from_batches(held))
+                held, n = [], 0
+        if held:
+            yield from left(pa.Table.from_batches(held))
+
+    return df.mapInArrow(work, df.schema)
+
+
 def scan_partitions(df: DataFrame, space: Space, scaling: Scaling, dims: Sequence[str], *, relation: str = "front", cutoff: float = float("inf")) -> DataFrame:
     """The front (or core) of each Spark partition, without a shuffle; a first pass before any merge."""
     names = [d.column for d in space.subspace(dims)]

@@ -1,9 +1,11 @@
 """The scan behind fronts and cores, over Arrow batches.
 
-Rows come in any batches; each batch is put in key order, cut at the running
-cutoff, tested against the window, and what it beats leaves the window.  The
-memory held is the window and a batch.  Window, cutoff and counters end as in a
-row-by-row scan in key order.
+Rows come in batches, in key order or put so within each; a row is read as long
+as its key isn't above the least reach of the rows before it, then tested
+against the window, and what it beats leaves the window.  The memory held is the
+window and a batch.  For batches that follow one another in key order, window,
+cutoff and counters are those of a row-by-row scan that stops at its cutoff and
+tests each row it reads against the whole window of that moment.
 """
 
 from __future__ import annotations
@@ -15,7 +17,7 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 
-from ..functions.relation import beaten, block_dominates, block_strictly_dominates
+from ..functions.relation import CELLS, beaten, block_dominates, block_strictly_dominates
 
 #: Rows tested together.
 BLOCK = 512
@@ -59,7 +61,6 @@ class DominanceIndex:
         if not len(self.rows) or not len(points):
             return np.zeros(len(points), bool)
         if self.kind == "scan" or len(self.rows) < 64:
-            self.tests += len(self.rows) * len(points)
             return beaten(points, self.rows, self.strict)
         if not self.packed or len(self.rows) > 2 * self.packed:
             self._pack()
@@ -82,13 +83,19 @@ class DominanceIndex:
     def add(self, points: np.ndarray) -> None:
         self.rows = np.vstack((self.rows, points))
 
-    def evict(self, by: np.ndarray) -> np.ndarray:
-        """Rows that stay when ``by`` comes in."""
-        self.tests += len(self.rows) * len(by)
-        stay = ~beaten(self.rows, by, self.strict)
+    def leaving(self, by: np.ndarray) -> np.ndarray:
+        """For each row of the window the first of ``by`` that beats it, or the number of ``by``."""
+        first = np.full(len(self.rows), len(by), dtype=np.int64)
+        test = block_strictly_dominates if self.strict else block_dominates
+        step = max(1, CELLS // max(1, len(by)))
+        for at in range(0, len(self.rows) if len(by) else 0, step):
+            lost = test(by, self.rows[at : at + step])
+            first[at : at + step] = np.where(lost.any(axis=0), lost.argmax(axis=0), len(by))
+        return first
+
+    def keep(self, stay: np.ndarray) -> None:
         if not stay.all():
             self.rows, self.packed, self.levels = self.rows[stay], 0, []
-        return stay
 
 
 @dataclass
@@ -114,27 +121,37 @@ class Scan:
             order = np.lexsort((*values.T[::-1], values.sum(axis=1)))
         else:
             order = np.argsort(keys, kind="stable")
+            limit = np.minimum.accumulate(np.concatenate(([self.cutoff], reach[order])))[:-1]
+            order = order[keys[order] <= limit]  # keys rise and limits fall; at equality a row stays
+            self.rows_scanned += len(order)
+        test = block_strictly_dominates if self.relation == "core" else block_dominates
         from_batch = np.zeros(0, dtype=np.int64)  # window rows that came with this batch
         for at in range(0, len(order), BLOCK):
             own = order[at : at + BLOCK]
-            own = own[keys[own] <= self.cutoff]  # at equality a row stays
+            if self.order == "sum":
+                own = own[keys[own] <= self.cutoff]
+                self.rows_scanned += len(own)
             if not len(own):
-                if self.order == "floor_key":
-                    break
                 continue
-            self.rows_scanned += len(own)
-            own = own[~self.window.beaten(values[own])]
-            if not len(own):
-                continue
-            test = block_strictly_dominates if self.relation == "core" else block_dominates
-            self.window.tests += len(own) ** 2
-            own = own[~test(values[own], values[own]).any(axis=0)]
-            stay = self.window.evict(values[own])
+            points, times = values[own], np.arange(len(own))
+            lost = test(points, points)
+            enters = ~self.window.beaten(points) & ~np.triu(lost, 1).any(axis=0)
+            late = np.tril(lost, -1)
+            leaves = np.where(late.any(axis=0), late.argmax(axis=0), len(own))  # an entered row's own end
+            ends = self.window.leaving(points)
+            # rows in the window when each row of the block comes
+            born, gone = np.cumsum(enters) - enters, np.bincount(np.concatenate((ends, leaves[enters])), minlength=len(own) + 1)
+            alive = len(ends) + born - (np.cumsum(gone) - gone)[times]
+            self.window.tests += int(alive.sum())
+            stay = ends == len(own)
             n = len(before)
             before, from_batch = before[stay[:n]], from_batch[stay[n:]]
+            self.window.keep(stay)
+            own = own[enters & (leaves == len(own))]
             self.window.add(values[own])
             from_batch = np.concatenate((from_batch, own))
-            self.cutoff = min(self.cutoff, float(reach[own].min()))
+            if len(own):
+                self.cutoff = min(self.cutoff, float(reach[own].min()))
         return from_batch, before
 
     def stats(self) -> dict:
@@ -163,27 +180,13 @@ def scan_batches(batches: Iterable[pa.RecordBatch], values: list[str], *, key: s
 def kway_merge(lists: list[np.ndarray], keys: list[np.ndarray], reach: list[np.ndarray], relation: str = "front") -> tuple[list[tuple[int, int]], int]:
     """(list, row) of the merged front of key-ordered lists, and how many rows were read.
 
-    Lists are read from the least head on, and none beyond the running cutoff.
+    Lists are read from the least head on, and none beyond the running cutoff:
+    the order of all rows by key, lists in turn at ties.
     """
-    import heapq
-
-    test = block_strictly_dominates if relation == "core" else block_dominates
-    heads = [(k[0], i, 0) for i, k in enumerate(keys) if len(k)]
-    heapq.heapify(heads)
-    window: list[tuple[int, int]] = []
-    rows = np.zeros((0, lists[0].shape[1] if lists else 1))
-    cutoff, read = np.inf, 0
-    while heads:
-        key, i, at = heapq.heappop(heads)
-        if key > cutoff:
-            break
-        read += 1
-        point = lists[i][at][None, :]
-        if not test(rows, point).any():
-            stay = ~test(point, rows)[0]
-            rows = np.vstack((rows[stay], point))
-            window = [w for w, s in zip(window, stay, strict=True) if s] + [(i, at)]
-            cutoff = min(cutoff, reach[i][at])
-        if at + 1 < len(keys[i]):
-            heapq.heappush(heads, (keys[i][at + 1], i, at + 1))
-    return window, read
+    sizes = [len(k) for k in keys]
+    if not sum(sizes):
+        return [], 0
+    scan = Scan(next(x.shape[1] for x in lists if len(x)), relation)
+    kept, _ = scan.take(*(np.concatenate([x for x in parts if len(x)]) for parts in (lists, keys, reach)))
+    which, first = np.repeat(np.arange(len(sizes)), sizes), np.concatenate(([0], np.cumsum(sizes)))
+    return [(int(which[i]), int(i - first[which[i]])) for i in kept], scan.rows_scanned

@@ -79,25 +79,77 @@ def fold(rows: DataFrame, space: Space, scaling: Scaling, dims: Sequence[str], *
     return scan_groups(rows.withColumn("__g", F.lit(0)), space, scaling, dims, ("__g",), relation=relation, order="sum").drop("__g")
 
 
+def against(rows: DataFrame, vectors: DataFrame, names: Sequence[str], strict: bool) -> DataFrame:
+    """``rows`` that none of ``vectors``, few enough to be broadcast, beats."""
+    table = vectors.toArrow()
+    shared = rows.sparkSession.sparkContext.broadcast(np.column_stack([table.column(c).to_numpy() for c in names]) if table.num_rows else np.zeros((0, len(names))))
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rivals = shared.value[np.argsort(shared.value.sum(axis=1), kind="stable")]  # those that beat most come first
+        for batch in batches:
+            yield batch.filter(pa.array(~beaten(matrix(batch, names), rivals, strict)))
+
+    return rows.mapInArrow(work, _fields(rows))
+
+
 def cross_filter(fronts: DataFrame, space: Space, scaling: Scaling, dims: Sequence[str], *, relation: str = "front", most: int = BROADCAST_ROWS) -> DataFrame:
     """Each partition drops its rows that any partial front's row beats; no shuffle, no single task.
 
-    The vectors of the fronts are broadcast if they're at most ``most``; with
-    more, a balanced tree merges instead.
+    The vectors of the fronts are broadcast if they're at most ``most``; more
+    meet block against block.
     """
+    return settle(fronts, space, dims, relation=relation, most=most)
+
+
+def settle(partial: DataFrame, space: Space, dims: Sequence[str], *, relation: str = "front", most: int = BROADCAST_ROWS) -> DataFrame:
+    """What is left of partial fronts or cores, by a broadcast filter or block against block."""
     names = [d.column for d in space.subspace(dims)]
-    fronts = cut(fronts)
-    vectors = fronts.select(*names).distinct()
+    partial = cut(partial)
+    vectors = partial.select(*names).distinct()
     if vectors.limit(most + 1).count() > most:
-        return fold(fronts, space, scaling, dims, relation=relation)
-    table = vectors.toArrow()
-    shared = fronts.sparkSession.sparkContext.broadcast(np.column_stack([table.column(c).to_numpy() for c in names]) if table.num_rows else np.zeros((0, len(names))))
+        return block_merge(partial, space, dims, relation=relation)
+    return against(partial, vectors, names, relation == "core")
 
-    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            yield batch.filter(pa.array(~beaten(matrix(batch, names), shared.value, relation == "core")))
 
-    return fronts.mapInArrow(work, _fields(fronts))
+#: Rows a task holds when blocks meet.
+BLOCK_ROWS = 1 << 17
+
+
+def block_merge(partial: DataFrame, space: Space, dims: Sequence[str], *, by: Sequence[str] = (), relation: str = "front", block_rows: int = BLOCK_ROWS) -> DataFrame:
+    """What is left of each group's partial fronts: a block of a group's rows is held, all its vectors stream past.
+
+    A group of n rows becomes n / ``block_rows`` tasks and none holds more than a
+    block, however large the group.
+    """
+    names, by = [d.column for d in space.subspace(dims)], list(by)
+    rows = cut(partial.withColumn("__n", F.monotonically_increasing_id()))  # places are fixed by the checkpoint
+    blocks = F.ceil(F.col("__size") / block_rows).cast("int")
+    if by:
+        rows = rows.join(rows.groupBy(*by).agg(F.count("*").alias("__size")), by)
+    else:
+        rows = rows.withColumn("__size", F.lit(rows.count()))
+    held = rows.withColumns({"__i": F.pmod("__n", blocks).cast("int"), "__side": F.lit(0)}).drop("__n", "__size")
+    passing = rows.select(*by, *names, F.explode(F.sequence(F.lit(0), blocks - 1)).alias("__i"), F.lit(1).alias("__side"))
+    columns, strict = partial.columns, relation == "core"
+
+    def work(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own, v, alive = [], None, None
+        for batch in batches:
+            first = batch.column(batch.schema.get_field_index("__side")).to_numpy() == 0
+            if first.any():
+                own.append(batch.filter(pa.array(first)))
+            if first.all():
+                continue
+            if v is None:
+                v = np.vstack([matrix(b, names) for b in own])
+                alive = np.arange(len(v))
+            alive = alive[~beaten(v[alive], matrix(batch.filter(pa.array(~first)), names), strict)]
+        if own:
+            table = pa.Table.from_batches(own).select(columns)
+            yield from table.take(pa.array(np.sort(alive))).combine_chunks().to_batches()
+
+    both = held.unionByName(passing, allowMissingColumns=True).repartition(*by, "__i").sortWithinPartitions(*by, "__i", "__side")
+    return both.groupBy(*by, "__i").applyInArrow(work, _fields(partial)).select(*columns)
 
 
 def rows_and_stats(scanned: DataFrame) -> tuple[DataFrame, DataFrame]:

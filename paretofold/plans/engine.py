@@ -44,7 +44,7 @@ def subspace_front(
     key: str = "query",
     ledger: bool = False,
     local_stop: bool | None = None,
-    merge_strategy: str = "resort",
+    merge_strategy: str = "kway",
     index: str = "scan",
 ) -> Result:
     """The front of ``dims`` over all site cores.

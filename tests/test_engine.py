@@ -4,6 +4,8 @@ import pytest
 from paretofold.functions.space import Dim, Scaling, SkylineError, Space, subspaces
 from paretofold.operators.core import admit_shard, core, evict_shard, shard_core, site_core
 from paretofold.operators.front import front, front_per_group
+from paretofold.operators.grouped import scan_groups
+from paretofold.operators.merge import block_merge, settle
 from paretofold.plans import baselines, cutoff, laws, planner
 from paretofold.plans.engine import MODES, subspace_front
 from paretofold.plans.overlay import chain, random_overlay, spanning_tree, star, tree_frame
@@ -90,8 +92,29 @@ def test_a_cutoff_on_the_stored_key_alone_ships_more(spark):
 
 @pytest.mark.parametrize("dims", [["x1"], ["x2", "x0"], ["x0", "x1", "x3", "x1"]])
 def test_front_forms_agree(grid, dims):
-    for algorithm in ("auto", "fold", "cross", "anti_join"):
+    for algorithm in ("auto", "least", "fold", "pilot", "cross", "anti_join"):
         assert ids(front(grid[0], SPACE, dims, algorithm=algorithm)) == truth(grid, list(dict.fromkeys(dims)))
+    for algorithm in ("auto", "fold", "pilot", "cross", "anti_join"):
+        assert ids(front(grid[0], SPACE, dims, algorithm=algorithm, relation="core")) == truth(grid, list(dict.fromkeys(dims)), strict=True)
+
+
+def test_merges_in_blocks_agree(grid, cores, monkeypatch):
+    rows, scaling = grid[0], cores[1]
+    shards = shard_core(rows, SPACE, scaling).persist()
+    whole = ids(cores[0])
+    parts = scan_groups(shards, SPACE, scaling, NAMES, ("site_id", "shard_id"), relation="core")
+    assert ids(block_merge(parts, SPACE, NAMES, by=("site_id",), relation="core", block_rows=40)) == whole
+    assert ids(site_core(shards, SPACE, scaling, salts=3)) == whole
+    assert ids(settle(shards, SPACE, NAMES, relation="core", most=5)) == truth(grid, NAMES, strict=True)
+    for algorithm in ("least", "scan"):
+        assert ids(core(rows, SPACE, scaling, algorithm)) == truth(grid, NAMES, strict=True)
+
+
+def test_raw_rows_are_reduced_before_they_move(grid):
+    shards = shard_core(grid[0], SPACE, Scaling.identity())
+    plan = shards._jdf.queryExecution().sparkPlan().toString()
+    assert plan.index("FlatMapGroups") < plan.index("MapInArrow") and "Exchange" not in plan[plan.index("MapInArrow") :]
+    assert shards._jdf.queryExecution().executedPlan().toString().count("Exchange") == 1
 
 
 @pytest.mark.parametrize("mode", MODES)

@@ -53,3 +53,39 @@ def test_index_kinds_agree(kind, strict):
     index.add(v[:500])
     index.add(v[500:600])
     assert (index.beaten(v[600:]) == beaten(v[600:], v[:600], strict)).all()
+
+
+def row_by_row(v, keys, reach, relation):
+    """The published scan: rows in key order, a stop above the cutoff, every row read tested against the window."""
+    beats = (lambda a, b: (a < b).all()) if relation == "core" else (lambda a, b: (a <= b).all() and (a < b).any())
+    window, cutoff, read, tests = [], np.inf, 0, 0
+    for i in np.argsort(keys, kind="stable"):
+        if keys[i] > cutoff:
+            break
+        read += 1
+        tests += len(window)
+        if any(beats(v[w], v[i]) for w in window):
+            continue
+        window = [w for w in window if not beats(v[i], v[w])] + [i]
+        cutoff = min(cutoff, reach[i])
+    return sorted(window), read, tests, cutoff
+
+
+@settings(max_examples=80, deadline=None)
+@given(points, st.sampled_from(["front", "core"]), st.integers(1, 3), st.integers(3, 40))
+def test_counters_are_those_of_a_row_by_row_scan(v, relation, k, block):
+    from paretofold.operators import kernel
+
+    own, keys, reach = v[:, :k], v.min(axis=1), v[:, :k].max(axis=1)
+    want = row_by_row(own, keys, reach, relation)
+    size, kernel.BLOCK = kernel.BLOCK, block
+    try:
+        order = np.argsort(keys, kind="stable")
+        scan, kept = Scan(k, relation), np.zeros(0, dtype=int)
+        for at in range(0, len(v), 17):  # batches follow one another in key order
+            part = order[at : at + 17]
+            new, stay = scan.take(own[part], keys[part], reach[part])
+            kept = np.concatenate((kept[stay], part[new]))
+    finally:
+        kernel.BLOCK = size
+    assert (sorted(kept.tolist()), scan.rows_scanned, scan.window.tests, scan.cutoff) == want
