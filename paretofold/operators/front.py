@@ -76,6 +76,8 @@ def front_by_least(bound: DataFrame, space: Space, dims: Sequence[str], last: st
 
 #: Groups that a task may hold all of.
 GROUPS = 1 << 16
+#: Groups that the driver compares itself.
+FEW = 1 << 13
 
 
 def few_valued(bound: DataFrame, space: Space, dims: Sequence[str]) -> str | None:
@@ -92,6 +94,28 @@ def _grouped(bound: DataFrame, space: Space, dims: Sequence[str], last: str) ->
     return groups if groups.limit(GROUPS + 1).count() <= GROUPS else None
 
 
+def _front_of_groups(groups: DataFrame, names: Sequence[str]) -> DataFrame:
+    """The front of at most ``GROUPS`` vectors; a few need no task of their own."""
+    if groups.limit(FEW + 1).count() > FEW:
+        return against(groups, groups, names, False).select(*names)
+    table = groups.select(*names).toArrow()
+    v = np.column_stack([c.to_numpy() for c in table.columns])
+    return groups.sparkSession.createDataFrame(table.filter(pa.array(~beaten(v, v))))
+
+
+def _rivals(v: np.ndarray, every: np.ndarray, lows: np.ndarray) -> np.ndarray:
+    """The least of ``lows``, which rise, among the rows of ``every`` that are smaller on all columns."""
+    rival, left = np.full(len(v), np.inf), np.arange(len(v))
+    for at in range(0, len(every), 512):
+        if not len(left):
+            break
+        smaller = block_strictly_dominates(every[at : at + 512], v[left])
+        hit = smaller.any(axis=0)
+        rival[left[hit]] = lows[at : at + 512][smaller.argmax(axis=0)[hit]]
+        left = left[~hit]
+    return rival
+
+
 def core_by_least(bound: DataFrame, space: Space, last: str) -> DataFrame | None:
     """The core by each group's rival; None with too many groups."""
     groups = _grouped(bound, space, space.names, last)
@@ -99,29 +123,22 @@ def core_by_least(bound: DataFrame, space: Space, last: str) -> DataFrame | None
         return None
     keys, low = [d.column for d in space.dims if d.name != last], space[last].column
     table = groups.toArrow()  # at most ``GROUPS`` rows
-    value = table.column(low).to_numpy()
-    order = np.argsort(value, kind="stable")
-    shared = bound.sparkSession.sparkContext.broadcast((np.column_stack([table.column(k).to_numpy() for k in keys] or [value])[order], value[order]))
-
-    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        every, lows = shared.value
-        for batch in batches:
-            v, rival = matrix(batch, keys), np.full(batch.num_rows, np.inf)
-            left = np.arange(len(v))
-            for at in range(0, len(every), 512):  # in order of the last value, so the first smaller group has the least
-                if not len(left):
-                    break
-                smaller = block_strictly_dominates(every[at : at + 512], v[left]) if keys else np.ones((len(every[at : at + 512]), len(left)), bool)
-                hit = smaller.any(axis=0)
-                rival[left[hit]] = lows[at : at + 512][smaller.argmax(axis=0)[hit]]
-                left = left[~hit]
-            yield batch.select(keys).append_column("__rival", pa.array(rival)) if keys else pa.record_batch([pa.array(rival)], names=["__rival"])
-
-    fields = ", ".join([*[f"`{k}` double" for k in keys], "__rival double"])
-    spread = groups.repartition(bound.sparkSession.sparkContext.defaultParallelism) if len(value) > 4096 else groups
-    rivals = spread.mapInArrow(work, fields)
+    lows = table.column(low).to_numpy()
     if not keys:
-        return bound.where(F.col(low) <= F.lit(float(value.min()) if len(value) else 0.0))
+        return bound.where(F.col(low) <= F.lit(float(lows.min(initial=np.inf))))
+    order = np.argsort(lows, kind="stable")
+    every, lows = np.column_stack([table.column(k).to_numpy() for k in keys])[order], lows[order]
+    spark = bound.sparkSession
+    if len(every) <= FEW:
+        rivals = spark.createDataFrame(pa.table({**dict(zip(keys, every.T, strict=True)), "__rival": _rivals(every, every, lows)}))
+    else:
+        shared = spark.sparkContext.broadcast((every, lows))
+
+        def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                yield batch.select(keys).append_column("__rival", pa.array(_rivals(matrix(batch, keys), *shared.value)))
+
+        rivals = groups.repartition(spark.sparkContext.defaultParallelism).mapInArrow(work, ", ".join([*[f"`{k}` double" for k in keys], "__rival double"]))
     kept = bound.join(F.broadcast(rivals), keys).where(F.col(low) <= F.col("__rival"))  # at most ``GROUPS`` rows
     return kept.select(*bound.columns)
 
@@ -165,7 +182,7 @@ def front(bound: DataFrame, space: Space, dims: Sequence[str], *, scaling: Scali
             found = core_by_least(bound, sub, last)
         elif last and (groups := _grouped(bound, sub, sub.names, last)) is not None:
             names = [d.column for d in own]
-            kept = against(groups, groups, names, False).select(*names)
+            kept = _front_of_groups(groups, names)
             found = bound.join(F.broadcast(kept), names, "left_semi").select(*bound.columns)  # at most ``GROUPS`` rows
         if found is not None:
             return found

@@ -78,6 +78,17 @@ def _core_size(d: int, by: str) -> str:
     return f"(SELECT count(*) FROM w a WHERE NOT EXISTS (SELECT 1 FROM w b WHERE b.{by} = a.{by} AND {beats('b', 'a', [f'x{i}' for i in range(d)], True)}))"
 
 
+#: Cutoffs of the four policies at each site with rows, and the sites' cores with key and reach.
+POLICIES = f"""{SCALED}, {TREE}, m AS (SELECT site_id, min(reach) AS r FROM x GROUP BY 1),
+q AS (SELECT m.site_id, 'none' AS policy, 'inf'::DOUBLE AS cut FROM m UNION ALL SELECT m.site_id, 'global', (SELECT min(r) FROM m) FROM m
+UNION ALL SELECT m.site_id, 'origin', coalesce((SELECT min(r) FROM m JOIN tree USING (site_id) WHERE site_id = root), 'inf'::DOUBLE) FROM m
+UNION ALL SELECT m.site_id, 'relayed', least(m.r, coalesce(b.r, 'inf'::DOUBLE), coalesce(o.r, 'inf'::DOUBLE)) FROM m JOIN tree ON tree.site_id = m.site_id LEFT JOIN m b ON b.site_id = head LEFT JOIN m o ON o.site_id = root),
+c AS (SELECT * FROM x a WHERE NOT EXISTS (SELECT 1 FROM x b WHERE {beats("b", "a", list(LINE.values()), True)} AND b.site_id = a.site_id)),
+l AS (SELECT c.*, policy, cut FROM c JOIN q ON q.site_id = c.site_id AND floor_key <= cut AND low_u <= cut)"""
+#: Each policy's answers at the sites: of what the cutoff leaves, the front.
+SENT = f"""s AS (SELECT l.* FROM l JOIN (SELECT * FROM t a WHERE NOT EXISTS (SELECT 1 FROM t b WHERE {beats("b", "a", [LINE[d] for d in U])} AND b.site_id = a.site_id)) f
+ON f.site_id = l.site_id AND f.l_orderkey = l.l_orderkey AND f.l_suppkey = l.l_suppkey AND {" AND ".join(f"f.{c} = l.{c}" for c in LINE.values())})"""
+
 _subsets = [c for n in range(1, 5) for c in combinations(LINE, n)]
 
 ORACLES: dict[str, str] = {
@@ -98,7 +109,7 @@ ORACLES: dict[str, str] = {
     "front_per_group_segment": plain(_MAX, ("neg", "c_nationkey"), "c_custkey, c_mktsegment, c_acctbal, c_nationkey", by=["c_mktsegment"]),
     "front_mixed_docs": "WITH j AS (SELECT doc_id, n_chars, quality, toxic FROM documents JOIN labels USING (doc_id)), g AS (SELECT quality, toxic, min(n_chars) AS c FROM j GROUP BY 1, 2), f AS (SELECT * FROM g a WHERE NOT EXISTS (SELECT 1 FROM g b WHERE b.c <= a.c AND b.quality >= a.quality AND b.toxic <= a.toxic AND (b.c < a.c OR b.quality > a.quality OR b.toxic < a.toxic))) SELECT doc_id, n_chars, j.quality, j.toxic FROM j JOIN f ON j.quality = f.quality AND j.toxic = f.toxic AND n_chars = c",
     "front_embeddings_6": plain("SELECT vec_id, " + ", ".join(f"embedding[{i + 1}]::DOUBLE AS e{i}" for i in range(6)) + " FROM embeddings", [f"e{i}" for i in range(6)], "vec_id"),
-    "array_dominance_embeddings": "WITH v AS (SELECT vec_id, embedding[1] AS a, embedding[2] AS b, embedding[3] AS c FROM embeddings) SELECT x.vec_id, count(*) AS n_dominated FROM v x JOIN v y ON x.a <= y.a AND x.b <= y.b AND x.c <= y.c AND (x.a < y.a OR x.b < y.b OR x.c < y.c) WHERE x.vec_id < 10 GROUP BY 1",
+    "array_dominance_embeddings": "WITH v AS (SELECT vec_id, embedding[1] AS a, embedding[2] AS b, embedding[3] AS c FROM embeddings) SELECT x.vec_id, count(y.vec_id) AS n_dominated FROM v x LEFT JOIN v y ON x.a <= y.a AND x.b <= y.b AND x.c <= y.c AND (x.a < y.a OR x.b < y.b OR x.c < y.c) GROUP BY 1",
     "core_part": plain(PARTS, PART, PART_OUT, strict=True),
     "core_lineitem_4d": core_of_line("SELECT * FROM lineitem"),
     "shard_core_by_supplier": plain("SELECT * FROM lineitem", list(LINE.values()), ROW, by=["l_suppkey"], strict=True),
@@ -117,6 +128,16 @@ ORACLES: dict[str, str] = {
     "global_cutoff_survivors": survivors("(SELECT min(reach) FROM x)", "WHERE floor_key <= cut"),
     "query_key_survivors": survivors("(SELECT min(reach) FROM x)", "WHERE floor_key <= cut AND low_u <= cut"),
     "relayed_cutoff_per_site": f"WITH {SCALED}, {TREE}, m AS (SELECT site_id, min(reach) AS r FROM x GROUP BY 1), c AS (SELECT tree.site_id, least(coalesce(a.r, 'inf'::DOUBLE), coalesce(b.r, 'inf'::DOUBLE), coalesce(o.r, 'inf'::DOUBLE)) AS cut FROM tree LEFT JOIN m a ON a.site_id = tree.site_id LEFT JOIN m b ON b.site_id = head LEFT JOIN m o ON o.site_id = root) SELECT x.site_id, count(*) FILTER (WHERE floor_key <= cut) AS n_left FROM x JOIN c ON c.site_id = x.site_id GROUP BY 1",
+    "pilot_core_part": plain(PARTS, PART, PART_OUT, strict=True),
+    "store_build": f"WITH t AS ({SITED}) {ANTI}",
+    "streaming_restart": f"WITH t AS ({SITED}) {ANTI}",
+    "mode_survivors": f"WITH {POLICIES} SELECT policy, site_id, count(*) AS n_left FROM l GROUP BY 1, 2",
+    "mode_rows_scanned": f"WITH {POLICIES}, g AS (SELECT policy, site_id, floor_key, min(cut) AS cut, count(*) AS n, min(reach) AS r FROM l GROUP BY 1, 2, 3), w AS (SELECT *, min(r) OVER (PARTITION BY policy, site_id ORDER BY floor_key ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS before FROM g) SELECT policy, site_id, coalesce(sum(n) FILTER (WHERE floor_key <= cut AND (before IS NULL OR floor_key <= before)), 0)::BIGINT AS n_scanned FROM w GROUP BY 1, 2",
+    "mode_rows_sent": f"WITH {POLICIES}, {SENT} SELECT policy, site_id, count(*) AS n_sent FROM s GROUP BY 1, 2",
+    "mode_link_rows": f"""WITH {POLICIES}, {SENT}, p AS (SELECT s.*, head, root, depth FROM s JOIN tree ON tree.site_id = s.site_id),
+g AS (SELECT policy, site_id AS link, l_extendedprice, l_discount, l_tax FROM p WHERE site_id <> head AND site_id <> root UNION ALL SELECT policy, head, l_extendedprice, l_discount, l_tax FROM p WHERE head <> root),
+u AS (SELECT policy, count(*) AS n FROM g a WHERE NOT EXISTS (SELECT 1 FROM g b WHERE b.policy = a.policy AND b.link = a.link AND {beats("b", "a", [LINE[d] for d in U])}) GROUP BY 1)
+SELECT policy, 'central' AS merge, sum(depth)::BIGINT AS n_hop_rows FROM p GROUP BY 1 UNION ALL SELECT k.policy, 'relayed', coalesce(u.n, 0)::BIGINT FROM (VALUES ('none'), ('origin'), ('relayed'), ('global')) AS k(policy) LEFT JOIN u USING (policy)""",
     "site_front_sizes": f"WITH t AS ({SITED}), {SITE_FRONT} SELECT site_id, count(*) AS n_front FROM f GROUP BY 1",
     "volume_rows_central": f"WITH t AS ({SITED}), {SITE_FRONT}, {TREE} SELECT coalesce(sum(depth), 0)::BIGINT AS n_hop_rows FROM f JOIN tree ON tree.site_id = f.site_id",
     "volume_rows_relayed": f"WITH t AS ({SITED}), {TREE}, s AS (SELECT tree.site_id, head, root, l_extendedprice, l_discount, l_tax FROM t JOIN tree ON tree.site_id = t.site_id), g AS (SELECT site_id AS link, l_extendedprice, l_discount, l_tax FROM s WHERE site_id <> head AND site_id <> root UNION ALL SELECT head, l_extendedprice, l_discount, l_tax FROM s WHERE head <> root) SELECT link AS site_id, count(*) AS n_rows FROM g a WHERE NOT EXISTS (SELECT 1 FROM g b WHERE b.link = a.link AND {beats('b', 'a', [LINE[d] for d in U])}) GROUP BY 1",

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Callable, Sequence
 from functools import reduce
@@ -20,8 +19,9 @@ from .operators.grouped import scan_groups
 from .operators.merge import cross_filter, merge_central
 from .plans import baselines, cutoff, laws, planner
 from .plans.engine import MODES, subspace_front
-from .plans.lineage import cut
+from .plans.lineage import cut, shared_folder
 from .plans.overlay import spanning_tree, tree_frame
+from .sources.corestore import CoreStore
 from .streaming import StreamingCores, front_by_session, front_by_window
 
 U = ("price", "disc", "tax")
@@ -36,11 +36,30 @@ def line_cores(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, Scaling]:
     return cut(cores_.site_core(cores_.shard_core(rows, LINE, scaling), LINE, scaling)), scaling
 
 
+_STORES: dict[tuple[str, str], str] = {}
+
+
+def line_store(spark: SparkSession, sf_dir: str) -> CoreStore:
+    """The stored cores of the offers, built once a session and folder: preprocessing, which queries share."""
+    key = (spark.sparkContext.applicationId, sf_dir)
+    if key not in _STORES:
+        path = f"{shared_folder(spark)}/cores-{uuid.uuid4().hex}"
+        CoreStore.build(line_offers(spark, sf_dir), LINE, path)
+        _STORES[key] = path
+    return CoreStore(spark, _STORES[key])
+
+
+def store_build(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The stored cores, built anew; what a mode's query doesn't pay again."""
+    _STORES.pop((spark.sparkContext.applicationId, sf_dir), None)
+    return line_store(spark, sf_dir).read().select("site_id", *OUT)
+
+
 def _mode(name: str) -> Query:
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-        cores, scaling = line_cores(spark, sf_dir)
+        store = line_store(spark, sf_dir)
         links, origin = region_links(spark, sf_dir)
-        return subspace_front(cores, LINE, scaling, U, mode=name, links=links, origin=origin).rows.select(*OUT)
+        return subspace_front(store.read(), LINE, store.scaling, U, mode=name, links=links, origin=origin).rows.select(*OUT)
 
     return query
 
@@ -144,8 +163,9 @@ def ship_all_part(spark, sf):
 
 
 def all_subspaces_sizes(spark, sf):
-    """The size of the front of each of the 15 subspaces."""
+    """The size of the front of each of the 15 subspaces, all from the one core of the whole space."""
     rows = line_offers(spark, sf)
+    rows = cut(cores_.core(rows, LINE, Scaling.bounds(rows, LINE)).select(*[d.column for d in LINE.dims]))
     out = None
     for dims in subspaces(LINE.names):
         one = front(rows, LINE, dims).agg(F.count("*").alias("n_rows")).select(F.lit(",".join(dims)).alias("dims"), "n_rows")
@@ -256,7 +276,7 @@ def streaming_admit(spark, sf):
     rows = line_offers(spark, sf)
     scaling = Scaling.bounds(rows, LINE)
     source = table(spark, sf, "lineitem")
-    shared = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="stream-")
+    shared = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
     reader = spark.readStream.schema(source.schema)
     if source.inputFiles()[0].endswith("/lineitem.parquet"):  # one file: the stream reads its folder
         stream = reader.option("pathGlobFilter", "lineitem.parquet").parquet(sf)
@@ -264,7 +284,19 @@ def streaming_admit(spark, sf):
         stream = reader.parquet(f"{sf}/lineitem.parquet")
     sites = table(spark, sf, "supplier").select(F.col("s_suppkey").alias("shard_id"), F.col("s_nationkey").cast("int").alias("site_id"))
     offers = stream.select("l_orderkey", "l_suppkey", "l_quantity", "l_extendedprice", "l_discount", "l_tax").join(sites, F.col("l_suppkey") == F.col("shard_id"))
-    return StreamingCores(LINE, scaling).run(offers, f"{shared}/stream-{uuid.uuid4().hex}").select("site_id", *OUT)
+    return StreamingCores(LINE, scaling, f"{shared}/cores").run(offers, f"{shared}/checkpoint").select("site_id", *OUT)
+
+
+def streaming_restart(spark, sf):
+    """Site cores after two batches, a second delivery of both, and a new driver for the third."""
+    rows = line_offers(spark, sf)
+    scaling, path = Scaling.bounds(rows, LINE), f"{shared_folder(spark)}/restart-{uuid.uuid4().hex}"
+    parts = [rows.where(F.pmod("l_orderkey", F.lit(3)) == k) for k in range(3)]
+    for k in (0, 1, 0, 1):
+        StreamingCores(LINE, scaling, path).admit(parts[k], k)
+    again = StreamingCores(LINE, scaling, path)
+    again.admit(parts[2], 2)
+    return again.store(spark).read().select("site_id", *OUT)
 
 
 def front_per_group_segment(spark, sf):
@@ -365,6 +397,69 @@ def pilot_front(spark, sf):
     return front(line_offers(spark, sf), LINE, U, algorithm="pilot").select(*OUT)
 
 
+def pilot_core_part(spark, sf):
+    return front(_part(spark, sf), PART, PART.names, algorithm="pilot", relation="core").select(*PART_OUT)
+
+
+def _policies(spark, sf) -> tuple[DataFrame, DataFrame, DataFrame, Scaling]:
+    """Each policy's cutoff at each site; the stored cores; the tree."""
+    store = line_store(spark, sf)
+    cores, scaling = store.read(), store.scaling
+    links, origin = region_links(spark, sf)
+    tree = tree_frame(spark, spanning_tree(links, origin))
+    sites = cores.select("site_id").distinct()
+    fixed = {"none": float("inf"), "origin": cutoff.origin_cutoff(cores, LINE, scaling, U, origin), "global": cutoff.global_cutoff(cores, LINE, scaling, U)}
+    rows = [sites.select(F.lit(p).alias("policy"), "site_id", F.lit(t).alias("cutoff")) for p, t in fixed.items()]
+    relayed = cutoff.relayed_cutoffs(cores, LINE, scaling, U, tree).join(sites, "site_id", "left_semi").select(F.lit("relayed").alias("policy"), "site_id", "cutoff")
+    return cut(reduce(DataFrame.unionByName, [*rows, relayed])), cores, tree, scaling
+
+
+def _policy_rows(spark, sf) -> tuple[DataFrame, DataFrame, Scaling]:
+    """A policy's cores at each site, as far as the site's own cutoff lets them; the tree."""
+    cuts, cores, tree, scaling = _policies(spark, sf)
+    low = F.least(*[scaling.of(d) for d in LINE.subspace(U)])
+    rows = cores.join(F.broadcast(cuts), "site_id").where((F.col(KEY) <= F.col("cutoff")) & (low <= F.col("cutoff")))  # policies times sites
+    return rows, tree, scaling
+
+
+def mode_survivors(spark, sf):
+    """Rows of each site's core that each policy's cutoff leaves."""
+    return _policy_rows(spark, sf)[0].groupBy("policy", "site_id").agg(F.count("*").alias("n_left"))
+
+
+def mode_rows_scanned(spark, sf):
+    """Rows that each site reads in key order before its own running cutoff stops it."""
+    rows, _, scaling = _policy_rows(spark, sf)
+    scanned = scan_groups(rows, LINE, scaling, U, ("policy", "site_id"), cutoff_column="cutoff", stats=True)
+    return scanned.where("__stats is not null").select("policy", "site_id", F.col("__stats.rows_scanned").alias("n_scanned"))
+
+
+def _sent(spark, sf) -> tuple[DataFrame, DataFrame, Scaling]:
+    rows, tree, scaling = _policy_rows(spark, sf)
+    return scan_groups(rows, LINE, scaling, U, ("policy", "site_id"), cutoff_column="cutoff"), tree, scaling
+
+
+def mode_rows_sent(spark, sf):
+    """Rows of each site's own answer under each policy."""
+    return _sent(spark, sf)[0].groupBy("policy", "site_id").agg(F.count("*").alias("n_sent"))
+
+
+def mode_link_rows(spark, sf):
+    """Rows over links in all, under each policy, when lists go to the origin unmerged and when each site merges them."""
+    from .operators.merge import merge_relayed
+
+    found, tree, scaling = _sent(spark, sf)
+    found = cut(found)
+    depths = F.broadcast(tree.select("site_id", "depth"))  # one row a site
+    out = found.join(depths, "site_id").groupBy("policy").agg(F.sum("depth").cast("long").alias("n_hop_rows")).select("policy", F.lit("central").alias("merge"), "n_hop_rows")
+    for policy in ("global", "none", "origin", "relayed"):
+        log: list[DataFrame] = []
+        merge_relayed(found.where(F.col("policy") == policy).drop("policy", "cutoff"), tree, LINE, scaling, U, log=log)
+        each = reduce(DataFrame.unionByName, log).agg(F.coalesce(F.sum("n"), F.lit(0)).cast("long").alias("n_hop_rows"))
+        out = out.unionByName(each.select(F.lit(policy).alias("policy"), F.lit("relayed").alias("merge"), "n_hop_rows"))
+    return out
+
+
 def collapse_least_front(spark, sf):
     return front_by_least(line_offers(spark, sf), LINE, LINE.names, "price").select(*OUT)
 
@@ -408,7 +503,7 @@ def queries() -> dict[str, Query]:
         value_match_superset_part, union_of_fronts_part, full_space_missing_part, anti_join_part, ship_all_part, all_subspaces_sizes, origin_cutoff_survivors, global_cutoff_survivors, query_key_survivors,
         relayed_cutoff_per_site, site_front_sizes, volume_rows_central, volume_rows_relayed, resort_merge, kway_merge, cross_filter_merge, admit_shard_core, evict_shard_core, streaming_admit,
         front_per_group_segment, front_constrained_1998, front_daily_events, front_sliding_events, front_session_events, json_dim_events, layers_part, topk_reach, dominance_count_supplier, wide_offer_front_k3,
-        collapsed_vectors, as_of_event_price, udtf_front, udaf_front, planned_front, pilot_front, collapse_least_front, laws_part, no_containment_part, mode_ledger,
+        collapsed_vectors, as_of_event_price, udtf_front, udaf_front, planned_front, pilot_front, pilot_core_part, collapse_least_front, store_build, streaming_restart, mode_survivors, mode_rows_scanned, mode_rows_sent, mode_link_rows, laws_part, no_containment_part, mode_ledger,
     )
     named = {
         "front_1d_discount": _line_front("disc"),
@@ -430,8 +525,7 @@ def queries() -> dict[str, Query]:
 def oracle_sql() -> dict[str, str]:
     from .oracles import ORACLES
 
-    # that SQL counts for ten vectors, the query for all
-    return {name: sql for name, sql in ORACLES.items() if name != "array_dominance_embeddings"}
+    return dict(ORACLES)
 
 
 __all__: Sequence[str] = ("flagship", "oracle_sql", "queries")

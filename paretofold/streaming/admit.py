@@ -1,45 +1,50 @@
 """Cores that grow with a stream, and fronts over time windows.
 
 A core of an append-only source never takes a row back, so a micro-batch is one
-more shard to admit.  The store's version is the batch's number: a batch that
-comes again after a failure is seen to be there already and is skipped, which
-keeps repeated delivery from counting rows twice.
+more shard to admit.  What a batch leaves is written with the batch's number, and
+the manifest last: a batch that comes again after a failure is seen to be there
+already and is skipped, one that was cut short is done anew, and a new driver
+goes on from what is written.
 """
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Sequence
+from datetime import datetime
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.space import Scaling, Space
 from ..operators.core import shard_core, site_core
 from ..operators.front import front_per_group
-from ..plans.lineage import cut
+from ..sources.corestore import CoreStore, latest_manifest, write_manifest
 
 
 class StreamingCores:
-    """``foreachBatch`` target that keeps site cores; scaling is frozen at the start."""
+    """``foreachBatch`` target that keeps site cores in a store; scaling is frozen at the start."""
 
-    def __init__(self, space: Space, scaling: Scaling):
-        self.space, self.scaling = space, scaling
-        self.cores: DataFrame | None = None
-        self.done: set[int] = set()
+    def __init__(self, space: Space, scaling: Scaling, path: str):
+        self.space, self.scaling, self.path = space, scaling, path
+
+    def store(self, spark: SparkSession) -> CoreStore | None:
+        return CoreStore(spark, self.path) if latest_manifest(spark, self.path) else None
 
     def admit(self, batch: DataFrame, batch_id: int) -> None:
-        if batch_id in self.done:
+        store = self.store(batch.sparkSession)
+        if store is not None:
+            if store.manifest["batch"] < batch_id:
+                store.admit(self.space.bind(batch), batch=batch_id)
             return
-        arrived = shard_core(self.space.bind(batch), self.space, self.scaling)
-        both = arrived if self.cores is None else self.cores.unionByName(arrived)
-        self.cores = cut(site_core(both, self.space, self.scaling))
-        self.done.add(batch_id)
+        cores = site_core(shard_core(self.space.bind(batch), self.space, self.scaling), self.space, self.scaling)
+        CoreStore.write(cores, self.space, self.scaling, self.path, version=1, batch=batch_id)
 
     def run(self, stream: DataFrame, checkpoint: str) -> DataFrame:
         """Take all that is there, then return the cores."""
         query = stream.writeStream.foreachBatch(self.admit).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
         query.awaitTermination()
-        return self.cores
+        return self.store(stream.sparkSession).read()
 
 
 def front_by_window(bound: DataFrame, space: Space, dims: Sequence[str], time: str, size: str, slide: str | None = None) -> DataFrame:
@@ -69,35 +74,42 @@ class MovingFronts:
 
     A row is late if it's older than the latest time seen in earlier batches less
     ``delay``; late rows are counted and left out, all others fold into their
-    pane.  Panes that no row can reach any more are final.
+    pane.  Panes that no row can reach any more are final.  Fronts, latest time
+    and count lie under ``path`` and outlive the driver.
     """
 
-    def __init__(self, space: Space, scaling: Scaling, dims: Sequence[str], time: str, size: str, delay: str):
-        self.space, self.scaling, self.dims, self.time, self.size, self.delay = space, scaling, list(dims), time, size, delay
-        self.fronts: DataFrame | None = None
-        self.latest = None
-        self.late = 0
-        self.done: set[int] = set()
+    def __init__(self, space: Space, scaling: Scaling, dims: Sequence[str], time: str, size: str, delay: str, path: str):
+        self.space, self.scaling, self.dims, self.time, self.size, self.delay, self.path = space, scaling, list(dims), time, size, delay, path.rstrip("/")
+
+    def state(self, spark: SparkSession) -> dict:
+        return latest_manifest(spark, self.path) or {"version": -1, "folder": None, "latest": None, "late": 0}
+
+    def fronts(self, spark: SparkSession) -> DataFrame | None:
+        folder = self.state(spark)["folder"]
+        return spark.read.parquet(f"{self.path}/{folder}") if folder else None
 
-    def _closed(self, column):
-        return column < F.lit(self.latest) - F.expr(f"interval {self.delay}")
+    def _closed(self, column, latest: str):
+        return column < F.lit(datetime.fromisoformat(latest)) - F.expr(f"interval {self.delay}")
 
     def admit(self, batch: DataFrame, batch_id: int) -> None:
-        if batch_id in self.done:
+        spark = batch.sparkSession
+        state, before = self.state(spark), self.fronts(spark)
+        if batch_id <= state["version"]:
             return
-        rows = self.space.bind(batch)
-        if self.latest is not None:
-            late = self._closed(F.col(self.time))
-            self.late += rows.where(late).count()
-            rows = rows.where(~late)
+        rows, late = self.space.bind(batch), state["late"]
+        if state["latest"]:
+            closed = self._closed(F.col(self.time), state["latest"])
+            late += rows.where(closed).count()
+            rows = rows.where(~closed)
         paned = rows.withColumn("pane", F.window(self.time, self.size)["start"])
-        both = paned if self.fronts is None else self.fronts.unionByName(paned)
-        self.fronts = cut(front_per_group(both, self.space, self.dims, ["pane"], scaling=self.scaling))
+        both = paned if before is None else before.unionByName(paned)
+        folder = f"b{batch_id}-{uuid.uuid4().hex[:8]}"
+        front_per_group(both, self.space, self.dims, ["pane"], scaling=self.scaling).write.parquet(f"{self.path}/{folder}")
         seen = batch.agg(F.max(self.time)).first()[0]
-        self.latest = max(x for x in (self.latest, seen) if x is not None) if seen or self.latest else None
-        self.done.add(batch_id)
+        latest = max((x for x in (state["latest"], seen and seen.isoformat()) if x), default=None)
+        write_manifest(spark, self.path, {"version": batch_id, "folder": folder, "latest": latest, "late": late})
 
-    def final(self) -> DataFrame:
+    def final(self, spark: SparkSession) -> DataFrame:
         """Fronts of panes that are closed."""
-        ends = F.col("pane") + F.expr(f"interval {self.size}")
-        return self.fronts.where(self._closed(ends) | (ends == F.lit(self.latest) - F.expr(f"interval {self.delay}")))
+        latest, ends = self.state(spark)["latest"], F.col("pane") + F.expr(f"interval {self.size}")
+        return self.fronts(spark).where(self._closed(ends, latest) | (ends == F.lit(datetime.fromisoformat(latest)) - F.expr(f"interval {self.delay}")))

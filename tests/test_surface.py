@@ -30,13 +30,35 @@ def test_a_stream_in_any_batches_gives_the_batch_cores(spark, tmp_path):
         rows.where(F.col("id") % 3 == i).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
     bound = SPACE.bind(rows)
     scaling = Scaling.bounds(bound, SPACE)
-    target = StreamingCores(SPACE, scaling)
+    target = StreamingCores(SPACE, scaling, str(tmp_path / "cores"))
     stream = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
     got = target.run(stream, str(tmp_path / "state"))
     want = ids(site_core(shard_core(bound, SPACE, scaling), SPACE, scaling))
-    assert ids(got) == want and len(target.done) == 3
+    assert ids(got) == want and target.store(spark).manifest["version"] == 3
     target.admit(rows, 0)  # a batch that comes again
-    assert ids(target.cores) == want
+    assert ids(target.store(spark).read()) == want and target.store(spark).manifest["version"] == 3
+
+
+def test_a_new_driver_goes_on_from_what_is_written(spark, tmp_path, monkeypatch):
+    rows = datagen.grid(spark, 600, 3, side=6, per_shard=50, per_site=3)
+    bound, path = SPACE.bind(rows), str(tmp_path / "cores")
+    scaling = Scaling.bounds(bound, SPACE)
+    want = ids(site_core(shard_core(bound, SPACE, scaling), SPACE, scaling))
+    parts = [rows.where(F.col("id") % 4 == i) for i in range(4)]
+    StreamingCores(SPACE, scaling, path).admit(parts[0], 0)
+    with monkeypatch.context() as broken:  # dies between data and manifest
+        broken.setattr("paretofold.sources.corestore.write_manifest", lambda *a: 1 / 0)
+        with pytest.raises(ZeroDivisionError):
+            StreamingCores(SPACE, scaling, path).admit(parts[1], 1)
+    monkeypatch.setattr("paretofold.sources.corestore.LAYERS", 2)
+    for k in (0, 1, 1, 2):
+        StreamingCores(SPACE, scaling, path).admit(parts[k], k)
+    last = StreamingCores(SPACE, scaling, path)
+    last.admit(rows.limit(0), 3)
+    last.admit(parts[3], 4)
+    store = last.store(spark)
+    assert ids(store.read()) == want and store.manifest["batch"] == 4 and len(store.manifest["layers"]) <= 2
+    assert ids(store.read(sites=[1])) == ids(store.read().where("site_id = 1"))
 
 
 def test_fronts_of_windows(spark):
@@ -51,15 +73,15 @@ def test_fronts_of_windows(spark):
     assert ids(sessions) == ids(daily)
 
 
-def test_late_rows_are_counted_and_left_out(spark):
+def test_late_rows_are_counted_and_left_out(spark, tmp_path):
     space = Space("x", "y")
     kind = "id int, at string, x double, y double"
     make = lambda rows: spark.createDataFrame(rows, kind).withColumn("at", F.col("at").cast("timestamp"))
-    fronts = MovingFronts(space, Scaling.identity(), ["x", "y"], "at", "1 day", "12 hours")
+    fronts = MovingFronts(space, Scaling.identity(), ["x", "y"], "at", "1 day", "12 hours", str(tmp_path / "panes"))
     fronts.admit(make([(1, "2024-01-01 05:00:00", 2.0, 2.0), (2, "2024-01-02 20:00:00", 1.0, 1.0)]), 0)
     fronts.admit(make([(3, "2024-01-01 06:00:00", 0.0, 0.0), (4, "2024-01-02 09:00:00", 0.0, 5.0), (5, "2024-01-02 10:00:00", 9.0, 9.0)]), 1)
     fronts.admit(make([(9, "2024-01-02 10:00:00", 0.0, 0.0)]), 1)
-    assert fronts.late == 1 and ids(fronts.fronts) == [1, 2, 4] and ids(fronts.final()) == [1]
+    assert fronts.state(spark)["late"] == 1 and ids(fronts.fronts(spark)) == [1, 2, 4] and ids(fronts.final(spark)) == [1]
 
 
 def test_sql_surface(spark):
