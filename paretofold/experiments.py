@@ -1,7 +1,9 @@
 """The experiments' workloads on the given tables and on generated points.
 
 Each returns, per setting and mode, the averages over its queries: rows, tests,
-bytes, modelled times, and gains over the naive mode.
+bytes, modelled times, and gains over the naive mode.  Registered settings are
+sized for one machine; ``PUBLISHED`` names the published ones, which the same
+functions take as parameters.
 """
 
 from __future__ import annotations
@@ -9,7 +11,6 @@ from __future__ import annotations
 from collections.abc import Callable, Iterable, Sequence
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from .functions.space import Dim, Scaling, Space
 from .offers import embedding_points, embedding_space, wide_offers, wide_space
@@ -21,8 +22,18 @@ from .plans.workload_run import averages, run_workload
 from .sources import datagen
 from .sources.workload import queries as draw
 
-#: Queries per setting; the published experiments average over 100.
-COUNT = 10
+#: Queries per setting; with several settings a smaller number by default.
+COUNT, SWEEP = 100, 20
+#: The published settings.
+PUBLISHED = {
+    "w_selectivity_uniform": {"dims": (5, 6, 7, 8, 9, 10), "n": 1_000_000},
+    "w_generated": {"n": 1_000_000},
+    "w_speedup_size": {"shards": (4000, 8000, 12_000)},
+    "w_large": {"shards": (20_000, 40_000, 60_000, 80_000)},
+    "w_degree": {"degrees": (4, 5, 6, 7), "n": 1_000_000},
+    "w_shard_size": {"sizes": (250, 500, 750, 1000), "shards": 4000},
+    "w_cardinality": {"sizes": (1_000_000, 5_000_000, 10_000_000, 20_000_000)},
+}
 MODES = ("naive", "FTFM", "FTPM", "RTFM", "RTPM", "GTTM")
 _NUMBERS = ("rows_in", "rows_scanned", "rows_sent", "tests", "hop_rows", "origin_rows", "answer_rows", "work_ms", "path_ms", "total_ms", "hop_bytes", "messages", "speedup", "total_gain")
 
@@ -43,13 +54,7 @@ def _frame(spark: SparkSession, rows: Iterable[tuple]) -> DataFrame:
     return spark.createDataFrame(list(rows), ", ".join(["setting string", "mode string", *[f"{n} double" for n in _NUMBERS]]))
 
 
-def hashed_sites(bound: DataFrame, shards: int, sites: int) -> DataFrame:
-    """Rows dealt over shards, and these over sites, by a hash."""
-    shard = F.pmod(F.xxhash64(*bound.columns), F.lit(shards)).cast("int")
-    return bound.withColumn("shard_id", shard).withColumn("site_id", F.pmod(F.col("shard_id"), F.lit(sites)).cast("int"))
-
-
-def selectivity_by_dims(spark: SparkSession, sf: str, dims: Sequence[int] = (5, 6, 7, 8)) -> DataFrame:
+def selectivity_by_dims(spark: SparkSession, sf: str, dims: Sequence[int] = (5, 6, 7, 8, 9, 10)) -> DataFrame:
     """Rows, shard-core rows and site-core rows for growing spaces."""
     out = []
     for d in dims:
@@ -60,62 +65,79 @@ def selectivity_by_dims(spark: SparkSession, sf: str, dims: Sequence[int] = (5,
     return spark.createDataFrame(out, "d int, n_rows long, n_shard_core long, n_site_core long")
 
 
-def w_compute_dim(spark, sf, dims=(5, 8), count=COUNT):
+def _points(spark: SparkSession, kind: str, n: int, d: int, per_shard: int = datagen.ROWS_PER_SHARD, per_site: int = datagen.SHARDS_PER_SITE) -> tuple[DataFrame, Space]:
+    space = Space(*[Dim(f"x{i}") for i in range(d)])
+    return space.bind(getattr(datagen, kind)(spark, n, d, per_shard=per_shard, per_site=per_site)), space
+
+
+def selectivity_uniform(spark: SparkSession, sf: str, dims: Sequence[int] = (5, 6, 7, 8, 9, 10), n: int = 50_000) -> DataFrame:
+    """Shares of uniform points that shards send and that sites keep."""
+    out = []
+    for d in dims:
+        rows, space = _points(spark, "uniform", n, d)
+        shards = cut(shard_core(rows, space, Scaling.identity()))
+        sent, kept = shards.count(), site_core(shards, space, Scaling.identity()).count()
+        out.append((d, n, sent, kept, sent / n, kept / n, kept / sent))
+    return spark.createDataFrame(out, "d int, n_rows long, n_sent long, n_kept long, sel_shard double, sel_site double, ratio double")
+
+
+def w_compute_dim(spark, sf, dims=(5, 6, 7, 8, 9, 10), count=10):
     return _frame(spark, [r for d in dims for r in _measure(f"d={d}", wide_offers(spark, sf, d), wide_space(d), 3, count=count)])
 
 
-def w_volume_dim(spark, sf, dims=(5, 8), count=COUNT):
+def w_volume_dim(spark, sf, dims=(5, 8, 10), count=10):
     return _frame(spark, [r for d in dims for k in (2, 3) for r in _measure(f"d={d},k={k}", wide_offers(spark, sf, d), wide_space(d), k, count=count, modes=("naive", "FTFM", "FTPM"))])
 
 
-def w_compute_k(spark, sf, count=COUNT):
-    space, rows = wide_space(8), hashed_sites(wide_offers(spark, sf, 8), 300, 50)
+def w_compute_k(spark, sf, count=SWEEP, n=100_000):
+    rows, space = _points(spark, "uniform", n, 8)
     return _frame(spark, [r for k in (2, 3, 4) for r in _measure(f"k={k}", rows, space, k, count=count)])
 
 
-def w_speedup_size(spark, sf, count=COUNT):
-    space, rows = wide_space(8), wide_offers(spark, sf, 8)
-    return _frame(spark, [r for n in (20, 40, 60) for r in _measure(f"sites={n}", hashed_sites(rows, 5 * n, n), space, 3, count=count)])
+def _by_shards(spark, shards, per_site, count):
+    return [r for n in shards for r in _measure(f"shards={n}", *_points(spark, "uniform", 250 * n, 8, per_site=per_site), 3, count=count)]
 
 
-def w_large(spark, sf, count=COUNT):
-    space, rows = wide_space(8), wide_offers(spark, sf, 8)
-    return _frame(spark, [r for n in (50, 100, 150) for r in _measure(f"sites={n}", hashed_sites(rows, 2 * n, n), space, 3, count=count)])
+def w_speedup_size(spark, sf, count=SWEEP, shards=(200, 400, 600)):
+    return _frame(spark, _by_shards(spark, shards, 20, count))
 
 
-def w_degree(spark, sf, count=COUNT):
-    space, rows = wide_space(8), hashed_sites(wide_offers(spark, sf, 8), 200, 50)
-    return _frame(spark, [r for g in (4, 5, 6, 7) for r in _measure(f"degree={g}", rows, space, 3, degree=g, count=count)])
+def w_large(spark, sf, count=SWEEP, shards=(400, 800)):
+    """One site for every hundred shards."""
+    return _frame(spark, _by_shards(spark, shards, 100, count))
 
 
-def w_shard_size(spark, sf, count=COUNT):
-    space, rows = wide_space(8), wide_offers(spark, sf, 8)
-    n = rows.count()
-    return _frame(spark, [r for size in (250, 500, 1000) for r in _measure(f"rows={size}", hashed_sites(rows, max(1, n // size), max(1, n // size // 10)), space, 3, count=count)])
+def w_degree(spark, sf, count=SWEEP, degrees=(4, 5, 6, 7), n=100_000):
+    rows, space = _points(spark, "uniform", n, 8)
+    return _frame(spark, [r for g in degrees for r in _measure(f"degree={g}", rows, space, 3, degree=g, count=count)])
+
+
+def w_shard_size(spark, sf, count=SWEEP, sizes=(250, 500, 1000), shards=200):
+    """The network stays, shards grow."""
+    return _frame(spark, [r for size in sizes for r in _measure(f"rows={size}", *_points(spark, "uniform", size * shards, 8, per_shard=size), 3, count=count)])
 
 
 def w_cluster(spark, sf, count=COUNT):
     return _frame(spark, [r for sites in ("anchor", "label") for r in _measure(sites, embedding_points(spark, sf, 3, sites), embedding_space(3), 3, count=count)])
 
 
-def w_cluster_dim(spark, sf, count=COUNT):
+def w_cluster_dim(spark, sf, count=SWEEP):
     return _frame(spark, [r for d in (3, 5, 8) for r in _measure(f"d={d}", embedding_points(spark, sf, d), embedding_space(d), 3, count=count)])
 
 
 def _generated(spark, kind, n, d, k, count):
-    space = Space(*[Dim(f"x{i}") for i in range(d)])
-    return _measure(f"{kind},n={n},d={d}", space.bind(getattr(datagen, kind)(spark, n, d)), space, k, count=count)
+    return _measure(f"{kind},n={n},d={d}", *_points(spark, kind, n, d), k, count=count)
 
 
-def w_generated(spark, sf, count=COUNT, n=50_000):
+def w_generated(spark, sf, count=COUNT, n=100_000):
     """Uniform points of the unit cube, and one Gaussian cluster a site with queries on all its dimensions."""
     return _frame(spark, [*_generated(spark, "uniform", n, 8, 3, count), *_generated(spark, "clustered", n, 3, 3, count)])
 
 
-def w_cardinality(spark, sf, count=5, sizes=(50_000, 200_000)):
+def w_cardinality(spark, sf, count=SWEEP, sizes=(50_000, 200_000)):
     return _frame(spark, [r for n in sizes for r in _generated(spark, "uniform", n, 5, 3, count)])
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     found = (w_compute_dim, w_volume_dim, w_compute_k, w_speedup_size, w_large, w_degree, w_shard_size, w_cluster, w_cluster_dim, w_generated, w_cardinality)
-    return {"w_selectivity": selectivity_by_dims} | {f.__name__: f for f in found}
+    return {"w_selectivity": selectivity_by_dims, "w_selectivity_uniform": selectivity_uniform} | {f.__name__: f for f in found}

@@ -20,7 +20,7 @@ import pyarrow as pa
 from ..functions.relation import CELLS, beaten, block_dominates, block_strictly_dominates
 
 #: Rows tested together.
-BLOCK = 512
+BLOCK = 128
 STATS = "struct<rows_in:bigint,rows_scanned:bigint,rows_kept:bigint,tests:bigint,cutoff:double,compute_ms:double>"
 _STATS = pa.struct([("rows_in", pa.int64()), ("rows_scanned", pa.int64()), ("rows_kept", pa.int64()), ("tests", pa.int64()), ("cutoff", pa.float64()), ("compute_ms", pa.float64())])
 

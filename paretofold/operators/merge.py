@@ -49,12 +49,12 @@ def merge_central(fronts: DataFrame, space: Space, scaling: Scaling, dims: Seque
     return held.groupBy("__all").applyInArrow(work, _fields(fronts))
 
 
-def merge_relayed(fronts: DataFrame, tree: DataFrame, space: Space, scaling: Scaling, dims: Sequence[str], *, log: list[DataFrame] | None = None) -> DataFrame:
+def merge_relayed(fronts: DataFrame, tree: DataFrame, space: Space, scaling: Scaling, dims: Sequence[str], *, log: list[DataFrame] | None = None, costs: list[dict] | None = None) -> DataFrame:
     """Each site merges what its children send with its own result, and sends the merged list up.
 
     ``tree``: site_id, parent (null at the origin), depth.  One round a level,
     from the deepest; the other sites' rows wait.  ``log`` takes, per round, the
-    rows each link carries.
+    rows each link carries; ``costs`` a record of each merge: site_id, ms, tests.
     """
     places = F.broadcast(tree.select(F.col("site_id").alias("__at"), F.col("parent").alias("__parent"), F.col("depth").alias("__depth")))  # one row a site, checked by the overlay
     deepest = tree.agg(F.max("depth")).first()[0] or 0
@@ -65,7 +65,10 @@ def merge_relayed(fronts: DataFrame, tree: DataFrame, space: Space, scaling: Sca
             log.append(here.groupBy(F.col("__at").alias("site_id")).agg(F.count("*").alias("n")))
         moved = here.withColumn("__at", F.col("__parent")).drop("__parent", "__depth").join(places, "__at")
         parents = rows.where(F.col("__depth") == depth - 1)
-        merged = scan_groups(moved.select(*rows.columns).unionByName(parents), space, scaling, dims, ("__at",))
+        merged = scan_groups(moved.select(*rows.columns).unionByName(parents), space, scaling, dims, ("__at",), stats=costs is not None)
+        if costs is not None:
+            merged, spent = rows_and_stats(cut(merged))
+            costs += [{"site_id": r["__at"], "ms": r["s"]["compute_ms"], "tests": r["s"]["tests"]} for r in spent.select("__at", F.col(_STAT).alias("s")).collect()]  # one a site and level
         rows = cut(rows.where(F.col("__depth") < depth - 1).unionByName(merged))
     return rows.drop("__at", "__parent", "__depth")
 

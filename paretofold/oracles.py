@@ -70,7 +70,7 @@ ANTI = f"SELECT site_id, {ROW} FROM t a WHERE NOT EXISTS (SELECT 1 FROM t b WHER
 FLAG = collapsed("SELECT * FROM lineitem", U)
 _MAX = "SELECT c_custkey, c_mktsegment, c_acctbal, c_nationkey, -c_acctbal AS neg FROM customer"
 
-_WIDE = """w AS (SELECT l_suppkey AS shard, s_nationkey AS site, l_quantity AS x0, l_extendedprice AS x1, l_discount AS x2, l_tax AS x3, l_shipdate::DATE AS x4, o_totalprice AS x5, o_orderdate::DATE AS x6, p_size AS x7
+_WIDE = """w AS (SELECT l_suppkey AS shard, s_nationkey AS site, l_quantity AS x0, l_extendedprice AS x1, l_discount AS x2, l_tax AS x3, l_shipdate::DATE AS x4, o_totalprice AS x5, o_orderdate::DATE AS x6, p_size AS x7, p_retailprice AS x8, s_acctbal AS x9
 FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN part ON l_partkey = p_partkey JOIN supplier ON l_suppkey = s_suppkey)"""
 
 
@@ -123,7 +123,7 @@ ORACLES: dict[str, str] = {
     "union_of_fronts_part": f"WITH t AS ({PARTS}) SELECT {PART_OUT} FROM t a WHERE p_size = (SELECT min(p_size) FROM t) OR p_retailprice = (SELECT min(p_retailprice) FROM t) OR NOT EXISTS (SELECT 1 FROM t b WHERE {beats('b', 'a', PART)})",
     "full_space_missing_part": f"WITH t AS ({PARTS}), f AS (SELECT * FROM t a WHERE NOT EXISTS (SELECT 1 FROM t b WHERE {beats('b', 'a', PART)})) SELECT {PART_OUT} FROM t WHERE p_size = (SELECT min(p_size) FROM t) AND NOT (p_partkey IN (SELECT p_partkey FROM f) AND p_size = (SELECT min(p_size) FROM f))",
     "all_subspaces_sizes": " UNION ALL ".join(f"SELECT '{','.join(d)}' AS dims, count(*) AS n_rows FROM ({collapsed('SELECT * FROM lineitem', d)})" for d in _subsets),
-    "w_selectivity": f"WITH {_WIDE} " + " UNION ALL ".join(f"SELECT {d} AS d, (SELECT count(*) FROM w) AS n_rows, {_core_size(d, 'shard')} AS n_shard_core, {_core_size(d, 'site')} AS n_site_core" for d in (5, 6, 7, 8)),
+    "w_selectivity": f"WITH {_WIDE} " + " UNION ALL ".join(f"SELECT {d} AS d, (SELECT count(*) FROM w) AS n_rows, {_core_size(d, 'shard')} AS n_shard_core, {_core_size(d, 'site')} AS n_site_core" for d in (5, 6, 7, 8, 9, 10)),
     "origin_cutoff_survivors": survivors("(SELECT min(reach) FROM x WHERE site_id = (SELECT min(site_id) FROM x))", "WHERE floor_key <= cut"),
     "global_cutoff_survivors": survivors("(SELECT min(reach) FROM x)", "WHERE floor_key <= cut"),
     "query_key_survivors": survivors("(SELECT min(reach) FROM x)", "WHERE floor_key <= cut AND low_u <= cut"),

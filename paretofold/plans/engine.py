@@ -96,26 +96,29 @@ def subspace_front(
     per_site = {r["site_id"]: r["s"].asDict() for r in stats.select("site_id", F.col("__stats").alias("s")).collect()}
     sent = {s: x["rows_kept"] for s, x in per_site.items()}
     merge_ms: dict[int, float] = {}
-    if merge == "relayed":
-        log: list[DataFrame] = []
-        answer = merge_relayed(fronts.select(*columns), frame, space, scaling, dims, log=log)
-        sent = {s: 0 for s in tree} | {r["site_id"]: r["n"] for x in log for r in x.collect()}
-    elif merge == "central":
+    merge_tests = 0
+    if merge == "central":
         held = cut(merge_central(fronts.select(*columns), space, scaling, dims, stats=True))
         answer, merged = rows_and_stats(held)
-        done = merged.select("__stats.compute_ms").collect()
-        merge_ms = {origin: sum(r[0] for r in done)}
-    else:
-        answer = _merged(fronts.select(*columns), frame, space, scaling, dims, merge, merge_strategy)
+        done = merged.select("__stats.compute_ms", "__stats.tests").collect()  # one row
+        merge_ms, merge_tests = {origin: sum(r[0] for r in done)}, sum(r[1] for r in done)
+    else:  # over a network the balanced tree is the overlay's
+        log: list[DataFrame] = []
+        costs: list[dict] = []
+        answer = merge_relayed(fronts.select(*columns), frame, space, scaling, dims, log=log, costs=costs)
+        sent = {s: 0 for s in tree} | {r["site_id"]: r["n"] for x in log for r in x.collect()}
+        for c in costs:
+            merge_ms[c["site_id"]] = merge_ms.get(c["site_id"], 0.0) + c["ms"]
+            merge_tests += c["tests"]
     answer = cut(answer.select(*columns))
     scan_ms = {s: x["compute_ms"] for s, x in per_site.items()}
-    how = "relayed" if merge == "relayed" else "central"
+    how = "central" if merge == "central" else "relayed"
     k = len(space.subspace(dims))
     total, path, hops = model(tree, scan_ms, sent, merge_ms, policy=cutoff, merge=how, k=k)
     at_origin = sum(n for s, n in sent.items() if tree[s][0] is not None and (how == "central" or tree[s][0] == origin))
     book = Ledger(
         mode=mode or f"{cutoff}+{merge}", cutoff=min([sharpest, *[x["cutoff"] for x in per_site.values()]]), rows_in=sum(x["rows_in"] for x in per_site.values()),
-        rows_scanned=sum(x["rows_scanned"] for x in per_site.values()), rows_sent=sum(sent.values()), tests=sum(x["tests"] for x in per_site.values()), hop_rows=hops, origin_rows=at_origin,
+        rows_scanned=sum(x["rows_scanned"] for x in per_site.values()), rows_sent=sum(sent.values()), tests=sum(x["tests"] for x in per_site.values()) + merge_tests, hop_rows=hops, origin_rows=at_origin,
         answer_rows=answer.count(), work_ms=sum(scan_ms.values()) + sum(merge_ms.values()), path_ms=path, total_ms=total, hop_bytes=hops * row_bytes(k), messages=2 * (len(tree) - 1),
     )
     return Result(answer, book)

@@ -58,7 +58,9 @@ def run_workload(cores: DataFrame, space: Space, scaling: Scaling, queries: Sequ
     def load(batches: Iterator[pa.RecordBatch]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         every = list(batches)
         parts = [tuple(matrix(b, n) for b in every) for n in (names, scaled, [KEY])]
-        return np.vstack(parts[0]), np.vstack(parts[1]), np.vstack(parts[2])[:, 0]
+        v, s, k = np.vstack(parts[0]), np.vstack(parts[1]), np.vstack(parts[2])[:, 0]
+        order = np.argsort(k, kind="stable")  # as the store keeps it
+        return v[order], s[order], k[order]
 
     def reaches(group: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         _, s, _ = load(batches)
@@ -98,17 +100,17 @@ def run_workload(cores: DataFrame, space: Space, scaling: Scaling, queries: Sequ
         every = [b for b in batches if b.num_rows]
         v = np.array([x for b in every for x in b.column(4).to_pylist()])
         k, r = (np.concatenate([b.column(c).to_numpy() for b in every]) for c in (5, 6))
-        kept, scan, ms = _scan(v, k, r, INF)
+        kept, scan, ms = _scan(v, k, r, INF, stop=group[1].as_py() != "none")
         yield _rows(group[0].as_py(), group[1].as_py(), group[2].as_py(), v[kept], k[kept], r[kept], scan, ms)
 
     rows = scanned.where("n is null")
     out: dict[tuple[int, str, str], dict] = {}
     wanted = {MODES[m] for m in modes}
-    if central := [p for p, m in wanted if m != "relayed"]:
+    if central := [p for p, m in wanted if m == "central"]:
         merged = cut(rows.where(F.col("policy").isin(central)).withColumn("at", F.lit(-1)).groupBy("query_id", "policy", "at").applyInArrow(merge, _SCHEMA))
         for r in merged.where("n is not null").collect():
             out[r["query_id"], r["policy"], "central"] = {"answer": int(r["n"][2]), "merge": r["n"][5], "tests": r["n"][3]}
-    if relayed := [p for p, m in wanted if m == "relayed"]:
+    if relayed := [p for p, m in wanted if m != "central"]:  # over a network the balanced tree is the overlay's
         spark = cores.sparkSession
         hops = F.broadcast(cut(spark.createDataFrame([(q, s, p, d) for q, t in trees.items() for s, (p, d) in t.items()], "query_id int, at int, parent int, depth int")))  # queries times sites
         now = rows.where(F.col("policy").isin(relayed))
@@ -131,7 +133,7 @@ def run_workload(cores: DataFrame, space: Space, scaling: Scaling, queries: Sequ
         tree, k = trees[q.query_id], len(dims[q.query_id])
         for mode in modes:
             policy, how = MODES[mode]
-            how = "relayed" if how == "relayed" else "central"
+            how = "central" if how == "central" else "relayed"
             own = {s: stats[q.query_id, policy, s] for s in sites}
             got = out.get((q.query_id, policy, how), {"answer": 0, "merge": {} if how == "relayed" else 0.0, "tests": 0.0, "sent": {}})
             scan_ms = {s: n[5] for s, n in own.items()}

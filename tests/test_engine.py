@@ -247,3 +247,16 @@ def test_generated_source(spark):
     rows = spark.read.format("pareto_points").option("rows", 1000).option("dims", 3).option("kind", "clustered").load()
     assert rows.count() == 1000 and rows.columns == ["id", "shard_id", "site_id", "x0", "x1", "x2"]
     assert np.isfinite(rows.toPandas()[["x0", "x1", "x2"]].to_numpy()).all()
+
+
+def test_published_directions_on_uniform_points(spark):
+    """Fixed thresholds compute least and refined ones less than none; merging on the way carries least and is soonest done."""
+    from paretofold.experiments import _measure, _points
+
+    rows, space = _points(spark, "uniform", 15_000, 6, per_site=6)
+    out = {r[1]: dict(zip(("rows_in", "rows_scanned", "rows_sent", "tests", "hop_rows", "origin_rows", "answer_rows", "work_ms", "path_ms", "total_ms"), r[2:], strict=False)) for r in _measure("u", rows, space, 3, count=8)}
+    assert len({m["answer_rows"] for m in out.values()}) == 1
+    assert out["FTFM"]["tests"] < out["naive"]["tests"] and out["RTFM"]["rows_scanned"] <= out["FTFM"]["rows_scanned"] < out["naive"]["rows_scanned"]
+    assert out["FTPM"]["hop_rows"] < out["FTFM"]["hop_rows"] <= out["naive"]["hop_rows"]
+    assert all(out[m]["total_ms"] < out["naive"]["total_ms"] for m in ("FTPM", "RTPM", "GTTM"))
+    assert out["GTTM"]["hop_rows"] <= out["RTPM"]["hop_rows"] <= out["FTPM"]["hop_rows"]
