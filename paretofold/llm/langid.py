@@ -269,7 +269,8 @@ def identify(docs: DataFrame, model: Model | None) -> DataFrame:
     """All columns of ``docs`` with ``lang_pred`` and ``score``; columns of these names are replaced.
 
     Reads the text alone.  Null, empty and letterless texts, and all texts where
-    nothing could be learned, are ``und`` with score 0.
+    nothing could be learned, are ``und`` with score 0.  Equal texts get the same
+    language, and scores that agree to single precision.
     """
     docs = docs.drop("lang_pred", "score")
 

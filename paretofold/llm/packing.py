@@ -90,7 +90,7 @@ def pack_binary(docs: DataFrame, *, tokenizer_path: str | None = None, capacity:
     document is its ids and ``closing_id``; only longer ones are cut, at the
     capacity, and all their tokens are kept.  ``positions`` restart at 0 with
     each segment, ``cu_seqlens`` begins with 0 and ends with ``n_tokens``.
-    Sequences aren't padded; ``write_matrix`` pads.  No rows in, no rows out.
+    Sequences aren't padded; ``matrix`` pads.  No rows in, no rows out.
     """
 
     @tidied
@@ -128,10 +128,15 @@ def pack_binary(docs: DataFrame, *, tokenizer_path: str | None = None, capacity:
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(work, SCHEMA)
 
 
-def write_matrix(packed: DataFrame, path: str, capacity: int = CAPACITY) -> None:
-    """Padded id and position rows of equal width, with the segment bounds, as Parquet under ``path``."""
+def matrix(packed: DataFrame, capacity: int = CAPACITY) -> DataFrame:
+    """``packed`` with id and position rows padded with zeros to one width; the segment bounds say where padding begins."""
     wide = lambda c, size: F.rpad(F.col(c), F.lit(capacity * size), F.lit(b"\0"))
-    packed.withColumns({"ids": wide("ids", 4), "positions": wide("positions", 2 if capacity <= 1 << 16 else 4)}).write.parquet(path)
+    return packed.withColumns({"ids": wide("ids", 4), "positions": wide("positions", 2 if capacity <= 1 << 16 else 4)})
+
+
+def write_matrix(packed: DataFrame, path: str, capacity: int = CAPACITY) -> None:
+    """The padded rows as Parquet under ``path``."""
+    matrix(packed, capacity).write.parquet(path)
 
 
 def unpack(packed: DataFrame) -> DataFrame:
