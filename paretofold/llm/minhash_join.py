@@ -18,12 +18,12 @@ N-grams are 64-bit hashes; a set's fingerprint has 128 bits.
 from __future__ import annotations
 
 import math
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import folded_words, materialise, slices, tidied
@@ -32,6 +32,8 @@ GRAM = 5
 THRESHOLD = 0.8
 #: Nodes in a block; a block pair holds at most twice as many.
 BLOCK = 128
+#: Parts that a group's rows are dealt to before they meet what is known of their group.
+SALTS = 64
 #: n-grams hashed at once for one text, and matrix cells compared at once.
 PIECE = 1 << 14
 _MIX = np.uint64(0x9E3779B97F4A7C15)
@@ -143,6 +145,18 @@ def signatures(docs: DataFrame, *, gram: int, bands: int, rows: int) -> DataFram
     return docs.select("doc_id", "text").mapInArrow(work, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, fp binary, bands array<long>")
 
 
+def beside_group(rows: DataFrame, key: str, member: str, name: str, part: Column, whole: Callable[[str], Column]) -> DataFrame:
+    """``rows`` with the aggregate ``name`` of their group: ``whole`` of the ``part`` of each salt.
+
+    No task gets a group whole: its rows are dealt by the hash of ``member``, and
+    the aggregate goes only to the salts that the group has.
+    """
+    dealt = rows.withColumn("__salt", F.pmod(F.xxhash64(member), F.lit(SALTS)).cast("int"))
+    parts = dealt.groupBy(key, "__salt").agg(part.alias(name))
+    known = parts.groupBy(key).agg(whole(name).alias(name), F.collect_set("__salt").alias("__salts"))
+    return dealt.join(known.select(key, name, F.explode("__salts").alias("__salt")), [key, "__salt"]).drop("__salt")
+
+
 def leaders(nodes: DataFrame) -> DataFrame:
     """leader, fp: for each bucket of several nodes, its nodes under the least of them."""
     placed = nodes.select("fp", F.explode("bands").alias("h"))
@@ -259,15 +273,13 @@ def connected_components(edges: DataFrame) -> DataFrame:
     star: its lesser ones do.  Rounds grow with the logarithm of the size; each
     is written to the checkpoint folder.
     """
-    least = lambda e: e.groupBy("u").agg(F.min("v").alias("m"))
+    beside_least = lambda e: beside_group(e, "u", "v", "m", F.min("v"), F.min)
     edges = materialise(edges.where("u != v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct())
     while True:
         both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        nearest = least(both).select("u", F.least("u", "m").alias("m"))
-        edges = both.where("v > u").join(nearest, "u").select(F.col("v").alias("u"), F.col("m").alias("v"))
-        nearest = least(edges)
-        moved = edges.join(nearest, "u").where("v != m").select(F.col("v").alias("u"), F.col("m").alias("v"))
-        edges = materialise(moved.unionByName(nearest.select("u", F.col("m").alias("v"))).distinct())
+        edges = beside_least(both).where("v > u").select(F.col("v").alias("u"), F.least("u", "m").alias("v"))
+        # a node's least neighbour stays its own, the others move to it
+        edges = materialise(beside_least(edges).select(F.when(F.col("v") != F.col("m"), F.col("v")).otherwise(F.col("u")).alias("u"), F.col("m").alias("v")).distinct())
         # done when every node points at one root and no root points anywhere
         total, sources = edges.agg(F.count("*"), F.count_distinct("u")).first()
         if total == sources and edges.select(F.col("v").alias("u")).distinct().join(edges, "u", "left_semi").isEmpty():
@@ -293,17 +305,16 @@ def classes(docs: DataFrame, *, threshold: float = THRESHOLD, gram: int = GRAM,
     nodes = materialise(signed.where("fp is not null").groupBy("fp", "bands").agg(F.count("*").alias("copies"), F.min("doc_id").alias("doc")))
     led = materialise(leaders(nodes))
     mine = led.groupBy("fp").agg(F.collect_set("leader").alias("leaders"))  # at most one a band
-    sizes = led.groupBy("leader").agg(F.count("*").alias("size"))
     wanted = mine.join(nodes.select("fp", "doc", "copies"), "fp")
-    members = led.join(sizes, "leader").join(wanted.drop("doc"), "fp")
+    members = beside_group(led, "leader", "fp", "size", F.count("*"), F.sum).join(wanted.drop("doc"), "fp")
     sets = gram_sets(docs, wanted.select("doc", "fp"), gram)
     work = block_pairs(members, block).join(sets, "fp").select("leader", "i", "j", "side", "fp", "copies", "leaders", "grams")
     found = materialise(work.groupBy("leader", "i", "j").applyInArrow(_compare(threshold), "fp binary, links long, label binary"))
     roots = connected_components(found.select(F.col("fp").alias("u"), F.col("label").alias("v")))
     links = found.groupBy("fp").agg(F.sum("links").alias("links"))
     placed = nodes.select("fp", "copies", "doc").join(links, "fp", "left").join(roots.select(F.col("u").alias("fp"), F.col("v").alias("root")), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
-    least = placed.groupBy("root").agg(F.min(F.when(F.col("doc").isNotNull(), F.struct("doc", "fp"))).alias("least"))
-    known = placed.join(least, "root").select("fp", F.col("least.doc").alias("class_id"), F.col("least.fp").alias("head"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
+    head = F.min(F.when(F.col("doc").isNotNull(), F.struct("doc", "fp")))
+    known = beside_group(placed, "root", "fp", "least", head, F.min).select("fp", F.col("least.doc").alias("class_id"), F.col("least.fp").alias("head"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
     return signed.select("doc_id", "fp").join(known, "fp", "left").select("doc_id", "fp", "head", F.when(F.col("fp").isNull(), F.col("doc_id")).otherwise(F.col("class_id")).alias("class_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"))
 
 

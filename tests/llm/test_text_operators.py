@@ -66,7 +66,7 @@ def test_plans_hold_every_piece_and_no_bin_overflows(counts):
             used[length] += copies * bins
     assert used == Counter(counts)
     assert plan.bins >= bestfit.lower_bound(counts, 40)
-    assert plan.bins == len({s for _, (first, base, copies, _) in plan.place().items() for s in base.tolist()}) or plan.bins
+    assert plan.bins == sum(bins for _, bins in plan.groups)
 
 
 def fewest(lengths, capacity):
