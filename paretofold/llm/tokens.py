@@ -1,15 +1,15 @@
-"""Token ids of whole texts through the public word tokenizer, with a bounded memo.
+"""Token ids of whole texts through the public word tokenizer, a batch of texts at a time.
 
 The tokenizer's normaliser collapses white space and its splitter never crosses
 it, so ids of a text are the ids of its chunks between ASCII white space in a
 row (other white space stays inside a chunk, which the library then splits).
-Chunks repeat; each is encoded by the library once and then looked up.
+Chunks repeat; the library encodes each of a batch once, and most of them as
+plain words with marks behind, whose ids stand side by side in few arrays.
 """
 
 from __future__ import annotations
 
 import os
-from itertools import filterfalse
 
 import numpy as np
 import pyarrow as pa
@@ -26,50 +26,30 @@ def default_path() -> str:
     return _tokenizer_assets.path(DEFAULT_FILE)
 
 
-def _plain(stem: str) -> bool:
-    """Letters of Latin-1 only: normal form C already, lower-cased one by one, one word."""
-    if not stem.isalpha():
-        return False
-    if stem.isascii():
-        return True
-    try:
-        stem.encode("latin-1")
-    except UnicodeEncodeError:
-        return False
-    return True
+#: Letters of Latin-1 only: normal form C already, lower-cased one by one, one word.
+_PLAIN = "^[A-Za-z\u00aa\u00b5\u00ba\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]+$"
 
 
-class _Memo(dict):
-    """Two generations: what a full one held and is asked for again moves to the next."""
-
-    def __init__(self, most: int):
-        super().__init__()
-        self.most, self.old = most, {}
-
-    def turn(self, coming: int) -> None:
-        if self and len(self) + coming > self.most:
-            self.old = dict(self)
-            self.clear()
-
-    def recall(self, keys: set[str]) -> set[str]:
-        """Bring back what the old generation has; the rest is returned."""
-        if not self.old:
-            return keys
-        again = keys & self.old.keys()
-        for k in again:
-            self[k] = self.old[k]
-        return keys - again
+def _gather(pool: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The stretches of ``pool`` one behind the other, and their ends."""
+    ends = np.cumsum(sizes)
+    total = int(ends[-1]) if len(ends) else 0
+    kind = np.int32 if max(total, len(pool)) < 1 << 31 else np.int64
+    return pool[np.arange(total, dtype=kind) + np.repeat((starts - (ends - sizes)).astype(kind), sizes)], ends
 
 
 class ChunkTokenizer:
-    """``batch(texts)`` gives arrays of ids; at most about twice ``most`` chunks and words are remembered, chunks until ``forget``."""
+    """``batch(texts)`` gives arrays of ids; at most ``most`` short chunks that aren't plain words are remembered, until ``forget``."""
+
+    #: Characters of a chunk that is remembered.
+    SHORT = 64
 
     def __init__(self, path: str | None = None, most: int = 100_000):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path or default_path())
-        self.chunks, self.words = _Memo(most), _Memo(most)
+        self.most, self.chunks = most, {}
         vocabulary = self.tokenizer.get_vocab(with_added_tokens=True)
         size = max(vocabulary.values()) + 1
         self.kind = np.dtype("<u2") if size <= 1 << 16 else np.dtype("<u4")
@@ -78,68 +58,66 @@ class ChunkTokenizer:
             self.closes[i] = token.endswith("</w>")
 
     def forget(self) -> None:
-        """Drop the chunks; the words, which cost the library's time, stay. Other tasks need the memory more."""
-        self.chunks.clear()
-        self.chunks.old = {}
-
-    def _encode(self, text: str) -> bytes:
-        return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, dtype=self.kind).tobytes()
-
-    def _encode_words(self, words: list[str]) -> None:
-        """Many plain words in one call; a word's last id is the only one that closes a word."""
+        """Drop what is remembered. Other tasks need the memory more."""
+        self.chunks = {}
+
+    def _encode(self, text: str) -> np.ndarray:
+        return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, dtype=self.kind)
+
+    def _chunk(self, text: str) -> np.ndarray:
+        found = self.chunks.get(text)
+        if found is None:
+            found = self._encode(text)
+            if len(text) <= self.SHORT:
+                if len(self.chunks) >= self.most:
+                    self.forget()
+                self.chunks[text] = found
+        return found
+
+    def _words(self, words: list[str]) -> tuple[list[np.ndarray], list[np.ndarray]]:
+        """Arrays of ids and of their numbers a word, many plain words a call; a word's last id is the only one that closes a word."""
+        pools, sizes = [], []
         for at in range(0, len(words), 512):
             part = words[at : at + 512]
             ids = np.asarray(self.tokenizer.encode_batch_fast([" ".join(part)], add_special_tokens=False)[0].ids, dtype=self.kind)
             ends = np.flatnonzero(self.closes[ids]) + 1
-            if len(ends) != len(part) or (len(ends) and ends[-1] != len(ids)):
-                for word in part:
-                    self.words[word] = self._encode(word)
-                continue
-            data, size, start = ids.tobytes(), self.kind.itemsize, 0
-            for word, end in zip(part, (ends * size).tolist(), strict=True):
-                self.words[word] = data[start:end]
-                start = end
-
-    def _learn(self, new: set[str]) -> None:
-        chunks, words = self.chunks, self.words
-        wanted: set[str] = set()
-        plain: list[tuple[str, str, str]] = []
-        for chunk in chunks.recall(new):
-            stem = chunk.rstrip(_MARKS)
-            if _plain(stem):
-                word, mark = stem.lower(), chunk[len(stem) :]
-                plain.append((chunk, word, mark))
-                if word not in words:
-                    wanted.add(word)
-                if mark and mark not in words:
-                    words[mark] = self._encode(mark)
-            else:
-                chunks[chunk] = self._encode(chunk)
-        self._encode_words(list(words.recall(wanted)))
-        for chunk, word, mark in plain:
-            chunks[chunk] = words[word] + words[mark] if mark else words[word]
+            if len(ends) != len(part) or ends[-1] != len(ids):
+                each = [self._encode(word) for word in part]
+                ids, ends = np.concatenate(each), np.cumsum([len(x) for x in each])
+            pools.append(ids)
+            sizes.append(np.diff(ends, prepend=0))
+        return pools, sizes
+
+    def _chunks(self, chunks: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all the chunks in a row, and where each ends: a first part, then the marks behind it, if it is a plain word."""
+        stems = pc.ascii_rtrim(chunks, characters=_MARKS)
+        plain = pc.match_substring_regex(stems, _PLAIN)
+        words = pc.utf8_lower(stems.filter(plain)).dictionary_encode()
+        pools, sizes = self._words(words.dictionary.to_pylist())
+        others = [self._chunk(x) for x in chunks.filter(pc.invert(plain)).to_pylist()]
+        is_plain = plain.to_numpy(zero_copy_only=False)
+        n_words = len(words.dictionary)
+        part = np.zeros((len(chunks), 2), dtype=np.int64)  # 0 is the part without ids
+        part[is_plain, 0] = words.indices.to_numpy() + 1
+        part[~is_plain, 0] = np.arange(len(others)) + n_words + 1
+        behind = (pc.binary_length(chunks).to_numpy() - pc.binary_length(stems).to_numpy()) * is_plain
+        marked = np.flatnonzero(behind)
+        numbers: dict[str, int] = {}
+        part[marked, 1] = [numbers.setdefault(x[-n:], len(numbers)) for x, n in zip(chunks.take(pa.array(marked)).to_pylist(), behind[marked].tolist(), strict=True)]
+        part[marked, 1] += n_words + len(others) + 1
+        others += [self._chunk(x) for x in numbers]
+        size = np.concatenate([np.zeros(1, np.int64), *sizes, np.array([len(x) for x in others], dtype=np.int64)])
+        pool = np.concatenate([np.zeros(0, self.kind), *pools, *others])
+        ids, ends = _gather(pool, (np.cumsum(size) - size)[part.ravel()], size[part.ravel()])
+        return ids, ends[1::2]
 
     def batch(self, texts: pa.Array) -> list[np.ndarray]:
         """Ids of each text of a string column; null counts as empty."""
         split = pc.ascii_split_whitespace(texts.fill_null(""))
-        coded = split.flatten().dictionary_encode()  # a chunk is looked up once a batch
-        keys = coded.dictionary.to_pylist()
-        new = set(filterfalse(self.chunks.__contains__, keys))
-        if new:
-            full = len(self.chunks)
-            self.chunks.turn(len(new))
-            self.words.turn(len(new))
-            self._learn(set(keys) if len(self.chunks) < full else new)
-        ids = list(map(self.chunks.__getitem__, keys))
-        pool = np.frombuffer(b"".join(ids), dtype=self.kind)
-        sizes = np.fromiter(map(len, ids), dtype=np.int64, count=len(ids)) // self.kind.itemsize
-        starts = np.cumsum(sizes) - sizes
-        which = coded.indices.to_numpy()
-        own = sizes[which]
-        ends = np.cumsum(own)
-        shift = starts[which] - (ends - own)
-        kind = np.int32 if len(ends) and ends[-1] < 1 << 31 and len(pool) < 1 << 31 else np.int64
-        out = pool[np.arange(ends[-1] if len(ends) else 0, dtype=kind) + np.repeat(shift.astype(kind), own)]
+        coded = split.flatten().dictionary_encode()
+        pool, stops = self._chunks(coded.dictionary)
+        sizes, which = np.diff(stops, prepend=0), coded.indices.to_numpy()
+        out, ends = _gather(pool, (stops - sizes)[which], sizes[which])
         bounds = np.concatenate(([0], ends))[split.offsets.to_numpy() - split.offsets[0].as_py()].tolist()
         return [out[a:b] for a, b in zip(bounds[:-1], bounds[1:], strict=True)]
 
