@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.relation import block_dominates, block_strictly_dominates, dominates, strictly_dominates
-from ..functions.space import Scaling, SkylineError, Space, subspaces
+from ..functions.space import Scaling, Space, subspaces
 from ..operators.front import front
 from ..operators.grouped import scan_groups
 from .engine import Result, subspace_front
@@ -22,10 +22,8 @@ def anti_join(bound: DataFrame, columns: Sequence[str], strict: bool = False) ->
     return bound.alias("a").join(bound.select(*columns).distinct().alias("b"), test("b", "a", columns), "left_anti").select(*bound.columns)
 
 
-def ship_all(bound: DataFrame, space: Space, scaling: Scaling, dims: Sequence[str], most: int = 100_000) -> DataFrame:
-    """All rows in one place; refused beyond ``most`` rows."""
-    if bound.limit(most + 1).count() > most:
-        raise SkylineError(f"shipping all is for at most {most} rows")
+def ship_all(bound: DataFrame, space: Space, scaling: Scaling, dims: Sequence[str]) -> DataFrame:
+    """All rows in one place: one task reads them in key order and holds its window only."""
     return scan_groups(space.keyed(bound, scaling).withColumn("__g", F.lit(0)), space, scaling, dims, ("__g",), local_stop=False).drop("__g")
 
 
