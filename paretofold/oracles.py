@@ -78,6 +78,14 @@ def _core_size(d: int, by: str) -> str:
     return f"(SELECT count(*) FROM w a WHERE NOT EXISTS (SELECT 1 FROM w b WHERE b.{by} = a.{by} AND {beats('b', 'a', [f'x{i}' for i in range(d)], True)}))"
 
 
+_DEALT = "v AS (SELECT vec_id % 200 AS shard, (vec_id % 200) // 20 AS site, " + ", ".join(f"embedding[{i + 1}]::DOUBLE AS x{i}" for i in range(10)) + " FROM embeddings)"
+
+
+def _dealt_sizes(d: int) -> str:
+    sent, kept = (_core_size(d, by).replace("FROM w ", "FROM v ") for by in ("shard", "site"))
+    return f"SELECT {d} AS d, (SELECT count(*) FROM v) AS n_rows, {sent} AS n_sent, {kept} AS n_kept"
+
+
 #: Cutoffs of the four policies at each site with rows, and the sites' cores with key and reach.
 POLICIES = f"""{SCALED}, {TREE}, m AS (SELECT site_id, min(reach) AS r FROM x GROUP BY 1),
 q AS (SELECT m.site_id, 'none' AS policy, 'inf'::DOUBLE AS cut FROM m UNION ALL SELECT m.site_id, 'global', (SELECT min(r) FROM m) FROM m
@@ -124,6 +132,7 @@ ORACLES: dict[str, str] = {
     "full_space_missing_part": f"WITH t AS ({PARTS}), f AS (SELECT * FROM t a WHERE NOT EXISTS (SELECT 1 FROM t b WHERE {beats('b', 'a', PART)})) SELECT {PART_OUT} FROM t WHERE p_size = (SELECT min(p_size) FROM t) AND NOT (p_partkey IN (SELECT p_partkey FROM f) AND p_size = (SELECT min(p_size) FROM f))",
     "all_subspaces_sizes": " UNION ALL ".join(f"SELECT '{','.join(d)}' AS dims, count(*) AS n_rows FROM ({collapsed('SELECT * FROM lineitem', d)})" for d in _subsets),
     "w_selectivity": f"WITH {_WIDE} " + " UNION ALL ".join(f"SELECT {d} AS d, (SELECT count(*) FROM w) AS n_rows, {_core_size(d, 'shard')} AS n_shard_core, {_core_size(d, 'site')} AS n_site_core" for d in (5, 6, 7, 8, 9, 10)),
+    "w_selectivity_uniform": f"WITH {_DEALT}, n AS (" + " UNION ALL ".join(map(_dealt_sizes, (5, 6, 7, 8, 9, 10))) + ") SELECT *, n_sent / n_rows AS sel_shard, n_kept / n_rows AS sel_site, n_kept / n_sent AS ratio FROM n",
     "origin_cutoff_survivors": survivors("(SELECT min(reach) FROM x WHERE site_id = (SELECT min(site_id) FROM x))", "WHERE floor_key <= cut"),
     "global_cutoff_survivors": survivors("(SELECT min(reach) FROM x)", "WHERE floor_key <= cut"),
     "query_key_survivors": survivors("(SELECT min(reach) FROM x)", "WHERE floor_key <= cut AND low_u <= cut"),

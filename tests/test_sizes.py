@@ -61,3 +61,24 @@ def test_all_rows_are_shipped_however_many(spark):
     space = Space("x0", "x1")
     rows = space.bind(spark.range(120_000).select("id", (F.col("id") % 401).cast("double").alias("x0"), (F.col("id") % 397).cast("double").alias("x1")))
     assert [r["id"] for r in ship_all(rows, space, Scaling.bounds(rows, space), space.names).collect()] == [0]
+
+
+def test_workloads_read_a_given_table(spark, tmp_path):
+    import duckdb
+    from pyspark.errors import AnalysisException
+
+    from paretofold import experiments
+    from paretofold.oracles import ORACLES
+
+    found = experiments.queries()
+    for name in ("w_cardinality", "w_compute_k", "w_degree", "w_generated", "w_large", "w_selectivity_uniform", "w_shard_size", "w_speedup_size"):
+        with pytest.raises(AnalysisException):  # made-up points needed no table
+            found[name](spark, str(tmp_path))
+    draw = np.random.default_rng(2).random((450, 12)).round(1)
+    spark.createDataFrame([(i, r.tolist()) for i, r in enumerate(draw)], "vec_id long, embedding array<float>").coalesce(1).write.parquet(str(tmp_path / "embeddings.parquet"))
+    with duckdb.connect() as db:
+        db.execute(f"CREATE VIEW embeddings AS SELECT * FROM '{tmp_path}/embeddings.parquet/*.parquet'")
+        want = db.execute(ORACLES["w_selectivity_uniform"]).fetchall()
+    assert sorted(map(tuple, found["w_selectivity_uniform"](spark, str(tmp_path)).collect())) == sorted(want)
+    sized = experiments.w_shard_size(spark, str(tmp_path), count=2)
+    assert {r["setting"] for r in sized.collect()} == {"quarters=1", "quarters=2", "quarters=4"}
