@@ -9,6 +9,8 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterator, Sequence
+from functools import reduce
+from operator import and_
 
 import numpy as np
 import pyarrow as pa
@@ -20,7 +22,7 @@ from ..functions.space import KEY, Scaling, Space
 from ..plans.lineage import cut
 from .grouped import scan_groups, scan_partitions
 from .kernel import matrix
-from .merge import against, cross_filter, fold
+from .merge import BROADCAST_ROWS, against, cross_filter, fold
 
 
 def local_front(core: DataFrame, space: Space, scaling: Scaling, dims: Sequence[str], *, cutoff: float = float("inf"), by: tuple[str, ...] = ("site_id",), **options) -> DataFrame:
@@ -143,6 +145,70 @@ def core_by_least(bound: DataFrame, space: Space, last: str) -> DataFrame | None
     return kept.select(*bound.columns)
 
 
+def _least_of_groups(bound: DataFrame, space: Space, dims: Sequence[str], by: Sequence[str]) -> tuple[str, DataFrame, int] | None:
+    """The dimension of most values, the least of it per group of ``by`` and combination of the others, and how many these are.
+
+    None if a group of ``by`` has more than ``GROUPS`` combinations.
+    """
+    sub = Space(*space.subspace(dims))
+    last = few_valued(bound, sub, sub.names)
+    if last is None:
+        return None
+    keys, low = [d.column for d in sub.dims if d.name != last], sub[last].column
+    groups = cut(bound.groupBy(*by, *keys).agg(F.min(low).alias(low)))
+    n, most = groups.groupBy(*by).agg(F.count("*").alias("n")).agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.max("n"), F.lit(0))).first()
+    return (last, groups, n) if most <= GROUPS else None
+
+
+def _meet(bound: DataFrame, groups: DataFrame, n: int, by: Sequence[str], keys: Sequence[str], extra: str) -> DataFrame:
+    """``bound`` with its group's ``extra``; at most ``BROADCAST_ROWS`` groups are broadcast. Null is a group as well."""
+    own = groups.select(*[F.col(c).alias(f"__{c}") for c in (*by, *keys)], extra)
+    same = [F.col(c).eqNullSafe(F.col(f"__{c}")) for c in by] + [F.col(c) == F.col(f"__{c}") for c in keys]
+    return bound.join(F.broadcast(own) if n <= BROADCAST_ROWS else own, reduce(and_, same))
+
+
+def core_groups_by_least(bound: DataFrame, space: Space, by: Sequence[str]) -> DataFrame | None:
+    """The core of each group of ``by`` by each combination's rival, as ``core_by_least``; no row is shuffled while rivals can be broadcast.
+
+    None where more than one dimension has many values.
+    """
+    found = _least_of_groups(bound, space, space.names, by)
+    if found is None:
+        return None
+    last, groups, n = found
+    keys, low = [d.column for d in space.dims if d.name != last], space[last].column
+
+    def work(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table = pa.Table.from_batches(list(batches))  # at most ``GROUPS`` rows
+        lows = table.column(low).to_numpy()
+        order = np.argsort(lows, kind="stable")
+        if keys:
+            every = np.column_stack([table.column(k).to_numpy() for k in keys])
+            rivals = _rivals(every, every[order], lows[order])
+        else:
+            rivals = lows
+        yield from table.select([*by, *keys]).append_column("__rival", pa.array(rivals)).combine_chunks().to_batches()
+
+    kinds = [f"`{f.name}` {f.dataType.simpleString()}" for f in groups.schema if f.name != low]
+    dealt = groups.repartition(4 * bound.sparkSession.sparkContext.defaultParallelism, *by)
+    rivals = cut(dealt.groupBy(*by).applyInArrow(work, ", ".join([*kinds, "__rival double"])))
+    return _meet(bound, rivals, n, by, keys, "__rival").where(F.col(low) <= F.col("__rival")).select(*bound.columns)
+
+
+def least_of_groups(bound: DataFrame, space: Space, dims: Sequence[str], by: Sequence[str]) -> DataFrame:
+    """Rows that none of their group with the same values on all dimensions but one beats on that one: all that the groups' fronts hold, and more.
+
+    All rows where more than one dimension has many values.
+    """
+    found = _least_of_groups(bound, space, dims, by)
+    if found is None:
+        return bound
+    last, groups, n = found
+    keys, low = [d.column for d in space.subspace(dims) if d.name != last], space[last].column
+    met = _meet(bound, groups.withColumnRenamed(low, "__least"), n, by, keys, "__least")
+    return met.where(F.col(low) == F.col("__least")).select(*bound.columns)
+
+
 def pilot_filter(bound: DataFrame, space: Space, scaling: Scaling, dims: Sequence[str], m: int = 32, relation: str = "front") -> DataFrame:
     """Rows that none of the m rows of least reach beats; a narrow pass before any shuffle."""
     names = [d.column for d in space.subspace(dims)]

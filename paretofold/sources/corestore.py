@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.space import KEY, Dim, Scaling, SkylineError, Space
-from ..operators.core import shard_core, site_core
+from ..operators.core import core_of_sites, shard_core, site_core
 
 #: Layers of a version; with more it is written anew as one.
 LAYERS = 16
@@ -48,10 +48,9 @@ class CoreStore:
 
     @classmethod
     def build(cls, bound: DataFrame, space: Space, path: str, scaling: Scaling | None = None, files: int | None = None) -> CoreStore:
-        """Shard cores, then site cores, of rows that carry shard_id and site_id."""
+        """Site cores of rows that carry shard_id and site_id."""
         scaling = scaling or Scaling.bounds(bound, space)
-        cores = site_core(shard_core(bound, space, scaling), space, scaling)
-        return cls.write(cores, space, scaling, path, version=1, files=files)
+        return cls.write(core_of_sites(bound, space, scaling), space, scaling, path, version=1, files=files)
 
     @classmethod
     def write(cls, cores: DataFrame, space: Space, scaling: Scaling, path: str, version: int, files: int | None = None, below: list[dict] | None = None, sites: list | None = None, batch: int | None = None) -> CoreStore:

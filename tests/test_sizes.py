@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from paretofold.functions.relation import beaten, block_dominates, block_strictly_dominates, core_of
 from paretofold.functions.space import Scaling, Space
-from paretofold.operators.core import shard_core, site_core
+from paretofold.operators.core import core_of_sites, evict_shard, shard_core, site_core
 from paretofold.operators.grouped import core_groups
 from paretofold.plans.baselines import brute_force, ship_all
 
@@ -82,3 +82,37 @@ def test_workloads_read_a_given_table(spark, tmp_path):
     assert sorted(map(tuple, found["w_selectivity_uniform"](spark, str(tmp_path)).collect())) == sorted(want)
     sized = experiments.w_shard_size(spark, str(tmp_path), count=2)
     assert {r["setting"] for r in sized.collect()} == {"quarters=1", "quarters=2", "quarters=4"}
+
+
+def _dealt_rows(spark, n=4000):
+    """Few values but in one dimension, rows of seven sites (one null), every row twice."""
+    value = lambda i, m: F.pmod(F.xxhash64(F.col("id") % (n // 2), F.lit(i)), F.lit(m)).cast("double")
+    site = F.when(F.col("id") % 7 != 3, F.col("id") % 7).cast("int")
+    rows = spark.range(n).select("id", site.alias("site_id"), (F.col("id") % 70).cast("int").alias("shard_id"), value(0, 9).alias("x0"), value(1, 1 << 20).alias("x1"), value(2, 7).alias("x2"))
+    return rows.localCheckpoint(), Space("x0", "x1", "x2")
+
+
+def _by_definition(rows, strict, dims=("x0", "x1", "x2")):
+    sites: dict = {}
+    for r in rows.collect():
+        sites.setdefault(r["site_id"], []).append((r["id"], *[r[x] for x in dims]))
+    return sorted(own[i][0] for own in sites.values() for i in brute_force(np.array([r[1:] for r in own]), strict=strict))
+
+
+@pytest.mark.parametrize("most", [10, 200_000])
+def test_site_cores_of_few_valued_rows_move_none_of_them(spark, monkeypatch, most):
+    monkeypatch.setattr("paretofold.operators.front.BROADCAST_ROWS", most)
+    rows, space = _dealt_rows(spark)
+    found = core_of_sites(space.bind(rows), space, Scaling.identity())
+    plan = found._jdf.queryExecution().executedPlan().toString()
+    assert most == 10 or not any(x in plan for x in ("hashpartitioning", "InArrow"))  # shards first took both
+    want = _by_definition(rows, strict=True)
+    assert sorted(r["id"] for r in found.collect()) == want and len(want) < 4000
+    many = Space("x0", "x1", "id")  # too many values: shards, then sites
+    got = core_of_sites(many.bind(rows), many, Scaling.identity())
+    assert sorted(r["id"] for r in got.collect()) == _by_definition(rows, strict=True, dims=("x0", "x1", "id"))
+
+
+def test_no_rows_have_no_site_cores(spark):
+    rows, space = _dealt_rows(spark)
+    assert core_of_sites(space.bind(rows.limit(0)), space, Scaling.identity()).collect() == []
