@@ -116,3 +116,10 @@ def test_site_cores_of_few_valued_rows_move_none_of_them(spark, monkeypatch, mos
 def test_no_rows_have_no_site_cores(spark):
     rows, space = _dealt_rows(spark)
     assert core_of_sites(space.bind(rows.limit(0)), space, Scaling.identity()).collect() == []
+
+
+def test_a_leaving_shard_is_taken_from_rows(spark):
+    rows, space = _dealt_rows(spark)
+    bound = space.bind(rows)
+    left = evict_shard(bound, core_of_sites(bound, space, Scaling.identity()), 5, space, Scaling.identity())
+    assert sorted(r["id"] for r in left.collect()) == _by_definition(rows.where("shard_id != 5"), strict=True)
