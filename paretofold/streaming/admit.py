@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.space import Scaling, Space
-from ..operators.core import shard_core, site_core
+from ..operators.core import core_of_sites
 from ..operators.front import front_per_group
 from ..sources.corestore import CoreStore, latest_manifest, write_manifest
 
@@ -37,7 +37,7 @@ class StreamingCores:
             if store.manifest["batch"] < batch_id:
                 store.admit(self.space.bind(batch), batch=batch_id)
             return
-        cores = site_core(shard_core(self.space.bind(batch), self.space, self.scaling), self.space, self.scaling)
+        cores = core_of_sites(self.space.bind(batch), self.space, self.scaling)
         CoreStore.write(cores, self.space, self.scaling, self.path, version=1, batch=batch_id)
 
     def run(self, stream: DataFrame, checkpoint: str) -> DataFrame:

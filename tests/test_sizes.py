@@ -123,3 +123,14 @@ def test_a_leaving_shard_is_taken_from_rows(spark):
     bound = space.bind(rows)
     left = evict_shard(bound, core_of_sites(bound, space, Scaling.identity()), 5, space, Scaling.identity())
     assert sorted(r["id"] for r in left.collect()) == _by_definition(rows.where("shard_id != 5"), strict=True)
+
+
+def test_streamed_batches_leave_the_cores_of_all_rows(spark, tmp_path):
+    from paretofold.streaming import StreamingCores
+
+    rows, space = _dealt_rows(spark)
+    rows = rows.where("site_id is not null")  # a stored site has a folder
+    cores = StreamingCores(space, Scaling.identity(), str(tmp_path / "cores"))
+    for k in range(2):
+        cores.admit(rows.where(F.col("id") % 2 == k), k)
+    assert sorted(r["id"] for r in cores.store(spark).read().collect()) == _by_definition(rows, strict=True)
