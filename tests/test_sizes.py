@@ -134,3 +134,21 @@ def test_streamed_batches_leave_the_cores_of_all_rows(spark, tmp_path):
     for k in range(2):
         cores.admit(rows.where(F.col("id") % 2 == k), k)
     assert sorted(r["id"] for r in cores.store(spark).read().collect()) == _by_definition(rows, strict=True)
+
+
+@pytest.mark.parametrize("mode", ["FTFM", "FTPM", "RTPM", "naive"])
+def test_modes_scan_only_what_can_be_in_a_front(spark, monkeypatch, mode):
+    from paretofold.plans import engine
+
+    rows, space = _dealt_rows(spark)
+    rows = rows.where("site_id is not null")
+    scaling = Scaling.bounds(space.bind(rows), space)
+    cores = core_of_sites(space.bind(rows), space, scaling).localCheckpoint()
+    seen, scan = [], engine.scan_groups
+    monkeypatch.setattr(engine, "scan_groups", lambda df, *a, **k: seen.append(df.count()) or scan(df, *a, **k))
+    dims = ("x1", "x2")
+    got = engine.subspace_front(cores, space, scaling, dims, mode=mode, origin=0).rows
+    everything = np.array([[r["x1"], r["x2"]] for r in rows.collect()])
+    ids = [r["id"] for r in rows.collect()]
+    assert sorted(r["id"] for r in got.collect()) == sorted(ids[i] for i in brute_force(everything))
+    assert seen[0] <= 2 * 7 * 6 < cores.count()  # a site and value of x2 sends its least x1, in two copies
