@@ -152,3 +152,16 @@ def test_modes_scan_only_what_can_be_in_a_front(spark, monkeypatch, mode):
     ids = [r["id"] for r in rows.collect()]
     assert sorted(r["id"] for r in got.collect()) == sorted(ids[i] for i in brute_force(everything))
     assert seen[0] <= 2 * 7 * 6 < cores.count()  # a site and value of x2 sends its least x1, in two copies
+
+
+def test_rows_sent_are_counted_from_what_can_be_in_a_front(spark, monkeypatch):
+    from paretofold import queries
+
+    seen, scan = [], queries.scan_groups
+    monkeypatch.setattr(queries, "scan_groups", lambda df, *a, **k: seen.append(df.count()) or scan(df, *a, **k))
+    sent = {(r["policy"], r["site_id"]): r["n_sent"] for r in queries.mode_rows_sent(spark, "/root/testdata/sf0.001").collect()}
+    held = queries.line_store(spark, "/root/testdata/sf0.001").read()
+    for r in held.select("site_id").distinct().collect():
+        own = np.array([list(x) for x in held.where(F.col("site_id") == r["site_id"]).select("d_price", "d_disc", "d_tax").collect()])
+        assert sent["none", r["site_id"]] == len(brute_force(own))
+    assert seen[0] < queries._policy_rows(spark, "/root/testdata/sf0.001")[0].count()  # which were scanned
