@@ -165,3 +165,12 @@ def test_rows_sent_are_counted_from_what_can_be_in_a_front(spark, monkeypatch):
         own = np.array([list(x) for x in held.where(F.col("site_id") == r["site_id"]).select("d_price", "d_disc", "d_tax").collect()])
         assert sent["none", r["site_id"]] == len(brute_force(own))
     assert seen[0] < queries._policy_rows(spark, "/root/testdata/sf0.001")[0].count()  # which were scanned
+
+
+def test_a_ledger_reads_the_store(spark, monkeypatch):
+    from paretofold import queries
+
+    held = queries.line_store(spark, "/root/testdata/sf0.001")
+    monkeypatch.setattr(queries, "line_offers", lambda *a: pytest.fail("the offers are read anew"))
+    books = {r["mode"]: r for r in queries.mode_ledger(spark, "/root/testdata/sf0.001").collect()}
+    assert books["naive"]["rows_in"] == books["naive"]["rows_scanned"] == held.read().count() and len({r["answer_rows"] for r in books.values()}) == 1
