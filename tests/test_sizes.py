@@ -174,3 +174,48 @@ def test_a_ledger_reads_the_store(spark, monkeypatch):
     monkeypatch.setattr(queries, "line_offers", lambda *a: pytest.fail("the offers are read anew"))
     books = {r["mode"]: r for r in queries.mode_ledger(spark, "/root/testdata/sf0.001").collect()}
     assert books["naive"]["rows_in"] == books["naive"]["rows_scanned"] == held.read().count() and len({r["answer_rows"] for r in books.values()}) == 1
+
+
+def test_cores_of_growing_spaces_by_cells_as_by_definition(monkeypatch):
+    from paretofold.functions import relation
+
+    draw = np.random.default_rng(5)
+    monkeypatch.setattr(relation, "MANY", 64)
+    monkeypatch.setattr(relation, "CELL", 8)
+    monkeypatch.setattr(relation, "PILOTS", 4)
+    for pairs in (16, 1024):
+        monkeypatch.setattr(relation, "PAIRS", pairs)
+        for n, sides in ((900, (3, 1 << 20, 5, 40)), (900, (1 << 20, 1 << 20, 1 << 20, 1 << 20)), (300, (2, 2, 2, 1)), (1, (5, 5, 5, 5)), (0, (5, 5, 5, 5))):
+            v = np.column_stack([draw.integers(0, side, n) for side in sides]).astype(float)
+            v = v[draw.integers(0, n, n)] if n else v
+            lost = relation.core_sizes(v, (1, 3, 4))
+            for i, size in enumerate((1, 3, 4)):
+                assert np.flatnonzero(lost <= i).tolist() == (brute_force(v[:, :size], strict=True).tolist() if n else [])
+
+
+def test_selectivity_of_growing_spaces_deals_rows_once(spark, monkeypatch):
+    from paretofold import experiments
+    from paretofold.operators import core
+
+    dealt, deal = [], core.core_groups
+    monkeypatch.setattr(core, "core_groups", lambda *a: dealt.append(a) or deal(*a))
+    got = experiments.selectivity_by_dims(spark, "/root/testdata/sf0.001", (7, 5, 6)).collect()
+    assert len(dealt) == 2  # shards and sites, which each number of dimensions took anew
+    rows, space, scaling, _ = experiments._wide(spark, "/root/testdata/sf0.001", 7)
+    held = rows.cache()
+    for d, r in zip((7, 5, 6), got, strict=True):
+        own = Space(*space.dims[:d])
+        shards = shard_core(held, own, scaling.within(own))
+        assert tuple(r) == (d, held.count(), shards.count(), site_core(shards, own, scaling.within(own)).count())
+
+
+def test_cores_of_growing_spaces_in_salted_parts(spark):
+    from paretofold.operators.grouped import SIZE
+
+    rows, space = _dealt_rows(spark)
+    rows = rows.where("site_id is not null")
+    bound = space.bind(rows).localCheckpoint()
+    for salts in (1, 4):
+        found = site_core(bound, space, Scaling.identity(), salts, (1, 2, 3))
+        for n in (1, 2, 3):
+            assert sorted(r["id"] for r in found.where(F.col(SIZE) <= n).collect()) == _by_definition(rows, strict=True, dims=("x0", "x1", "x2")[:n])
