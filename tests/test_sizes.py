@@ -219,3 +219,36 @@ def test_cores_of_growing_spaces_in_salted_parts(spark):
         found = site_core(bound, space, Scaling.identity(), salts, (1, 2, 3))
         for n in (1, 2, 3):
             assert sorted(r["id"] for r in found.where(F.col(SIZE) <= n).collect()) == _by_definition(rows, strict=True, dims=("x0", "x1", "x2")[:n])
+
+
+def test_a_scan_of_all_rows_counts_as_one_that_goes_block_by_block():
+    from paretofold.operators.kernel import Scan, scan_whole
+
+    draw = np.random.default_rng(7)
+    for turn in range(60):
+        n, side, cutoff = int(draw.integers(0, 1200)), (2, 6, 1 << 20)[turn % 3], (np.inf, 0.4)[turn % 2]
+        full = draw.integers(0, side, (n, 4)).astype(float)
+        full = full[draw.integers(0, n, n)] if n else full
+        keys, reach = (full / side).min(axis=1), (full[:, :3] / side).max(axis=1, initial=0.0)
+        if turn % 4 == 0:
+            reach[:] = np.inf
+        scan = Scan(3, cutoff=cutoff)
+        kept, _ = scan.take(full[:, :3], keys, reach)
+        found, counted = scan_whole(list(full[:, :3].T), keys, reach, cutoff)
+        want = scan.stats()
+        assert found.tolist() == kept.tolist() and counted == {k: want[k] for k in counted} and len(counted) == len(want) - 1
+
+
+def test_workloads_of_growing_spaces_share_their_cores(spark, monkeypatch):
+    from paretofold import experiments
+    from paretofold.operators import core
+    from paretofold.plans import workload_run
+
+    dealt, deal = [], core.core_groups
+    monkeypatch.setattr(core, "core_groups", lambda *a: dealt.append(a) or deal(*a))
+    few = experiments.w_compute_dim(spark, "/root/testdata/sf0.001", dims=(6, 5), count=1).collect()
+    assert len(dealt) == 2 and [r["setting"] for r in few[::6]] == ["d=6", "d=5"]
+    monkeypatch.setattr(workload_run, "DEALT", 0)
+    many = experiments.w_compute_dim(spark, "/root/testdata/sf0.001", dims=(6, 5), count=1).collect()
+    names = ("setting", "mode", "rows_in", "rows_scanned", "rows_sent", "hop_rows", "answer_rows")
+    assert [[r[n] for n in names] for r in few] == [[r[n] for n in names] for r in many]
