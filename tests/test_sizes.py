@@ -252,3 +252,14 @@ def test_workloads_of_growing_spaces_share_their_cores(spark, monkeypatch):
     many = experiments.w_compute_dim(spark, "/root/testdata/sf0.001", dims=(6, 5), count=1).collect()
     names = ("setting", "mode", "rows_in", "rows_scanned", "rows_sent", "hop_rows", "answer_rows")
     assert [[r[n] for n in names] for r in few] == [[r[n] for n in names] for r in many]
+
+
+def test_volumes_of_growing_spaces_share_their_cores(spark, monkeypatch):
+    from paretofold import experiments
+    from paretofold.operators import core
+
+    dealt, deal = [], core.core_groups
+    monkeypatch.setattr(core, "core_groups", lambda *a: dealt.append(a) or deal(*a))
+    got = experiments.w_volume_dim(spark, "/root/testdata/sf0.001", dims=(5, 6), count=1).collect()
+    assert len(dealt) == 2 and [r["setting"] for r in got[::3]] == ["d=5,k=2", "d=5,k=3", "d=6,k=2", "d=6,k=3"]
+    assert len({(r["setting"], r["answer_rows"]) for r in got}) == 4
